@@ -1,13 +1,13 @@
 """Quality classifier: linear support vectors on log-count-ratio features (operator 5).
 
 A text becomes the set of its character n-grams (one to four, over a coarse alphabet that keeps case,
-digits, punctuation and line ends) and of its word-shape pairs, hashed to a fixed table. Each indicator is
+digits, punctuation and line ends), and of how words recur in it, hashed to a fixed table. Each indicator is
 scaled by the log ratio of its smoothed shares in good and bad training texts; a hinge-loss linear model
 on these is fitted by dual coordinate descent. The margin is turned into a probability by a logistic curve
 fitted on out-of-fold margins.
 
-The model is fitted on a bounded sample of labelled rows, `per_class` of each label, picked by hash.
-Every text is scored whole.
+The model is fitted on a bounded sample of labelled rows, `per_class` of each label, picked by hash; short
+pieces of these join it, so that a short text is not taken for a bad one. Every text is scored whole.
 
 Defined cases: null text counts as empty; empty texts get the score of the bias alone; null labels are
 not learned from; with labels of one class only, or none, every score is 0.5; rows that repeat are scored
@@ -61,9 +61,30 @@ def gram_indices(text: str, bits: int = BITS) -> np.ndarray:
             mixed = (rolled + np.uint32(n * 0x1000193)) * _MIX
             mixed ^= mixed >> np.uint32(15)
             seen[(mixed * np.uint32(0x85EBCA77)) >> shift] = True
+    for i, present in enumerate(recurrence(text)):
+        seen[i] |= present
     return np.flatnonzero(seen)
 
 
+def recurrence(text: str, window: int = 4_096) -> list[bool]:
+    """How words recur: some word stands twice in a row, half of all do; and the share of repeated words, in steps, over runs of words."""
+    words = text.split()
+    twice = sum(a == b for a, b in zip(words, words[1:]))
+    fresh = sum(len(set(words[i : i + window])) for i in range(0, len(words), window))
+    share = 1 - fresh / len(words) if len(words) >= 8 else 0.0
+    return [twice > 1, twice > len(words) / 4, 2 * twice > len(words), *[share > x for x in (0.5, 0.6, 0.7, 0.8, 0.9)]]
+
+
+def pieces_of(key: int, text: str) -> list[str]:
+    """The text and, of a longer one, three pieces of 30 to 300 characters, placed by the key."""
+    out, draw = [text], np.random.default_rng(abs(int(key)))
+    for n in (40, 90, 250):
+        if len(text) > 2 * n:
+            at = int(draw.integers(len(text) - n))
+            out.append(text[at : at + n])
+    return out
+
+
 def count_ratio(rows: list[np.ndarray], y: np.ndarray, width: int, alpha: float = 1.0) -> np.ndarray:
     good, bad = np.full(width, alpha), np.full(width, alpha)
     for idx, label in zip(rows, y, strict=True):
@@ -119,8 +140,8 @@ def logistic_curve(margins: np.ndarray, y: np.ndarray, rounds: int = 100, ridge:
     return float(c[0] / wide), float(c[1] - c[0] * mid / wide)
 
 
-def fit(rows: list[np.ndarray], labels: np.ndarray, bits: int = BITS, folds: int = 3) -> dict:
-    """The folded model: table (weight times ratio), ratio, bias, curve."""
+def fit(rows: list[np.ndarray], labels: np.ndarray, owners: np.ndarray, bits: int = BITS, folds: int = 3) -> dict:
+    """The folded model: table (weight times ratio), ratio, bias, curve. Rows of one owner share a fold."""
     y = np.where(labels > 0, 1, -1)
     if len(set(y.tolist())) < 2:
         return {"table": np.zeros(1 << bits, np.float32), "ratio": np.zeros(1 << bits, np.float32), "bias": 0.0, "curve": (0.0, 0.0)}
@@ -132,13 +153,13 @@ def fit(rows: list[np.ndarray], labels: np.ndarray, bits: int = BITS, folds: int
         return w, ratio, b
 
     margins = np.zeros(len(y))
-    order = np.arange(len(y))
+    order, fold = np.arange(len(y)), np.unique(owners, return_inverse=True)[1] % folds
     for k in range(folds):
-        train = order[order % folds != k]
+        train = order[fold != k]
         if len(set(y[train].tolist())) < 2:
             continue
         w, ratio, b = model(train)
-        for i in order[order % folds == k]:
+        for i in order[fold == k]:
             margins[i] = _margin(rows[i], w * ratio, ratio, b)
     curve = logistic_curve(margins, y)
     w, ratio, b = model(order)
@@ -151,7 +172,8 @@ def _margin(idx: np.ndarray, table: np.ndarray, ratio: np.ndarray, bias: float)
 
 def _indicators(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in batches:
-        yield pd.DataFrame({"key": batch["key"], "label": batch["label"], "grams": [gram_indices(t or "").astype("<u2").tobytes() for t in batch["text"]]})
+        rows = [(k, y, gram_indices(p).astype("<u2").tobytes()) for k, y, t in zip(batch["key"], batch["label"], batch["text"], strict=True) for p in pieces_of(k, t or "")]
+        yield pd.DataFrame(rows, columns=["key", "label", "grams"])
 
 
 def _scorer(model: dict):
@@ -159,7 +181,7 @@ def _scorer(model: dict):
         a, b = model["curve"]
         for batch in batches:
             margins = np.array([_margin(gram_indices(t or ""), model["table"], model["ratio"], model["bias"]) for t in batch["text"]])
-            yield pd.DataFrame({"key": batch["key"].astype("Int64"), "score": 1 / (1 + np.exp(-np.clip(a * margins + b, -35, 35)))})
+            yield pd.DataFrame({"key": batch["key"], "score": 1 / (1 + np.exp(-np.clip(a * margins + b, -35, 35)))})
 
     return run
 
@@ -178,6 +200,6 @@ def score_quality(docs: DataFrame, labels: DataFrame, allowed: Column, id_col: s
     sample = training_sample(docs, labels, label_col, allowed, per_class, id_col, text_col)
     grams = sample.mapInPandas(_indicators, "key long, label int, grams binary")
     rows = sorted(((r["key"], r["label"], bytes(r["grams"])) for r in grams.toLocalIterator(prefetchPartitions=True)), key=lambda r: r[0])
-    model = fit([np.frombuffer(r[2], "<u2").astype(np.int32) for r in rows], np.array([r[1] for r in rows], int))
+    model = fit([np.frombuffer(r[2], "<u2").astype(np.int32) for r in rows], np.array([r[1] for r in rows], int), np.array([r[0] for r in rows], np.int64))
     scored = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).alias("text")).mapInPandas(_scorer(model), "key long, score double")
     return scored.select(F.col("key").alias(id_col), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
