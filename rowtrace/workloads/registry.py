@@ -48,6 +48,11 @@ LINE_COLS = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity
 SHARED_LINES_SQL = "d AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents), s AS (SELECT line FROM d WHERE line <> '' GROUP BY line HAVING count(DISTINCT doc_id) > 1 ORDER BY line LIMIT 5)"
 
 
+def dated(df: DataFrame) -> DataFrame:
+    """Dates as text, which both engines print alike."""
+    return df.withColumn("odate", F.col("odate").cast("string"))
+
+
 def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
     def add(fn: Query) -> Query:
         QUERIES[name] = fn
@@ -71,11 +76,11 @@ CUSTOMER_COLS = ("c_custkey", "c_nationkey", "balance")
 
 def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
     seconds = F.unix_seconds(F.col("ts").cast("timestamp"))
-    return table(spark, sf_dir, "events").select("event_id", "ts", seconds.alias("at"), "user_id", "event_type", F.round(F.col("value") * 100).cast("bigint").alias("value"), F.regexp_extract("props", "([0-9]+)", 1).cast("int").alias("k"))
+    return table(spark, sf_dir, "events").select("event_id", "ts", seconds.alias("secs"), "user_id", "event_type", F.round(F.col("value") * 100).cast("bigint").alias("value"), F.regexp_extract("props", "([0-9]+)", 1).cast("int").alias("k"))
 
 
-EVENTS_SQL = "e AS (SELECT event_id, ts, epoch(ts)::BIGINT AS at, user_id, event_type, round(value * 100)::BIGINT AS value, regexp_extract(props, '([0-9]+)', 1)::INT AS k FROM events)"
-EVENT_COLS = ("event_id", "ts", "at", "user_id", "event_type", "value", "k")
+EVENTS_SQL = "e AS (SELECT event_id, ts, floor(epoch(ts))::BIGINT AS secs, user_id, event_type, round(value * 100)::BIGINT AS value, regexp_extract(props, '([0-9]+)', 1)::INT AS k FROM events)"
+EVENT_COLS = ("event_id", "ts", "secs", "user_id", "event_type", "value", "k")
 
 
 def document_lines():
@@ -122,24 +127,24 @@ def _(spark, sf_dir):
 
 
 def _user_slice(spark, sf_dir, user: int = 8, n: int = 12) -> DataFrame:
-    return _events(spark, sf_dir).where(F.col("user_id") == user).orderBy("at", "event_id").limit(n).select("event_id", "user_id", "at", "value")
+    return _events(spark, sf_dir).where(F.col("user_id") == user).orderBy("secs", "event_id").limit(n).select("event_id", "user_id", "secs", "value")
 
 
-SLICE_SQL = f"{EVENTS_SQL}, i AS (SELECT event_id, user_id, at, value FROM e WHERE user_id = 8 ORDER BY at, event_id LIMIT 12), g AS (SELECT *, CASE WHEN at - lag(at) OVER (ORDER BY at) <= 21600 THEN 0 ELSE 1 END AS fresh FROM i), r AS (SELECT *, sum(fresh) OVER (ORDER BY at) AS run FROM g)"
-SESSION_AGGS = {"start_at": "min(at)", "total": "sum(value)", "n": "count(1)"}
+SLICE_SQL = f"{EVENTS_SQL}, i AS (SELECT event_id, user_id, secs, value FROM e WHERE user_id = 8 ORDER BY secs, event_id LIMIT 12), g AS (SELECT *, CASE WHEN secs - lag(secs) OVER (ORDER BY secs) <= 21600 THEN 0 ELSE 1 END AS fresh FROM i), r AS (SELECT *, sum(fresh) OVER (ORDER BY secs) AS run FROM g)"
+SESSION_AGGS = {"start_at": "min(secs)", "total": "sum(value)", "n": "count(1)"}
 
 
-@query("subset_search_user_gaps", f"WITH {SLICE_SQL} SELECT event_id, user_id, at, value FROM r WHERE run = 1")
+@query("subset_search_user_gaps", f"WITH {SLICE_SQL} SELECT event_id, user_id, secs, value FROM r WHERE run = 1")
 def _(spark, sf_dir):
     rows = _user_slice(spark, sf_dir)
-    t = gap_groups("sessions", "user_id", "at", 21600, SESSION_AGGS, ("event_id", "user_id", "at", "value"))
+    t = gap_groups("sessions", "user_id", "secs", 21600, SESSION_AGGS, ("event_id", "user_id", "secs", "value"))
     first = t(rows).orderBy("start_at").limit(1)
     return trace_by_subset_search(t, first, narrow(t, first, rows))
 
 
-@query("session_window_output", f"WITH {EVENTS_SQL}, g AS (SELECT *, CASE WHEN at - lag(at) OVER (PARTITION BY user_id ORDER BY at) <= 21600 THEN 0 ELSE 1 END AS fresh FROM e), r AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY at ROWS UNBOUNDED PRECEDING) AS run FROM g) SELECT user_id, min(at) AS start_at, sum(value)::BIGINT AS total, count(*) AS n FROM r GROUP BY user_id, run")
+@query("session_window_output", f"WITH {EVENTS_SQL}, g AS (SELECT *, CASE WHEN secs - lag(secs) OVER (PARTITION BY user_id ORDER BY secs) <= 21600 THEN 0 ELSE 1 END AS fresh FROM e), r AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY secs ROWS UNBOUNDED PRECEDING) AS run FROM g) SELECT user_id, min(secs) AS start_at, sum(value)::BIGINT AS total, count(*) AS n FROM r GROUP BY user_id, run")
 def _(spark, sf_dir):
-    return gap_groups("sessions", "user_id", "at", 21600, SESSION_AGGS, EVENT_COLS)(_events(spark, sf_dir))
+    return gap_groups("sessions", "user_id", "secs", 21600, SESSION_AGGS, EVENT_COLS)(_events(spark, sf_dir))
 
 
 SMALL_LINES_SQL = "i AS (SELECT l_orderkey, l_partkey, l_linenumber, l_suppkey, l_quantity::BIGINT AS qty, l_returnflag, l_linestatus FROM lineitem WHERE l_orderkey <= 60)"
@@ -160,14 +165,15 @@ def _(spark, sf_dir):
     return trace(t, t(rows).where("event_type = 'purchase'"), rows, Trait.KEY_PRESERVING, narrowed=False).lineage
 
 
-@query("key_probe_opaque_groups", f"WITH {EVENTS_SQL} SELECT event_id, event_type, value FROM e WHERE event_type = 'view'")
+@query("key_probe_opaque_groups", "SELECT s_suppkey, s_nationkey, round(s_acctbal * 100)::BIGINT AS balance FROM supplier WHERE s_nationkey <= 4")
 def _(spark, sf_dir):
     import pandas as pd
 
-    rows = _events(spark, sf_dir).select("event_id", "event_type", "value")
-    spread = lambda g: pd.DataFrame({"event_type": [g["event_type"].iloc[0]], "spread": [int(g["value"].max() - g["value"].min())]})
-    t = opaque_groups("spread", ["event_type"], spread, "event_type string, spread long", ("event_id", "event_type", "value"), ("event_type", "spread"), ["event_type"], [Trait.KEY_PRESERVING])
-    return trace(t, spark.createDataFrame([("view", 0)], "event_type string, spread long"), rows).lineage
+    cols = ("s_suppkey", "s_nationkey", "balance")
+    rows = table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey", F.round(F.col("s_acctbal") * 100).cast("bigint").alias("balance"))
+    spread = lambda g: pd.DataFrame({"s_nationkey": [g["s_nationkey"].iloc[0]], "spread": [int(g["balance"].max() - g["balance"].min())]})
+    t = opaque_groups("spread", ["s_nationkey"], spread, "s_nationkey int, spread long", cols, ("s_nationkey", "spread"), ["s_nationkey"], [Trait.KEY_PRESERVING])
+    return trace(t, t(rows).where("s_nationkey <= 4"), rows).lineage
 
 
 @query("everything_serial_number", f"WITH {CUSTOMER_SQL} SELECT * FROM c")
@@ -181,17 +187,17 @@ def _(spark, sf_dir):
     return serial_number("serial", ["balance", "c_custkey"], CUSTOMER_COLS)(_customers(spark, sf_dir))
 
 
-@query("forward_key_quarterly_pivot", f"WITH {jump.jump_sql('prod_name')} SELECT order_id, cust_id, odate, prod_id, qty, prod_name, category, price, valid FROM f WHERE prod_name IN (SELECT prod_name FROM j)")
+@query("forward_key_quarterly_pivot", f"WITH {jump.jump_sql('prod_name')} SELECT order_id, cust_id, odate::VARCHAR AS odate, prod_id, qty, prod_name, category, price, valid FROM f WHERE prod_name IN (SELECT prod_name FROM j)")
 def _(spark, sf_dir):
     rows, (pivot, mean, keep, _last) = jump.facts(spark, sf_dir), jump.tail()
     wanted = keep(mean(pivot(rows))).select("prod_name", "q1", "q2", "q3", "q4")
-    return trace(pivot, wanted, rows).lineage
+    return dated(trace(pivot, wanted, rows).lineage)
 
 
-@query("backward_key_split_orders", f"WITH {jump.SOURCES_SQL} SELECT * FROM o WHERE order_id % 500 = 0")
+@query("backward_key_split_orders", f"WITH {jump.SOURCES_SQL} SELECT order_id, cust_id, odate::VARCHAR AS odate, prod_list FROM o WHERE order_id % 500 = 0")
 def _(spark, sf_dir):
     t, rows = jump.split_orders(), jump.order_lists(spark, sf_dir)
-    return trace(t, t(rows).where("order_id % 500 = 0"), rows).lineage
+    return dated(trace(t, t(rows).where("order_id % 500 = 0"), rows).lineage)
 
 
 @query("rebuild_average_step", f"WITH {jump.jump_sql('prod_name')} SELECT prod_name, q1, q2, q3, q4 FROM j")
@@ -271,10 +277,10 @@ def _(spark, sf_dir):
     return jump.graph(spark, sf_dir).output("result")
 
 
-@query("sales_jump_trace_orders", f"WITH {jump.jump_sql('prod_name')} SELECT * FROM o WHERE order_id IN (SELECT order_id FROM f WHERE prod_name IN (SELECT prod_name FROM j))")
+@query("sales_jump_trace_orders", f"WITH {jump.jump_sql('prod_name')} SELECT order_id, cust_id, odate::VARCHAR AS odate, prod_list FROM o WHERE order_id IN (SELECT order_id FROM f WHERE prod_name IN (SELECT prod_name FROM j))")
 def _(spark, sf_dir):
     g = jump.graph(spark, sf_dir)
-    return g.trace("result", g.output("result"))["orders"]
+    return dated(g.trace("result", g.output("result"))["orders"])
 
 
 @query("sales_jump_trace_parts", f"WITH {jump.jump_sql('prod_name')} SELECT DISTINCT prod_id, prod_name, category, price, valid FROM f WHERE prod_name IN (SELECT prod_name FROM j)")
@@ -286,10 +292,10 @@ def _(spark, sf_dir):
 BY_PART_SQL = f"WITH {jump.jump_sql('prod_id')}, t AS (SELECT prod_id FROM j ORDER BY prod_id LIMIT 3)"
 
 
-@query("sales_jump_by_part_orders", f"{BY_PART_SQL} SELECT * FROM o WHERE order_id IN (SELECT order_id FROM f WHERE prod_id IN (SELECT prod_id FROM t))")
+@query("sales_jump_by_part_orders", f"{BY_PART_SQL} SELECT order_id, cust_id, odate::VARCHAR AS odate, prod_list FROM o WHERE order_id IN (SELECT order_id FROM f WHERE prod_id IN (SELECT prod_id FROM t))")
 def _(spark, sf_dir):
     g = jump.graph(spark, sf_dir, "prod_id")
-    return g.trace("result", jump.jumping_parts(g))["orders"]
+    return dated(g.trace("result", jump.jumping_parts(g))["orders"])
 
 
 @query("sales_jump_by_part_versions", f"{BY_PART_SQL} SELECT DISTINCT prod_id, prod_name, category, price, valid FROM f WHERE prod_id IN (SELECT prod_id FROM t)")
@@ -300,7 +306,7 @@ def _(spark, sf_dir):
 
 # --- sequences ----------------------------------------------------------------------------------------------
 
-SEQUENCE_SQL = f"WITH {jump.jump_sql('prod_id')}, t AS (SELECT prod_id FROM j ORDER BY prod_id LIMIT 3) SELECT order_id, cust_id, odate, prod_id, qty, prod_name, category, price, valid FROM f WHERE prod_id IN (SELECT prod_id FROM t)"
+SEQUENCE_SQL = f"WITH {jump.jump_sql('prod_id')}, t AS (SELECT prod_id FROM j ORDER BY prod_id LIMIT 3) SELECT order_id, cust_id, odate::VARCHAR AS odate, prod_id, qty, prod_name, category, price, valid FROM f WHERE prod_id IN (SELECT prod_id FROM t)"
 
 
 def _tail_traced(spark, sf_dir, how: str) -> DataFrame:
@@ -308,10 +314,10 @@ def _tail_traced(spark, sf_dir, how: str) -> DataFrame:
     store = IntermediateStore(spark)
     if how == "collapsed":
         wanted = pipe.run(rows).orderBy("prod_id").limit(3)
-        return trace(pipe.collapsed(), wanted, rows).lineage
+        return dated(trace(pipe.collapsed(), wanted, rows).lineage)
     plan = plan_lineage(pipe.steps, normalized=how == "planned", all_sets=how == "stepwise")
     wanted = pipe.load(rows, plan, store).orderBy("prod_id").limit(3)
-    return pipe.trace_planned(wanted, rows, plan, store).lineage
+    return dated(pipe.trace_planned(wanted, rows, plan, store).lineage)
 
 
 @query("sequence_stepwise_orders", SEQUENCE_SQL)
@@ -329,7 +335,7 @@ def _(spark, sf_dir):
     return _tail_traced(spark, sf_dir, "needed sets only")
 
 
-@query("sequence_collapsed_orders", f"WITH {jump.SOURCES_SQL} SELECT order_id, cust_id, odate, prod_id, qty, prod_name, category, price, valid FROM f")
+@query("sequence_collapsed_orders", f"WITH {jump.SOURCES_SQL} SELECT order_id, cust_id, odate::VARCHAR AS odate, prod_id, qty, prod_name, category, price, valid FROM f")
 def _(spark, sf_dir):
     return _tail_traced(spark, sf_dir, "collapsed")
 
@@ -360,10 +366,10 @@ def _(spark, sf_dir):
     return pipe.trace_planned(pipe.run(rows).where("serial <= 10"), rows, plan).lineage
 
 
-@query("having_stepwise", f"WITH {EVENTS_SQL}, g AS (SELECT user_id FROM e GROUP BY user_id HAVING sum(value) > 1500000) SELECT event_id, user_id, value FROM e WHERE user_id IN (SELECT user_id FROM g)")
+@query("having_stepwise", f"WITH {EVENTS_SQL}, g AS (SELECT user_id FROM e GROUP BY user_id HAVING sum(value) > 400000) SELECT event_id, user_id, value FROM e WHERE user_id IN (SELECT user_id FROM g)")
 def _(spark, sf_dir):
     rows = _events(spark, sf_dir).select("event_id", "user_id", "value")
-    steps = [fold_groups("totals", {"user_id": "user_id"}, {"total": "sum(value)"}, ("event_id", "user_id", "value")), keep_rows("large", "total > 1500000", ("user_id", "total"), ["user_id"])]
+    steps = [fold_groups("totals", {"user_id": "user_id"}, {"total": "sum(value)"}, ("event_id", "user_id", "value")), keep_rows("large", "total > 400000", ("user_id", "total"), ["user_id"])]
     pipe, plan = Pipeline(steps), plan_lineage(steps)
     return pipe.trace_planned(pipe.run(rows), rows, plan).lineage
 
@@ -438,9 +444,9 @@ def _(spark, sf_dir):
     return t.trace(t(ins).where("c_custkey % 60 = 0"), ins)["r"]
 
 
-@query("anti_join_trace", f"WITH {CUSTOMER_SQL} SELECT * FROM c WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)")
+@query("anti_join_trace", f"WITH {CUSTOMER_SQL} SELECT * FROM c WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderkey % 5 = 0)")
 def _(spark, sf_dir):
-    ins = {"l": _customers(spark, sf_dir), "r": _orders(spark, sf_dir)}
+    ins = {"l": _customers(spark, sf_dir), "r": _orders(spark, sf_dir).where("o_orderkey % 5 = 0")}
     t = anti("customers without orders", {"c_custkey": "o_custkey"}, CUSTOMER_COLS)
     return t.trace(t(ins), ins)["l"]
 
@@ -485,14 +491,14 @@ def _(spark, sf_dir):
     return t.trace(jump.keep_year()(t(ins)).where("order_id % 100 = 0"), ins)["r"]
 
 
-ASOF_SQL = f"{EVENTS_SQL}, p AS (SELECT user_id, at, event_id AS last_purchase FROM e WHERE event_type = 'purchase'), x AS (SELECT e.event_id, e.user_id, e.at, (SELECT max_by(p.last_purchase, p.at) FROM p WHERE p.user_id = e.user_id AND p.at <= e.at) AS last_purchase FROM e WHERE event_type = 'error')"
+ASOF_SQL = f"{EVENTS_SQL}, p AS (SELECT user_id, secs, event_id AS last_purchase FROM e WHERE event_type = 'purchase'), x AS (SELECT e.event_id, e.user_id, e.secs, (SELECT max_by(p.last_purchase, p.secs) FROM p WHERE p.user_id = e.user_id AND p.secs <= e.secs) AS last_purchase FROM e WHERE event_type = 'error')"
 
 
-@query("asof_purchase_trace", f"WITH {ASOF_SQL} SELECT user_id, at, last_purchase FROM p WHERE last_purchase IN (SELECT last_purchase FROM x WHERE user_id % 10 = 0)")
+@query("asof_purchase_trace", f"WITH {ASOF_SQL} SELECT user_id, secs, last_purchase FROM p WHERE last_purchase IN (SELECT last_purchase FROM x WHERE user_id % 10 = 0)")
 def _(spark, sf_dir):
     e = _events(spark, sf_dir)
-    ins = {"l": e.where("event_type = 'error'").select("event_id", "user_id", "at"), "r": e.where("event_type = 'purchase'").select("user_id", "at", F.col("event_id").alias("last_purchase"))}
-    t = join_asof("last purchase", "user_id", "at", "at", {"event_id": "event_id"}, {"last_purchase": "last_purchase"}, ("event_id", "user_id", "at"), ("last_purchase",))
+    ins = {"l": e.where("event_type = 'error'").select("event_id", "user_id", "secs"), "r": e.where("event_type = 'purchase'").select("user_id", "secs", F.col("event_id").alias("last_purchase"))}
+    t = join_asof("last purchase", "user_id", "secs", "secs", {"event_id": "event_id"}, {"last_purchase": "last_purchase"}, ("event_id", "user_id", "secs"), ("last_purchase",))
     return t.trace(t(ins).where("user_id % 10 = 0"), ins)["r"]
 
 
@@ -600,10 +606,10 @@ def _(spark, sf_dir):
     out = []
     for n in (4, 6, 8):
         rows = _user_slice(spark, sf_dir, n=n)
-        t = gap_groups("sessions", "user_id", "at", 21600, SESSION_AGGS, ("event_id", "user_id", "at", "value"))
+        t = gap_groups("sessions", "user_id", "secs", 21600, SESSION_AGGS, ("event_id", "user_id", "secs", "value"))
         search: dict = {}
         trace_by_subset_search(t, t(rows).orderBy(F.desc("start_at")).limit(1), rows, meter=search)
-        f = fold_groups("sums", {"g": "value % 2"}, {"total": "sum(value)"}, ("event_id", "user_id", "at", "value"), keep_keys=False)
+        f = fold_groups("sums", {"g": "value % 2"}, {"total": "sum(value)"}, ("event_id", "user_id", "secs", "value"), keep_keys=False)
         pairs: dict = {}
         trace_by_pairing(f, f(rows).limit(1), rows, at_once=1, meter=pairs)
         out.append((n, search["calls"], pairs["calls"], n * n + n, 2 ** (n + 1)))
