@@ -14,11 +14,11 @@ from .base import Transformation
 
 def fold_groups(name: str, by: dict[str, str], aggs: dict[str, str], columns: Sequence[str], keep_keys: bool = True) -> Transformation:
     """Group by expressions and aggregate. Dropping the keys leaves a context-free aggregator."""
-    folded = [F.expr(e).alias(o) for o, e in aggs.items()]
-
     def run(df: DataFrame, tags: list[str]) -> DataFrame:
         keys = [F.expr(e).alias(o) for o, e in by.items()]
-        out = df.groupBy(*tags, *keys).agg(*folded)
+        folded = [F.expr(e).alias(o) for o, e in aggs.items()]
+        grouped = df.groupBy(*tags, *keys)
+        out = grouped.agg(*folded) if folded else grouped.agg(F.lit(1).alias("__n")).drop("__n")
         return out if keep_keys else out.select(*tags, *aggs)
 
     out_cols = (*by, *aggs) if keep_keys else tuple(aggs)

@@ -82,22 +82,24 @@ def gap_groups(name: str, by: str, at: str, gap: float, aggs: dict[str, str], co
 
 
 def _windowed(name: str, column: str, value, columns: Sequence[str], partition: Sequence[str]) -> Transformation:
-    return blackbox(name, lambda df: df.withColumn(column, value), columns, [*columns, column], partition, complete=True)
+    return blackbox(name, lambda df: df.withColumn(column, value()), columns, [*columns, column], partition, complete=True)
 
 
 def rank_rows(name: str, partition: Sequence[str], order: Sequence[str], columns: Sequence[str], fn: str = "row_number", column: str = "rank") -> Transformation:
     """A ranking over partitions: opaque, but rows of a partition stay together."""
-    return _windowed(name, column, getattr(F, fn)().over(Window.partitionBy(*partition).orderBy(*order)), columns, partition)
+    return _windowed(name, column, lambda: getattr(F, fn)().over(Window.partitionBy(*partition).orderBy(*order)), columns, partition)
 
 
 def shift_rows(name: str, partition: Sequence[str], order: Sequence[str], value: str, columns: Sequence[str], fn: str = "lag", column: str = "shifted") -> Transformation:
-    return _windowed(name, column, getattr(F, fn)(value).over(Window.partitionBy(*partition).orderBy(*order)), columns, partition)
+    return _windowed(name, column, lambda: getattr(F, fn)(value).over(Window.partitionBy(*partition).orderBy(*order)), columns, partition)
 
 
 def frame_rows(name: str, partition: Sequence[str], order: Sequence[str], value: str, columns: Sequence[str], before: int, after: int = 0, by_range: bool = False, column: str = "framed") -> Transformation:
-    window = Window.partitionBy(*partition).orderBy(*order)
-    frame = window.rangeBetween(-before, after) if by_range else window.rowsBetween(-before, after)
-    return _windowed(name, column, F.expr(value).over(frame), columns, partition)
+    def framed():
+        window = Window.partitionBy(*partition).orderBy(*order)
+        return F.expr(value).over(window.rangeBetween(-before, after) if by_range else window.rowsBetween(-before, after))
+
+    return _windowed(name, column, framed, columns, partition)
 
 
 def serial_number(name: str, order: Sequence[str], columns: Sequence[str], column: str = "serial") -> Transformation:
