@@ -4,7 +4,9 @@ Texts become sets of hashed word shingles. Each set gets minima under many unive
 of these give bucket keys, one bit of each a sketch. Texts with equal sets are one class. Links between
 classes are found in two passes, neither of which emits all pairs of a bucket: every class is first compared
 with the best of its buckets' smallest members; then, in buckets that still hold several components, the
-members outside the largest component are compared with the other components' members, behind the sketch.
+members outside the largest component are compared with the other components' members, behind the sketch. In
+large buckets an exact bound stands before that too: all sets are held as differences to one of them, and two sets
+share at most what neither lacks of it and what both add.
 Every link is confirmed on the full sets. Components come from alternating stars.
 
 With 36 bands of 5 a pair at the similarity limit shares no bucket once in 1.6 million.
@@ -24,13 +26,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import broadcast_if_small, materialise
+from .common import broadcast_if_small, materialise, modest_batches
 from .components import components
 
 BANDS, ROWS = 36, 5
 HASHES = BANDS * ROWS
 #: Bits in which the sketches of a linked pair must agree: six deviations below what similarity 0.8 gives.
 SKETCH_SLACK = 6.0
+#: Open buckets of this many members are compared by their differences to one set.
+LARGE = 64
 _CACHE = 400_000
 _SLICE = 2_048
 _M1, _M2, _STEP = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53), np.uint64(0x9E3779B97F4A7C15)
@@ -134,8 +138,12 @@ def _sets(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingle = Shingler(words)
         for batch in batches:
-            for i, text in enumerate(_texts(batch)):
-                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64())[i : i + 1], pa.array([shingle(text).view(np.int64)], pa.list_(pa.int64()))], names=["id", "shingles"])
+            for at in range(0, batch.num_rows, 64):
+                part = batch.slice(at, 64)
+                found = [shingle(text) for text in _texts(part)]
+                ends = np.cumsum([0, *map(len, found)], dtype=np.int32)
+                values = np.concatenate(found).view(np.int64) if found else np.empty(0, np.int64)
+                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(values, pa.int64()))], names=["id", "shingles"])
 
     return run
 
@@ -157,8 +165,54 @@ def confirmed(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     return sized.where(100 * F.col("_i") >= int(round(100 * least)) * (F.col("_n") - F.col("_i"))).select("u", "v")
 
 
+def _bitmap(values, word: int):
+    """64 of the 192 bits that mark the values' hashes."""
+    at = lambda h: F.pmod(h, F.lit(192))
+    mine = F.filter(values, lambda h: F.floor(at(h) / 64) == word)
+    return F.aggregate(mine, F.lit(0).cast("long"), lambda a, h: a.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(h, F.lit(64)).cast("int"))))
+
+
+def _deltas(cells: DataFrame, sets: DataFrame) -> DataFrame:
+    """(id, main): what the set lacks of, and has beside, the set of its buckets' main component's first member, as bitmaps."""
+    own = cells.join(sets.select("id", F.col("shingles").alias("_x")), "id").join(sets.select(F.col("id").alias("main"), F.col("shingles").alias("_p")), "main")
+    delta = own.select("id", "main", F.size("_p").alias("pn"), F.array_except("_p", "_x").alias("lacks"), F.array_except("_x", "_p").alias("adds"))
+    out = ["id", "main", "pn"]
+    for name in ("lacks", "adds"):
+        out += [F.size(name).alias(f"{name}_n"), *[_bitmap(F.col(name), w).alias(f"{name}_{w}") for w in range(3)]]
+    marked = materialise(delta.select(*out), "deltas")
+    for name in ("lacks", "adds"):
+        marked = marked.withColumn(f"{name}_over", F.col(f"{name}_n") - sum((F.bit_count(f"{name}_{w}") for w in range(3)), F.lit(0)))
+    return marked
+
+
+def _most_common(a: str, b: str):
+    """An upper bound of two sets' intersection from their differences to one third set: it lacks what either lacks.
+
+    Differences in common are at most the common bits and what shares a bit within the smaller of both."""
+    both = {}
+    for name in ("lacks", "adds"):
+        bits = sum((F.bit_count(F.col(f"{a}.{name}_{w}").bitwiseAND(F.col(f"{b}.{name}_{w}"))) for w in range(3)), F.lit(0))
+        both[name] = F.least(F.col(f"{a}.{name}_n"), F.col(f"{b}.{name}_n"), bits + F.least(f"{a}.{name}_over", f"{b}.{name}_over"))
+    return F.col(f"{a}.pn") - F.col(f"{a}.lacks_n") - F.col(f"{b}.lacks_n") + both["lacks"] + both["adds"]
+
+
+def _across(cells: DataFrame, least: float, bound) -> DataFrame:
+    """Pairs of different components in one bucket, at least one outside its main component, that may be links.
+
+    With a bound, a pair comes from the first of its common buckets alone."""
+    fits, _ = _agree("x", "y", least)
+    condition = (F.col("x.band") == F.col("y.band")) & (F.col("x.component") != F.col("y.component")) & ((F.col("y.component") == F.col("y.main")) | (F.col("x.id") < F.col("y.id"))) & fits
+    if bound is not None:
+        most = bound("x", "y")
+        first = F.element_at(F.array_intersect("x.bands", "y.bands"), 1) == F.col("x.band")
+        condition = condition & (100 * most >= int(round(100 * least)) * (F.col("x.n") + F.col("y.n") - most)) & first
+    rest = cells.where("component <> main")
+    return rest.alias("x").join(cells.alias("y"), condition).select(F.col("x.id").alias("u"), F.col("y.id").alias("v"), F.col("x.component").alias("cu"), F.col("y.component").alias("cv"))
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per input row: id, n_shingles, component_id, kept, class_id."""
+    modest_batches(docs.sparkSession)
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     marks = materialise(texts.mapInArrow(_signatures(words), SIGNATURE), "signatures")
     keyed = marks.where("n > 0 and id is not null")
@@ -177,12 +231,12 @@ def near_duplicates(docs: DataFrame, words: int = 5, least: float = 0.8, id_col:
     first = components(confirmed(best, sets, least))
     named = materialise(members.join(first, members["id"] == first["node"], "left").select("band", "id", F.coalesce("component", "id").alias("component")), "named-members")
     shares = named.groupBy("band", "component").agg(F.count(F.lit(1)).alias("k"))
-    mixed = materialise(shares.groupBy("band").agg(F.count(F.lit(1)).alias("parts"), F.max(F.struct("k", "component")).alias("m")).where("parts > 1").select("band", F.col("m.component").alias("main")), "mixed-buckets")
+    mixed = materialise(shares.groupBy("band").agg(F.count(F.lit(1)).alias("parts"), F.sum("k").alias("size"), F.max(F.struct("k", "component")).alias("m")).where("parts > 1").select("band", "size", F.col("m.component").alias("main")), "mixed-buckets")
     open_cells = materialise(named.join(broadcast_if_small(mixed), "band").join(slim, "id"), "open-members")
-    rest = open_cells.where("component <> main")
-    fits, _ = _agree("x", "y", least)
-    across = (F.col("x.band") == F.col("y.band")) & (F.col("x.component") != F.col("y.component")) & ((F.col("y.component") == F.col("y.main")) | (F.col("x.id") < F.col("y.id")))
-    pairs = rest.alias("x").join(open_cells.alias("y"), across & fits).select(F.col("x.id").alias("u"), F.col("y.id").alias("v"), F.col("x.component").alias("cu"), F.col("y.component").alias("cv"))
+    few, many = open_cells.where(F.col("size") < LARGE), open_cells.where(F.col("size") >= LARGE)
+    far = many.join(_deltas(many.select("id", "main").distinct(), sets), ["id", "main"]).join(reps.select("id", "bands"), "id")
+    far = materialise(far, "large-members")
+    pairs = _across(few, least, None).unionByName(_across(far, least, _most_common))
     pairs = materialise(pairs.dropDuplicates(["u", "v"]), "second-pairs")
     links = confirmed(pairs.select("u", "v"), sets, least).join(pairs, ["u", "v"]).select(F.col("cu").alias("u"), F.col("cv").alias("v"))
     second = components(links)
