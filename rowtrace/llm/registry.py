@@ -107,3 +107,38 @@ SQL: dict[str, str] = {
         s AS (SELECT q.vec_id AS query_id, c.vec_id, list_sum(list_transform(range(1, len(q.e) + 1), lambda i: q.e[i] * c.e[i]))::BIGINT AS score FROM v q JOIN v c ON q.vec_id % 20 = 0 AND c.vec_id <> q.vec_id)
         SELECT query_id, rank::INTEGER AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 20""",
 }
+
+
+def _url_sql(min_children: int = 32, min_repeat: float = 3.0, z: float = 1.96, weight: float = 8.0, least: int = 5, purity: float = 0.8) -> str:
+    """The url filter's steps over the rules' labels, one common table per step."""
+    by_length = sorted(URL_RULES, key=lambda r: (-len(r[1]), r[1]))
+    fits = {r: f"((host = '{r.split('/')[0]}' OR ends_with(host, '.{r.split('/')[0]}')) AND starts_with(path, '/{r.partition('/')[2]}'))" for _, r in by_length}
+    rule = "CASE " + " ".join(f"WHEN {fits[r]} THEN '{r}'" for _, r in by_length) + " END"
+    ruled = "CASE " + " ".join(f"WHEN {fits[r]} THEN '{a}'" for a, r in by_length) + " END"
+    segs, temps = [f"s{i}" for i in range(1, 5)], [f"t{i}" for i in range(1, 5)]
+    tables = [
+        "u AS (SELECT page_id, CASE WHEN strpos(coalesce(url, ''), '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages)",
+        f"h AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), '{url_filters.UPPER}', '{url_filters.LOWER}') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u)",
+        f"r AS (SELECT *, {rule} AS rule, {ruled} AS ruled, list_transform(list_filter(string_split(path, '/'), lambda x: x <> ''), lambda x: regexp_replace(regexp_replace(x, '[0-9]+', '*', 'g'), '^[0-9a-f*-]{{16,}}$', '*')) AS form FROM h)",
+        "j AS (SELECT *, coalesce(form[1], '') AS s1, coalesce(form[2], '') AS s2, coalesce(form[3], '') AS s3, CASE WHEN len(form) > 3 THEN '**' ELSE '' END AS s4 FROM r)",
+        "x0 AS (SELECT host, s1, s2, s3, s4, count(*) AS n, count(ruled) AS nl, count(CASE WHEN ruled = 'block' THEN 1 END) AS nb FROM j GROUP BY ALL)",
+    ]
+    for i in range(4):
+        above = ", ".join(["host", *temps[:i]])
+        tables.append(f"w{i} AS (SELECT {above} FROM x{i} GROUP BY {above} HAVING count(DISTINCT {segs[i]}) >= {min_children} AND sum(n) < {min_repeat} * count(DISTINCT {segs[i]}))")
+        match = " AND ".join(f"x{i}.{c} = w{i}.{c}" for c in ["host", *temps[:i]])
+        tables.append(f"x{i + 1} AS (SELECT x{i}.*, CASE WHEN EXISTS (SELECT 1 FROM w{i} WHERE {match}) AND {segs[i]} <> '' THEN '*' ELSE {segs[i]} END AS {temps[i]} FROM x{i})")
+    t = ", ".join(temps)
+    tables += [
+        "a AS (SELECT coalesce((sum(nb) + 1) / (sum(nl) + 2), 0.5)::DOUBLE AS p FROM x4)",
+        f"ph AS (SELECT host, (sum(nb) + {weight}::DOUBLE * (SELECT p FROM a)) / (sum(nl) + {weight}::DOUBLE) AS p FROM x4 GROUP BY host)",
+        f"b AS (SELECT host, t1, p, sum(nl) > 0 AND abs(sum(nb)::DOUBLE / nullif(sum(nl), 0) - p) < {z}::DOUBLE * sqrt(p * (1 - p) / nullif(sum(nl), 0)) AS alike FROM x4 JOIN ph USING (host) GROUP BY host, t1, p)",
+        f"e AS (SELECT host, {t}, sum(nl) AS nl, sum(nb) AS nb, p, CASE WHEN alike THEN '*' ELSE t1 END AS branch FROM x4 JOIN b USING (host, t1) GROUP BY host, {t}, p, branch)",
+        f"m AS (SELECT host, branch, t2, t3, t4, sum(nl) >= {least} AND (sum(nb) + {weight}::DOUBLE * max(p)) / (sum(nl) + {weight}::DOUBLE) >= {purity}::DOUBLE AS reject FROM e GROUP BY ALL)",
+        f"l AS (SELECT host, {t}, reject, concat(CASE WHEN branch <> '' THEN '/' || branch ELSE '' END, CASE WHEN t2 <> '' THEN '/' || t2 ELSE '' END, CASE WHEN t3 <> '' THEN '/' || t3 ELSE '' END, CASE WHEN t4 <> '' THEN '/' || t4 ELSE '' END) AS template FROM e JOIN m USING (host, branch, t2, t3, t4))",
+        f"k AS (SELECT host, s1, s2, s3, s4, reject, template FROM x4 JOIN l USING (host, {t}))",
+    ]
+    return f"WITH {', '.join(tables)} SELECT page_id, host, path, rule, coalesce(ruled, CASE WHEN reject THEN 'block' ELSE 'allow' END) AS verdict, template FROM j JOIN k USING (host, s1, s2, s3, s4)"
+
+
+SQL["op9_url_filter"] = _url_sql()

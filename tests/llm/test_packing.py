@@ -77,7 +77,7 @@ def check(rows, docs, full):
 
 def test_given_documents(spark, smoke, full):
     docs = spark.read.parquet(f"{smoke}/documents.parquet")
-    rows = pack_documents(docs, **vocabulary(), pieces_per_bucket=16).collect()
+    rows = pack_documents(docs, **vocabulary(), spread_by=0.2).collect()
     n = check(rows, [(r.doc_id, r.text) for r in docs.collect()], full)
     assert sum(r.length for r in rows) / (2048 * n) > 0.95
 
