@@ -19,6 +19,17 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+#: Rows that go to Python at a time: whole texts are long, and workers share an executor's memory.
+BATCH_ROWS = 500
+
+
+def modest_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
+    """Lower the session's Arrow batch size (a runtime setting) to `rows`, if it is larger."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(key)) > rows:
+        spark.conf.set(key, str(rows))
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder all executors share (spark.checkpoint.dir); a local one only where that setting is unset, as in tests."""
     folder = spark.conf.get("spark.checkpoint.dir", None)

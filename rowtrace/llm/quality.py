@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, modest_batches
 
 BITS = 16
 ORDERS = (1, 2, 3, 4)
@@ -197,6 +197,7 @@ def training_sample(docs: DataFrame, labels: DataFrame, label_col: str, allowed:
 
 def score_quality(docs: DataFrame, labels: DataFrame, allowed: Column, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", per_class: int = 2_000, threshold: float = 0.7) -> DataFrame:
     """One row per document: id, score, predicted. allowed: condition on `key` for rows to learn from."""
+    modest_batches(docs.sparkSession)
     sample = training_sample(docs, labels, label_col, allowed, per_class, id_col, text_col)
     grams = sample.mapInPandas(_indicators, "key long, label int, grams binary")
     rows = sorted(((r["key"], r["label"], bytes(r["grams"])) for r in grams.toLocalIterator(prefetchPartitions=True)), key=lambda r: r[0])
