@@ -15,13 +15,14 @@ from __future__ import annotations
 import zlib
 from bisect import insort
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, salted_offsets, spread
+from .common import materialise, modest_batches, salted_offsets, spread
 
 LIMIT = 2048
 END_ID = 1
@@ -56,9 +57,15 @@ class Encoder:
         return self.full.encode(text, add_special_tokens=False).ids
 
 
+@cache
+def encoder(vocabulary: str, ranks: str | None, pattern: str | None) -> Encoder:
+    """One encoder per worker process, kept for its later tasks."""
+    return Encoder(vocabulary, ranks, pattern)
+
+
 def _pieces(vocabulary: str, ranks: str | None, pattern: str | None, limit: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        encode = Encoder(vocabulary, ranks, pattern)
+        encode = encoder(vocabulary, ranks, pattern)
         for batch in batches:
             rows = []
             for key, text in zip(batch["id"], batch["text"], strict=True):
@@ -135,20 +142,23 @@ def pack_documents(
     id_col: str = "doc_id",
     text_col: str = "text",
     limit: int = LIMIT,
-    pieces_per_bucket: int = 4_096,
+    spread_by: float = 8.0,
 ) -> DataFrame:
     """One row per piece: id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
-    vocabulary: the tokeniser's JSON file; ranks and pattern: its rank file and split pattern, where at hand."""
+    vocabulary: the tokeniser's JSON file; ranks and pattern: its rank file and split pattern, where at hand.
+    A length of n pieces is ranked in sqrt(n) / spread_by buckets."""
     spark = docs.sparkSession
+    modest_batches(spark)
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     cut = texts.mapInPandas(_pieces(vocabulary, ranks, pattern, limit), "id long, start long, length long, ids_crc32 long, doc_tokens long")
     pieces = materialise(cut, "pieces")
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
     places = slots_of(shortest_pack_first(histogram, limit))
     table = F.broadcast(spark.createDataFrame(places or [(0, 0, 0, 0, 0)], "length long, _from long, _to long, _sequence long, offset long"))
-    buckets = max(1, sum(histogram.values()) // pieces_per_bucket)
-    salted = pieces.withColumn("_bucket", spread(F.struct("id", "start"), buckets))
+    parts = [(x, max(1, int(n**0.5 / spread_by))) for x, n in histogram.items()] or [(0, 1)]
+    buckets = F.broadcast(spark.createDataFrame(parts, "length long, _parts long"))
+    salted = pieces.join(buckets, "length").withColumn("_bucket", spread(F.struct("id", "start"), F.col("_parts"))).drop("_parts")
     offsets = salted_offsets(salted, ["length"], "_bucket", F.count(F.lit(1)), "_lower")
     within = Window.partitionBy("length", "_bucket").orderBy("id", "start")
     ranked = salted.withColumn("_local", F.row_number().over(within) - 1).join(offsets, ["length", "_bucket"]).withColumn("_rank", F.col("_lower") + F.col("_local"))
