@@ -36,6 +36,11 @@ def join_on(name: str, on: dict[str, str], left_key: dict[str, str], right_key:
     return join_where(name, " AND ".join(f"l.{a} = r.{b}" for a, b in on.items()), left_key, right_key, select, how)
 
 
+def cross(name: str, left_key: dict[str, str], right_key: dict[str, str], select: dict[str, str]) -> MultiTransformation:
+    """Every left row with every right row; each side is found by its own key."""
+    return join_where(name, "true", left_key, right_key, select)
+
+
 def join_valid_period(name: str, on: dict[str, str], at: str, low: str, high: str, left_key: dict[str, str], right_key: dict[str, str], select: dict[str, str]) -> MultiTransformation:
     """Facts with the version valid at their time; an open period has no end."""
     keys = " AND ".join(f"l.{a} = r.{b}" for a, b in on.items())
@@ -76,6 +81,22 @@ def union_sets(name: str, columns: Sequence[str]) -> MultiTransformation:
     return MultiTransformation(name, lambda i: i["l"].select(*columns).unionByName(i["r"].select(*columns)).distinct(), ports, {"l": Trait.FILTER, "r": Trait.FILTER}, tuple(columns))
 
 
+def union_all(name: str, columns: Sequence[str]) -> MultiTransformation:
+    """Bags put together: a traced row stands for every equal row of either port."""
+    return MultiTransformation(name, lambda i: i["l"].select(*columns).unionByName(i["r"].select(*columns)), union_sets(name, columns).ports, {"l": Trait.FILTER, "r": Trait.FILTER}, tuple(columns))
+
+
+def intersect_all(name: str, columns: Sequence[str]) -> MultiTransformation:
+    """Bags in common: the traced rows are found in both ports."""
+    return MultiTransformation(name, lambda i: i["l"].select(*columns).intersectAll(i["r"].select(*columns)), union_sets(name, columns).ports, {"l": Trait.FILTER, "r": Trait.FILTER}, tuple(columns))
+
+
+def except_all(name: str, columns: Sequence[str], right: str = "none") -> MultiTransformation:
+    """Left rows beyond the right's copies: found in the left port."""
+    ports = {"l": union_sets(name, columns).ports["l"], "r": except_sets(name, columns, right).ports["r"]}
+    return MultiTransformation(name, lambda i: i["l"].select(*columns).exceptAll(i["r"].select(*columns)), ports, {"l": Trait.FILTER, "r": Trait.BLACK_BOX if right == "all" else Trait.FILTER}, tuple(columns))
+
+
 def intersect_sets(name: str, columns: Sequence[str]) -> MultiTransformation:
     return MultiTransformation(name, lambda i: i["l"].select(*columns).intersect(i["r"].select(*columns)), {"l": lambda rows, i: rows, "r": lambda rows, i: rows}, {"l": Trait.FILTER, "r": Trait.FILTER}, tuple(columns))
 

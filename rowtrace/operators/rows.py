@@ -57,3 +57,15 @@ def split_list(name: str, column: str, item: dict[str, str], columns: Sequence[s
     fields = ", ".join(f"{e} AS {o}" for o, e in item.items())
     emit = f"transform(split({column}, '{separator}'), x -> struct({fields}))"
     return flat_map_rows(name, emit, columns, [*kept, *item], key, {c: c for c in kept})
+
+
+def table_fn(name: str, call: str, columns: Sequence[str], out_cols: Sequence[str], key: Sequence[str] = (), kept: Sequence[str] = ()) -> Transformation:
+    """Rows of a registered table function, called for each input row by a lateral join; `call` reads the row as `x`."""
+
+    def run(df: DataFrame, tags: list[str]) -> DataFrame:
+        carried = ", ".join(f"x.`{c}`" for c in [*tags, *kept])
+        outs = ", ".join(f"f.{c}" for c in out_cols if c not in kept)
+        return df.sparkSession.sql(f"SELECT {carried}{', ' if carried else ''}{outs} FROM {{rows}} x, LATERAL {call} f", rows=df)
+
+    forward, backward = same(kept)
+    return Transformation(name, lambda df: run(df, []), frozenset({Trait.DISPATCHER}), tuple(columns), tuple(out_cols), tuple(key), None, (forward,) if kept else (), (backward,) if kept else (), run, row_wise=True)

@@ -7,29 +7,37 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.mappings import BackwardMap, ForwardMap, matching
+from ..functions.mappings import ForwardMap, matching
 from ..operators import (
     anti,
-    blackbox,
+    cross,
     dedupe,
     derive,
+    except_all,
     except_sets,
     expand_groups,
     flat_map_rows,
     fold_all,
     fold_groups,
+    frame_rows,
     gap_groups,
+    intersect_all,
     intersect_sets,
     join_asof,
     join_on,
+    join_where,
     keep_rows,
     nest_groups,
     opaque_groups,
+    opaque_rows,
     project,
     rank_rows,
     semi,
     serial_number,
+    shift_rows,
+    table_fn,
     top_rows,
+    union_all,
     union_sets,
 )
 from ..plans import LineageGraph, Pipeline, normalize, plan_lineage
@@ -502,6 +510,111 @@ def _(spark, sf_dir):
     return t.trace(t(ins).where("user_id % 10 = 0"), ins)["r"]
 
 
+@query("window_frame_trace", f"WITH {EVENTS_SQL} SELECT event_id, user_id, secs, value FROM e")
+def _(spark, sf_dir):
+    """A running sum is opaque to tracing: everything, unless a later step groups by its partition."""
+    cols = ("event_id", "user_id", "secs", "value")
+    rows = _events(spark, sf_dir).select(*cols)
+    t = frame_rows("running sum", ["user_id"], ["secs", "event_id"], "sum(value)", cols, 2)
+    return trace(t, t(rows).where("user_id = 8"), rows).lineage
+
+
+@query("window_frame_rescued", f"WITH {EVENTS_SQL} SELECT event_id, user_id, secs, value FROM e WHERE user_id = 8")
+def _(spark, sf_dir):
+    cols = ("event_id", "user_id", "secs", "value")
+    rows = _events(spark, sf_dir).select(*cols)
+    pipe = Pipeline([frame_rows("running sum", ["user_id"], ["secs", "event_id"], "sum(value)", cols, 2), fold_groups("most", {"user_id": "user_id"}, {"most": "max(framed)"}, (*cols, "framed"))])
+    return pipe.trace_planned(pipe.run(rows).where("user_id = 8"), rows, plan_lineage(pipe.steps)).lineage
+
+
+@query("window_shift_output", f"WITH {EVENTS_SQL} SELECT event_id, user_id, secs, lag(secs) OVER (PARTITION BY user_id ORDER BY secs, event_id) AS shifted FROM e")
+def _(spark, sf_dir):
+    cols = ("event_id", "user_id", "secs")
+    return shift_rows("previous", ["user_id"], ["secs", "event_id"], "secs", cols)(_events(spark, sf_dir).select(*cols))
+
+
+@query("distinct_and_percentile_trace", f"WITH {EVENTS_SQL} SELECT event_id, user_id, event_type, value FROM e WHERE user_id IN (SELECT user_id FROM e GROUP BY user_id HAVING count(DISTINCT event_type) = 5 AND median(value) > 5000)")
+def _(spark, sf_dir):
+    cols = ("event_id", "user_id", "event_type", "value")
+    rows = _events(spark, sf_dir).select(*cols)
+    t = fold_groups("kinds and median", {"user_id": "user_id"}, {"kinds": "count(distinct event_type)", "middle": "median(value)"}, cols)
+    return trace(t, t(rows).where("kinds = 5 AND middle > 5000"), rows).lineage
+
+
+@query("opaque_rows_trace", f"WITH {CUSTOMER_SQL} SELECT * FROM c WHERE balance >= 0 AND balance % 97 = 5")
+def _(spark, sf_dir):
+    """Row-wise Python, replayed on tagged rows."""
+    import pandas as pd
+
+    rows = _customers(spark, sf_dir)
+    rest = lambda parts: (pd.DataFrame({"__at": range(len(p)), "rest": p["balance"].mod(97)}) for p in parts)
+    t = opaque_rows("rest", rest, "rest long", CUSTOMER_COLS, ("rest",))
+    return trace(t, spark.createDataFrame([(5,)], "rest long"), rows.where("balance >= 0")).lineage
+
+
+@query("table_function_trace", "SELECT n_nationkey, n_name FROM nation WHERE length(n_name) >= 8")
+def _(spark, sf_dir):
+    """A Python table function per row, traced by replay."""
+    from pyspark.sql.functions import udtf
+
+    class Letters:
+        def eval(self, word: str):
+            for i, _ in enumerate(word):
+                yield (i,)
+
+    spark.udtf.register("letters_of", udtf(Letters, returnType="at int"))
+    rows = table(spark, sf_dir, "nation").select("n_nationkey", "n_name")
+    t = table_fn("letters", "letters_of(x.n_name)", ("n_nationkey", "n_name"), ("at",))
+    return trace(t, spark.createDataFrame([(7,)], "at int"), rows).lineage
+
+
+@query("full_outer_trace", f"WITH {TWO_SQL} SELECT * FROM l WHERE c_custkey < 60")
+def _(spark, sf_dir):
+    ins = _two_sets(spark, sf_dir)
+    t = join_on("full", {"c_custkey": "c_custkey"}, {"c_custkey": "left_key"}, {"c_custkey": "right_key"}, {"left_key": "l.c_custkey", "right_key": "r.c_custkey"}, "full")
+    return t.trace(t(ins).where("coalesce(left_key, right_key) < 60"), ins)["l"]
+
+
+@query("theta_join_trace", f"WITH {CUSTOMER_SQL} SELECT DISTINCT b.* FROM c a JOIN c b ON a.c_nationkey = b.c_nationkey AND a.balance < b.balance - 900000 WHERE a.c_custkey % 10 = 0")
+def _(spark, sf_dir):
+    ins = {"l": _customers(spark, sf_dir), "r": _customers(spark, sf_dir)}
+    t = join_where("much richer neighbours", "l.c_nationkey = r.c_nationkey AND l.balance < r.balance - 900000", {"c_custkey": "poor"}, {"c_custkey": "rich"}, {"poor": "l.c_custkey", "rich": "r.c_custkey"})
+    return t.trace(t(ins).where("poor % 10 = 0"), ins)["r"]
+
+
+@query("cross_join_trace", "SELECT r_regionkey, r_name FROM region WHERE r_regionkey < 2")
+def _(spark, sf_dir):
+    ins = {"l": table(spark, sf_dir, "region").select("r_regionkey", "r_name"), "r": table(spark, sf_dir, "nation").select("n_nationkey")}
+    t = cross("all pairs", {"r_regionkey": "region"}, {"n_nationkey": "nation"}, {"region": "l.r_regionkey", "nation": "r.n_nationkey"})
+    return t.trace(t(ins).where("region < 2 AND nation = 3"), ins)["l"]
+
+
+@query("union_all_trace", f"WITH {TWO_SQL} SELECT * FROM l WHERE c_custkey < 100")
+def _(spark, sf_dir):
+    ins, t = _two_sets(spark, sf_dir), union_all("both bags", ("c_custkey", "balance"))
+    return t.trace(t(ins).where("c_custkey < 100"), ins)["l"]
+
+
+@query("intersect_all_trace", f"WITH {TWO_SQL} SELECT * FROM r WHERE c_custkey % 6 = 0 AND c_custkey < 100")
+def _(spark, sf_dir):
+    ins, t = _two_sets(spark, sf_dir), intersect_all("common bag", ("c_custkey", "balance"))
+    return t.trace(t(ins).where("c_custkey < 100"), ins)["r"]
+
+
+@query("except_all_trace", f"WITH {TWO_SQL} SELECT * FROM l WHERE c_custkey % 2 <> 0 AND c_custkey < 100")
+def _(spark, sf_dir):
+    ins, t = _two_sets(spark, sf_dir), except_all("left bag", ("c_custkey", "balance"))
+    return t.trace(t(ins).where("c_custkey < 100"), ins)["l"]
+
+
+@query("anti_join_trace_all", "SELECT o_orderkey, o_custkey, o_orderstatus FROM orders WHERE o_orderkey % 5 = 0")
+def _(spark, sf_dir):
+    """The other convention: a missing partner is explained by the whole other side."""
+    ins = {"l": _customers(spark, sf_dir), "r": _orders(spark, sf_dir).where("o_orderkey % 5 = 0")}
+    t = anti("customers without orders", {"c_custkey": "o_custkey"}, CUSTOMER_COLS, right="all")
+    return t.trace(t(ins), ins)["r"]
+
+
 # --- graphs -------------------------------------------------------------------------------------------------
 
 REGION_COLS = ("r_regionkey", "r_name")
