@@ -552,7 +552,7 @@ def _(spark, sf_dir):
     return trace(t, spark.createDataFrame([(5,)], "rest long"), rows.where("balance >= 0")).lineage
 
 
-@query("table_function_trace", "SELECT n_nationkey, n_name FROM nation WHERE length(n_name) >= 8")
+@query("table_function_trace", "SELECT n_nationkey, n_name FROM nation WHERE length(n_name) >= 9")
 def _(spark, sf_dir):
     """A Python table function per row, traced by replay."""
     from pyspark.sql.functions import udtf
@@ -565,7 +565,7 @@ def _(spark, sf_dir):
     spark.udtf.register("letters_of", udtf(Letters, returnType="at int"))
     rows = table(spark, sf_dir, "nation").select("n_nationkey", "n_name")
     t = table_fn("letters", "letters_of(x.n_name)", ("n_nationkey", "n_name"), ("at",))
-    return trace(t, spark.createDataFrame([(7,)], "at int"), rows).lineage
+    return trace(t, spark.createDataFrame([(8,)], "at int"), rows).lineage
 
 
 @query("full_outer_trace", f"WITH {TWO_SQL} SELECT * FROM l WHERE c_custkey < 60")
