@@ -142,7 +142,7 @@ def disclosing_terms(occurrences: DataFrame, docs: DataFrame, share: float, supp
     return scored.select("entity", "term", pmi.alias("pmi"), content.alias("content")).where((F.col("content") > 0) & (F.col("pmi") >= share * F.col("content")))
 
 
-def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, share: float = 0.5, support: int = 2) -> DataFrame:
+def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, share: float = 0.6, support: int = 3) -> DataFrame:
     """One row per input row: id, counts per kind, base_sha256, spans, n_term, terms (term, start, end)."""
     modest_batches(docs.sparkSession)
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
