@@ -31,9 +31,10 @@ def without_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group (five-word shingles, similarity 0.8)."""
-    kept = near_dedup.near_duplicates(docs, words=5, least=0.8).where("kept").select("doc_id")
-    return docs.select(*COLUMNS).dropDuplicates(["doc_id"]).join(kept.distinct(), "doc_id", "left_semi")
+    """One document of each near-duplicate group (five-word shingles, similarity 0.8); rows without an id stay as they are."""
+    kept = near_dedup.near_duplicates(docs, words=5, least=0.8).where("kept AND doc_id IS NOT NULL").select("doc_id")
+    named = docs.select(*COLUMNS).where("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
+    return named.join(kept.distinct(), "doc_id", "left_semi").unionByName(docs.select(*COLUMNS).where("doc_id IS NULL"))
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
