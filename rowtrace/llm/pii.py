@@ -131,12 +131,11 @@ def disclosing_terms(occurrences: DataFrame, docs: DataFrame, share: float, supp
     Probabilities are over documents; occurrences: doc, entity, context, term."""
     joint = occurrences.groupBy("entity", "term").agg(F.count_distinct("context").alias("contexts"), F.count_distinct("doc").alias("both"))
     joint = materialise(joint.where(F.col("contexts") >= support), "joint")
-    wanted = broadcast_if_small(materialise(joint.select("term").distinct(), "context-terms"))
     words = docs.select(F.explode(F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), r"[^\p{L}\p{N}]+"))).alias("term"))
-    df = words.join(wanted, "term", "left_semi").groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
+    df = words.groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
     of = occurrences.groupBy("entity").agg(F.count_distinct("doc").alias("with_entity"))
     n = docs.count()
-    scored = joint.join(df, "term").join(of, "entity")
+    scored = df.join(broadcast_if_small(joint), "term").join(of, "entity")
     pmi = F.log2(F.col("both") * F.lit(float(n)) / (F.col("with_term") * F.col("with_entity")))
     content = -F.log2(F.col("with_entity") / F.lit(float(n)))
     return scored.select("entity", "term", pmi.alias("pmi"), content.alias("content")).where((F.col("content") > 0) & (F.col("pmi") >= share * F.col("content")))
