@@ -30,8 +30,14 @@ class LineageIndex:
     def rows(self, spark) -> DataFrame:
         return spark.read.schema(self.schema).parquet(self.path)
 
-    def trace(self, wanted: DataFrame) -> DataFrame:
-        """The lineage by one semi-join on the clustered columns. Few wanted keys are inlined, so the scan skips files and pages."""
+    def trace(self, wanted: DataFrame, rows: DataFrame | None = None) -> DataFrame:
+        """The lineage by one semi-join on the clustered columns. Few wanted keys are inlined, so the scan skips files and pages.
+
+        An output or block index over a step with an input key holds that key alone: give `rows` to get whole rows."""
+        found = self._found(wanted)
+        return matching(rows, [f"`{c}`" for c in self.columns], found, self.columns) if rows is not None else found
+
+    def _found(self, wanted: DataFrame) -> DataFrame:
         rows = self.rows(wanted.sparkSession)
         few = wanted.select(*[F.expr(g).alias(f"k{i}") for i, g in enumerate(self.gives)]).distinct().limit(101).collect()
         if len(few) <= 100 and len(self.lookups) == 1:
@@ -54,8 +60,13 @@ def build_index(t: Transformation, rows: DataFrame, kind: str) -> LineageIndex:
         from ..tracers.simple import ITEM, tagged_items
 
         outs = list(t.out_key or t.out_cols) if kind == "block" else list(t.out_cols)
-        lifted = t.lift(tagged_items(rows), [ITEM])
-        keyed = lifted.select(f"{ITEM}.*", F.xxhash64(*outs).alias("__x0")).distinct()
+        if t.in_key:
+            tags = [f"__key{i}" for i in range(len(t.in_key))]
+            lifted = t.lift(rows.select(*[F.col(k).alias(tag) for k, tag in zip(t.in_key, tags, strict=True)], *cols), tags)
+            cols = list(t.in_key)
+            keyed = lifted.select(*[F.col(tag).alias(k) for k, tag in zip(t.in_key, tags, strict=True)], F.xxhash64(*outs).alias("__x0")).distinct()
+        else:
+            keyed = t.lift(tagged_items(rows), [ITEM]).select(f"{ITEM}.*", F.xxhash64(*outs).alias("__x0")).distinct()
         lookups, gives = ["__x0"], (f"xxhash64({', '.join(outs)})",)
     else:
         raise NotTraceable(f"{t.name}: no {kind} index")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,6 +20,17 @@ def tagged_items(rows: DataFrame) -> DataFrame:
     return rows.select(F.struct(*[F.col(f"`{c}`") for c in rows.columns]).alias(ITEM), *[F.col(f"`{c}`") for c in rows.columns])
 
 
+def found_items(t: Transformation, rows: DataFrame, hits: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """The rows whose own lifted output hits(output) keeps. With a declared input key only the key rides along and the
+    rows are picked by it afterwards, so wide rows are not copied for each output; else the row itself is the tag."""
+    if t.in_key:
+        tags = [f"__key{i}" for i in range(len(t.in_key))]
+        tagged = rows.select(*[F.col(f"`{k}`").alias(tag) for k, tag in zip(t.in_key, tags, strict=True)], *[F.col(f"`{c}`") for c in rows.columns])
+        keys = hits(t.lift(tagged, tags)).select(*tags).distinct()
+        return matching(rows, [f"`{k}`" for k in t.in_key], keys, tags)
+    return hits(t.lift(tagged_items(rows), [ITEM])).select(ITEM).distinct().select(f"{ITEM}.*")
+
+
 def _callable(t: Transformation) -> None:
     if not t.deterministic:
         raise NotTraceable(f"{t.name} is not deterministic: running it again would trace another run")
@@ -38,8 +51,7 @@ def trace_everything(rows: DataFrame) -> DataFrame:
 def trace_by_replay(t: Transformation, wanted: DataFrame, rows: DataFrame) -> DataFrame:
     """The rows whose own output meets the wanted rows."""
     _callable(t)
-    out = t.lift(tagged_items(rows), [ITEM])
-    return same_rows(out, wanted, t.out_cols).select(ITEM).distinct().select(f"{ITEM}.*")
+    return found_items(t, rows, lambda out: same_rows(out, wanted, t.out_cols))
 
 
 def trace_by_key_probe(t: Transformation, wanted: DataFrame, rows: DataFrame) -> DataFrame:
@@ -47,8 +59,7 @@ def trace_by_key_probe(t: Transformation, wanted: DataFrame, rows: DataFrame) ->
     _callable(t)
     if t.out_key is None:
         raise NotTraceable(f"{t.name} declares no output key")
-    out = t.lift(tagged_items(rows), [ITEM])
-    return matching(out, t.out_key, wanted, t.out_key).select(ITEM).distinct().select(f"{ITEM}.*")
+    return found_items(t, rows, lambda out: matching(out, t.out_key, wanted, t.out_key))
 
 
 def trace_by_author(t: Transformation, wanted: DataFrame, rows: DataFrame | None = None) -> DataFrame:

@@ -41,7 +41,7 @@ def by_trait(spark: SparkSession, sf_dir: str) -> dict:
 
 def narrowing(spark: SparkSession, sf_dir: str) -> dict:
     docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "text")
-    t = flat_map_rows("lines with language", "transform(split(text, '\\n'), x -> struct(x AS line))", ("doc_id", "lang", "text"), ("lang", "line"), (), {"lang": "lang"})
+    t = flat_map_rows("lines with language", "transform(split(text, '\\n'), x -> struct(x AS line))", ("doc_id", "lang", "text"), ("lang", "line"), ("doc_id",), {"lang": "lang"})
     wanted = t(docs).where("lang = 'fr' AND length(line) < 12").distinct()
     return {str(on): dict(zip(("sec", "rows"), timed(lambda on=on: trace(t, wanted, docs, narrowed=on).lineage))) for on in (True, False)}
 

@@ -92,7 +92,7 @@ EVENT_COLS = ("event_id", "ts", "secs", "user_id", "event_type", "value", "k")
 
 
 def document_lines():
-    return flat_map_rows("split lines", "transform(split(text, '\\n'), x -> struct(x AS line))", ("doc_id", "text"), ("line",))
+    return flat_map_rows("split lines", "transform(split(text, '\\n'), x -> struct(x AS line))", ("doc_id", "text"), ("line",), ("doc_id",))
 
 
 def _shared_lines(docs: DataFrame) -> DataFrame:
@@ -115,7 +115,7 @@ def _(spark, sf_dir):
 @query("replay_page_links", "WITH l AS (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS link FROM pages), s AS (SELECT link FROM l GROUP BY link HAVING count(DISTINCT page_id) > 1 ORDER BY link LIMIT 5) SELECT DISTINCT page_id FROM l WHERE link IN (SELECT link FROM s)")
 def _(spark, sf_dir):
     pages = table(spark, sf_dir, "pages").select("page_id", "html")
-    links = flat_map_rows("links", "transform(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1), x -> struct(x AS link))", ("page_id", "html"), ("link",))
+    links = flat_map_rows("links", "transform(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1), x -> struct(x AS link))", ("page_id", "html"), ("link",), ("page_id",))
     found = pages.select("page_id", F.explode(F.expr("array_distinct(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1))")).alias("link"))
     wanted = found.groupBy("link").agg(F.count(F.lit(1)).alias("n")).where("n > 1").orderBy("link").limit(5).select("link")
     return trace_by_replay(links, wanted, pages).select("page_id")
@@ -124,7 +124,7 @@ def _(spark, sf_dir):
 @query("replay_conversation_words", "SELECT DISTINCT conv_id, turn FROM (SELECT conv_id, turn, unnest(string_split(text, ' ')) AS w FROM conversations) WHERE w = 'that'")
 def _(spark, sf_dir):
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "text")
-    words = flat_map_rows("words", "transform(split(text, ' '), x -> struct(x AS word))", ("conv_id", "turn", "text"), ("word",))
+    words = flat_map_rows("words", "transform(split(text, ' '), x -> struct(x AS word))", ("conv_id", "turn", "text"), ("word",), ("conv_id", "turn"))
     return trace_by_replay(words, spark.createDataFrame([("that",)], "word string"), turns).select("conv_id", "turn")
 
 
@@ -249,7 +249,7 @@ def _(spark, sf_dir):
 @query("narrow_then_replay", "SELECT DISTINCT doc_id FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents WHERE lang = 'fr') WHERE length(line) < 12")
 def _(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "lang", "text")
-    t = flat_map_rows("lines with language", "transform(split(text, '\\n'), x -> struct(x AS line))", ("doc_id", "lang", "text"), ("lang", "line"), (), {"lang": "lang"})
+    t = flat_map_rows("lines with language", "transform(split(text, '\\n'), x -> struct(x AS line))", ("doc_id", "lang", "text"), ("lang", "line"), ("doc_id",), {"lang": "lang"})
     wanted = t(docs).where("lang = 'fr' AND length(line) < 12").distinct()
     return trace(t, wanted, docs).lineage.select("doc_id")
 

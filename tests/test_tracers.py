@@ -221,6 +221,10 @@ def test_indexes_give_the_same_rows(spark, items):
     assert rows_of(build_index(keyed, items, "key").trace(keyed(items).where("k = 'a'"))) == [("a", 1), ("a", 3)]
     assert rows_of(build_index(SUMS, items, "function").trace(SUMS(items).where("k IS NULL OR k = 'b'"))) == [("b", 4), ("b", 5), (None, 7)]
     assert rows_of(build_index(SUMS, items, "block").trace(SUMS(items).where("k = 'b'"))) == [("b", 4), ("b", 5)]
+    below = flat_map_rows("below", "transform(sequence(0, coalesce(v, 0)), x -> struct(x AS o))", COLS, ("o",), ("k", "v"))
+    emitted = build_index(below, items, "output")
+    s = spark.createDataFrame([(5,)], "o long")
+    assert emitted.columns == ("k", "v") and rows_of(emitted.trace(s, items)) == rows_of(trace(below, s, items).lineage) == [("b", 5), (None, 7)]
     with pytest.raises(NotTraceable):
         build_index(blackbox("box", lambda df: df, COLS, COLS), items, "key")
 
