@@ -3,7 +3,7 @@
 Vectors are lifted by one coordinate to equal length, so that the largest inner product is the nearest
 neighbour. Each is keyed by its nearest pivot and the distance to it; rows sorted by that key are packed into
 segments of bounded size, each an annulus of one pivot. A block of queries first searches the annuli next to
-its own distance and takes its k-th best score as bound; the search then expands to those annuli alone that
+its own distance and takes its k-th best score, and that row's id among ties, as bound; the search then expands to those annuli alone that
 the triangle inequality leaves possible. Scores are exact integers.
 
 Pivots are fitted on a bounded sample (`sample_rows`); every row is indexed.
@@ -25,6 +25,8 @@ from pyspark.sql import functions as F
 from .common import materialise, spread
 
 SEGMENT_ROWS = 2_048
+#: Rows of a query's own cell, nearest annuli first, that give its first bound.
+SEED_ROWS = 2_048
 QUERY_ROWS = 256
 #: Integers up to this keep sums of products exact in doubles.
 EXACT = 1 << 53
@@ -128,8 +130,8 @@ def _search(width: int, k: int):
                 q, ids = _matrix(r.qv, width), np.frombuffer(r.ids, "<i8")
                 x = np.frombuffer(r.data, "<f8").reshape(len(ids), width)
                 scores, parts = exact_scores(q, x), []
-                for row, key, bound in zip(scores, r.qid, r.bound, strict=True):
-                    pick = np.flatnonzero((row >= bound) & (ids != key))
+                for row, key, bound, last in zip(scores, r.qid, r.bound, r.last, strict=True):
+                    pick = np.flatnonzero(((row > bound) | (row == bound) & (ids <= last)) & (ids != key))
                     if len(pick) > k:
                         pick = pick[np.lexsort((ids[pick], -row[pick]))[:k]]
                     parts.append(pd.DataFrame({"query_id": np.full(len(pick), key, np.int64), "vec_id": ids[pick], "score": row[pick]}))
@@ -154,27 +156,29 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_
     keyed = rows.mapInPandas(_key(pivots, width, top), "id long, v array<double>, cell int, dist double")
     packed = keyed.repartitionByRange("cell", "dist", "id").sortWithinPartitions("cell", "dist", "id").mapInPandas(_packer(width), "segment string, cell int, lo double, hi double, ids binary, data binary")
     segments = materialise(packed, "segments")
-    spans = segments.select("segment", "cell", "lo", "hi")
+    spans = segments.select("segment", "cell", "lo", "hi", F.expr("cast(octet_length(ids) / 8 as int)").alias("rows"))
     reach = F.pandas_udf(lambda v: pd.Series(list(distances(np.hstack([_matrix(v, width), np.zeros((len(v), 1))]), pivots))), "array<double>")
     asked = materialise(rows.where(is_query).select(F.col("id").alias("qid"), F.col("v").alias("qv"), reach("v").alias("far"), norm.alias("qq")), "queries")
     turns = max(1, -(-asked.count() // QUERY_ROWS))
     near = asked.select("qid", "qv", F.posexplode("far").alias("cell", "d"))
     gap = F.greatest(F.lit(0.0), F.col("lo") - F.col("d"), F.col("d") - F.col("hi"))
     ordered = asked.select("qid", "qv", F.expr("array_position(far, array_min(far)) - 1").cast("int").alias("cell"), F.array_min("far").alias("d"))
-    first = ordered.join(spans, "cell").groupBy("qid").agg(F.min(F.struct(gap.alias("g"), F.col("segment"))).alias("m"))
-    first = asked.select("qid", "qv").join(first.select("qid", F.col("m.segment").alias("segment")), "qid").withColumn("bound", F.lit(-(1 << 62)))
+    near_by = ordered.join(spans, "cell").groupBy("qid").agg(F.array_sort(F.collect_list(F.struct(gap.alias("gap"), "segment", "rows"))).alias("by_gap"))
+    enough = F.expr(f"filter(by_gap, (s, i) -> aggregate(slice(by_gap, 1, i), 0, (n, x) -> n + x.rows) < {SEED_ROWS})")
+    first = near_by.select("qid", F.explode(enough).alias("m"))
+    first = asked.select("qid", "qv").join(first.select("qid", F.col("m.segment").alias("segment")), "qid").withColumns({"bound": F.lit(-(1 << 62)), "last": F.lit((1 << 63) - 1)})
     seeds = materialise(_scored(first, segments, width, k, turns), "first-scores")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    bound = seeds.withColumn("r", F.row_number().over(order)).where(F.col("r") == k).select(F.col("query_id").alias("qid"), F.col("score").alias("bound"))
+    bound = seeds.withColumn("r", F.row_number().over(order)).where(F.col("r") == k).select(F.col("query_id").alias("qid"), F.col("score").alias("bound"), F.col("vec_id").alias("last"))
     radius = F.sqrt(F.greatest(F.lit(0.0), F.col("qq") + top - 2.0 * F.col("bound"))) + 1e-4 * (1 + top**0.5)
-    limits = materialise(asked.select("qid", "qq").join(bound, "qid", "left").select("qid", F.coalesce("bound", F.lit(-(1 << 62))).alias("bound"), F.when(F.col("bound").isNull(), F.lit(float("inf"))).otherwise(radius).alias("radius")), "bounds")
+    limits = materialise(asked.select("qid", "qq").join(bound, "qid", "left").select("qid", F.coalesce("bound", F.lit(-(1 << 62))).alias("bound"), F.coalesce("last", F.lit((1 << 63) - 1)).alias("last"), F.when(F.col("bound").isNull(), F.lit(float("inf"))).otherwise(radius).alias("radius")), "bounds")
     possible = near.join(limits, "qid").join(spans, "cell").where((F.col("hi") >= F.col("d") - F.col("radius")) & (F.col("lo") <= F.col("d") + F.col("radius")))
-    found = _scored(possible.select("qid", "qv", "segment", "bound"), segments, width, k, turns)
+    found = _scored(possible.select("qid", "qv", "segment", "bound", "last"), segments, width, k, turns)
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", F.col("vec_id").alias(id_col), "score")
 
 
 def _scored(wanted: DataFrame, segments: DataFrame, width: int, k: int, turns: int) -> DataFrame:
-    """Candidates of wanted (qid, qv, segment, bound), searched a block of queries by a segment at a time."""
-    blocks = wanted.withColumn("_turn", spread(F.col("qid"), turns)).groupBy("segment", "_turn").agg(F.collect_list(F.struct("qid", "qv", "bound")).alias("q"))
-    beside = blocks.join(segments.select("segment", "ids", "data"), "segment").select(F.col("q.qid").alias("qid"), F.col("q.qv").alias("qv"), F.col("q.bound").alias("bound"), "ids", "data")
+    """Candidates of wanted (qid, qv, segment, bound, last), searched a block of queries by a segment at a time."""
+    blocks = wanted.withColumn("_turn", spread(F.col("qid"), turns)).groupBy("segment", "_turn").agg(F.collect_list(F.struct("qid", "qv", "bound", "last")).alias("q"))
+    beside = blocks.join(segments.select("segment", "ids", "data"), "segment").select(F.col("q.qid").alias("qid"), F.col("q.qv").alias("qv"), F.col("q.bound").alias("bound"), F.col("q.last").alias("last"), "ids", "data")
     return beside.mapInPandas(_search(width, k), "query_id long, vec_id long, score long")
