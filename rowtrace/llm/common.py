@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
 import tempfile
 import uuid
 
@@ -13,6 +14,7 @@ from pyspark.sql import functions as F
 BROADCAST_ROWS = 200_000
 
 _written: list[tuple[SparkSession, str]] = []
+_path_of: dict[int, str] = {}
 
 
 def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -39,27 +41,55 @@ def shared_folder(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+@contextlib.contextmanager
+def released_shuffles(spark: SparkSession):
+    """Within it, a query's shuffle files go when the query ends (a runtime setting, put back afterwards)."""
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    if before is None:
+        yield
+        return
+    spark.conf.set(key, "true")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def materialise(df: DataFrame, name: str, bloom: str | None = None) -> DataFrame:
     """Write df as Parquet in the shared folder and reread it: cuts lineage and survives lost executors.
 
-    The files go when the driver's Python ends."""
+    The files go when the driver's Python ends; the shuffles behind them go at once."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     writer = df.write
     if bloom:
         writer = writer.option(f"parquet.bloom.filter.enabled#{bloom}", "true")
-    writer.parquet(path)
+    with released_shuffles(spark):
+        writer.parquet(path)
     _written.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    _path_of[id(out)] = path
+    return out
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def release(df: DataFrame) -> None:
+    """Delete the files of a materialised table that nothing reads any more, what is still lazy included."""
+    path = _path_of.pop(id(df))
+    _written.remove((df.sparkSession, path))
+    _delete(df.sparkSession, path)
 
 
 @atexit.register
 def _remove_written() -> None:
     for spark, path in _written:
         try:
-            jvm = spark.sparkContext._jvm
-            where = jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+            _delete(spark, path)
         except Exception:  # the session has ended: its folder is the owner's to clear
             return
 

@@ -26,13 +26,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import broadcast_if_small, materialise, modest_batches
+from .common import broadcast_if_small, materialise, modest_batches, release
 from .components import components
 
 BANDS, ROWS = 36, 5
 HASHES = BANDS * ROWS
-#: Bits in which the sketches of a linked pair must agree: six deviations below what similarity 0.8 gives.
-SKETCH_SLACK = 6.0
+#: Bits in which the sketches of a linked pair must agree: five deviations below what similarity 0.8 gives, missed once in 3.5 million.
+SKETCH_SLACK = 5.0
 #: Open buckets of this many members are compared by their differences to one set.
 LARGE = 64
 _CACHE = 400_000
@@ -149,7 +149,7 @@ def _sets(words: int):
 
 
 def _agree(a: str, b: str, least: float):
-    """Sketch agreement and size ratio that any linked pair passes (up to six deviations)."""
+    """Sketch agreement and size ratio that any linked pair passes (up to five deviations)."""
     differ = sum((F.bit_count(F.col(f"{a}.s{i}").bitwiseXOR(F.col(f"{b}.s{i}"))) for i in (1, 2, 3)), F.lit(0))
     most = HASHES * (1 - least) / 2 + SKETCH_SLACK * (HASHES * (1 - least) / 2 * (1 + least) / 2) ** 0.5
     small, large = F.least(f"{a}.n", f"{b}.n"), F.greatest(f"{a}.n", f"{b}.n")
@@ -221,7 +221,10 @@ def near_duplicates(docs: DataFrame, words: int = 5, least: float = 0.8, id_col:
     cells = reps.select("id", F.explode("bands").alias("band"))
     heads = materialise(cells.groupBy("band").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("size")).where("size > 1"), "buckets")
     members = materialise(cells.join(broadcast_if_small(heads.select("band", "head")), "band"), "bucket-members")
-    slim = reps.select("id", "n", "s1", "s2", "s3")
+    slim = materialise(reps.select("id", "n", "s1", "s2", "s3"), "sketches")
+    sizes = materialise(marks.select("id", "n", "d1", "d2"), "set-sizes")
+    release(marks)
+    release(reps)
     tries = members.where("id <> head").select("id", "head").distinct()
     tries = tries.join(slim.alias("a"), "id").join(slim.withColumnRenamed("id", "head").alias("b"), "head")
     fits, differ = _agree("a", "b", least)
@@ -234,7 +237,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, least: float = 0.8, id_col:
     mixed = materialise(shares.groupBy("band").agg(F.count(F.lit(1)).alias("parts"), F.sum("k").alias("size"), F.max(F.struct("k", "component")).alias("m")).where("parts > 1").select("band", "size", F.col("m.component").alias("main")), "mixed-buckets")
     open_cells = materialise(named.join(broadcast_if_small(mixed), "band").join(slim, "id"), "open-members")
     few, many = open_cells.where(F.col("size") < LARGE), open_cells.where(F.col("size") >= LARGE)
-    far = many.join(_deltas(many.select("id", "main").distinct(), sets), ["id", "main"]).join(reps.select("id", "bands"), "id")
+    common = members.join(broadcast_if_small(many.select("id").distinct()), "id", "left_semi").groupBy("id").agg(F.array_sort(F.collect_list("band")).alias("bands"))
+    far = many.join(_deltas(many.select("id", "main").distinct(), sets), ["id", "main"]).join(common, "id")
     far = materialise(far, "large-members")
     pairs = _across(few, least, None).unionByName(_across(far, least, _most_common))
     pairs = materialise(pairs.dropDuplicates(["u", "v"]), "second-pairs")
@@ -245,7 +249,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, least: float = 0.8, id_col:
     groups = materialise(settled.unionByName(lone), "groups")
     member = classes.join(groups, classes["class_id"] == groups["node"], "left").select("d1", "d2", "class_id", F.coalesce("component", "class_id").alias("component_id"))
     member = materialise(member, "class-groups")
-    out = marks.select("id", "n", "d1", "d2").join(member, ["d1", "d2"], "left")
+    out = sizes.join(member, ["d1", "d2"], "left")
     linked = (F.col("n") > 0) & F.col("id").isNotNull()
     component = F.when(linked, F.col("component_id")).otherwise(F.col("id"))
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"), F.when(linked, F.col("class_id")).otherwise(F.col("id")).alias("class_id"))

@@ -95,7 +95,7 @@ def count_ratio(rows: list[np.ndarray], y: np.ndarray, width: int, alpha: float
 def dual_descent(rows: list[np.ndarray], y: np.ndarray, ratio: np.ndarray, cost: float = 0.1, epochs: int = 12, seed: int = 7) -> tuple[np.ndarray, float]:
     """Weights and bias of a hinge-loss model on unit-length scaled rows, each class carrying equal weight."""
     rng = np.random.default_rng(seed)
-    values = [ratio[i] / max(1e-9, np.linalg.norm(ratio[i])) for i in rows]
+    values = [(ratio[i] / max(1e-9, np.linalg.norm(ratio[i]))).astype(np.float32) for i in rows]
     share = {s: max(1, int((y == s).sum())) for s in (-1, 1)}
     upper = np.array([cost * len(y) / (2 * share[int(s)]) for s in y])
     w, b, dual = np.zeros(len(ratio)), 0.0, np.zeros(len(y))
