@@ -68,10 +68,15 @@ def semi(name: str, on: dict[str, str], columns: Sequence[str]) -> MultiTransfor
     return MultiTransformation(name, run, {"l": lambda rows, i: rows, "r": right}, {"l": Trait.FILTER, "r": Trait.BACKWARD_KEY}, tuple(columns))
 
 
+def _all_if_any(side: DataFrame, rows: DataFrame) -> DataFrame:
+    """The whole side, or none of it where no row is traced."""
+    return side.join(F.broadcast(rows.limit(1).select(F.lit(1).alias("__any")))).drop("__any")
+
+
 def anti(name: str, on: dict[str, str], columns: Sequence[str], right: str = "none") -> MultiTransformation:
     """Left rows without a partner. The right side's lineage is nothing, or all of it (`right`)."""
     run = lambda i: i["l"].join(i["r"].select(*[F.col(b).alias(f"__{b}") for b in on.values()]), F.expr(" AND ".join(f"{a} = __{b}" for a, b in on.items())), "left_anti")
-    other = (lambda rows, i: i["r"]) if right == "all" else (lambda rows, i: i["r"].where("false"))
+    other = (lambda rows, i: _all_if_any(i["r"], rows)) if right == "all" else (lambda rows, i: i["r"].where("false"))
     return MultiTransformation(name, run, {"l": lambda rows, i: rows, "r": other}, {"l": Trait.FILTER, "r": Trait.BLACK_BOX if right == "all" else Trait.FILTER}, tuple(columns))
 
 
@@ -102,5 +107,5 @@ def intersect_sets(name: str, columns: Sequence[str]) -> MultiTransformation:
 
 
 def except_sets(name: str, columns: Sequence[str], right: str = "none") -> MultiTransformation:
-    other = (lambda rows, i: i["r"].select(*columns)) if right == "all" else (lambda rows, i: i["r"].select(*columns).where("false"))
+    other = (lambda rows, i: _all_if_any(i["r"].select(*columns), rows)) if right == "all" else (lambda rows, i: i["r"].select(*columns).where("false"))
     return MultiTransformation(name, lambda i: i["l"].select(*columns).subtract(i["r"].select(*columns)), {"l": lambda rows, i: rows, "r": other}, {"l": Trait.FILTER, "r": Trait.BLACK_BOX if right == "all" else Trait.FILTER}, tuple(columns))

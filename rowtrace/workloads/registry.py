@@ -786,3 +786,69 @@ def _(spark, sf_dir):
     for p in parts[1:]:
         merged = merged.unionByName(p)
     return merged.groupBy("traced_keys").agg(F.count(F.lit(1)).alias("lineage_rows"))
+
+
+# --- whole tables: no input filtered by id, no row cap, all outputs traced -----------------------------------
+
+FLAG_COLS = ("l_orderkey", "l_partkey", "l_linenumber", "l_suppkey", "qty", "l_returnflag", "l_linestatus")
+
+
+@query("pairing_flag_status_sums_whole", "WITH i AS (SELECT DISTINCT l_orderkey, l_partkey, l_linenumber, l_suppkey, l_quantity::BIGINT AS qty, l_returnflag, l_linestatus FROM lineitem), g AS (SELECT l_returnflag, l_linestatus, sum(qty) AS total FROM i GROUP BY ALL), m AS (SELECT max(total) AS total FROM g) SELECT i.* FROM i JOIN g USING (l_returnflag, l_linestatus) WHERE total IN (SELECT total FROM m)")
+def _(spark, sf_dir):
+    rows = table(spark, sf_dir, "lineitem").withColumn("qty", F.col("l_quantity").cast("bigint")).select(*FLAG_COLS).distinct()
+    t = fold_groups("sums, keys dropped", {"l_returnflag": "l_returnflag", "l_linestatus": "l_linestatus"}, {"total": "sum(qty)"}, FLAG_COLS, keep_keys=False)
+    return trace_by_pairing(t, t(rows).agg(F.max("total").alias("total")), rows)
+
+
+def _customers_and_orders(spark, sf_dir) -> dict[str, DataFrame]:
+    return {"l": _customers(spark, sf_dir), "r": _orders(spark, sf_dir)}
+
+
+@query("anti_join_trace_whole", f"WITH {CUSTOMER_SQL} SELECT * FROM c WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+def _(spark, sf_dir):
+    ins, t = _customers_and_orders(spark, sf_dir), anti("customers without orders", {"c_custkey": "o_custkey"}, CUSTOMER_COLS)
+    return t.trace(t(ins), ins)["l"]
+
+
+@query("anti_join_trace_all_whole", "SELECT o_orderkey, o_custkey, o_orderstatus FROM orders WHERE EXISTS (SELECT 1 FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey))")
+def _(spark, sf_dir):
+    ins = _customers_and_orders(spark, sf_dir)
+    t = anti("customers without orders", {"c_custkey": "o_custkey"}, CUSTOMER_COLS, right="all")
+    return t.trace(t(ins), ins)["r"]
+
+
+def _keys_of_both(spark, sf_dir) -> dict[str, DataFrame]:
+    """The keys of all customers, and of the customers of all orders, once per order."""
+    return {"l": table(spark, sf_dir, "customer").select(F.col("c_custkey").cast("bigint").alias("custkey")), "r": table(spark, sf_dir, "orders").select(F.col("o_custkey").cast("bigint").alias("custkey"))}
+
+
+KEYS_SQL = "l AS (SELECT c_custkey::BIGINT AS custkey FROM customer), r AS (SELECT o_custkey::BIGINT AS custkey FROM orders)"
+
+#: Name, step, side traced, SQL of the side's rows behind all outputs.
+WHOLE_SETS = [
+    ("union_trace_whole", union_sets, "r", "SELECT custkey FROM r"),
+    ("intersect_trace_whole", intersect_sets, "l", "SELECT custkey FROM l WHERE custkey IN (SELECT custkey FROM r)"),
+    ("except_trace_whole", except_sets, "l", "SELECT custkey FROM l WHERE custkey NOT IN (SELECT custkey FROM r)"),
+    ("union_all_trace_whole", union_all, "l", "SELECT custkey FROM l"),
+    ("intersect_all_trace_whole", intersect_all, "r", "SELECT custkey FROM r WHERE custkey IN (SELECT custkey FROM l)"),
+    ("except_all_trace_whole", except_all, "l", "SELECT custkey FROM l WHERE custkey NOT IN (SELECT custkey FROM r)"),
+]
+
+
+def _whole_set(step, side: str) -> Query:
+    def run(spark, sf_dir):
+        ins, t = _keys_of_both(spark, sf_dir), step("customers and buyers", ("custkey",))
+        return t.trace(t(ins), ins)[side]
+
+    return run
+
+
+for _name, _step, _side, _sql in WHOLE_SETS:
+    query(_name, f"WITH {KEYS_SQL} {_sql}")(_whole_set(_step, _side))
+
+
+@query("full_outer_trace_whole", f"WITH {CUSTOMER_SQL} SELECT * FROM c")
+def _(spark, sf_dir):
+    ins = _customers_and_orders(spark, sf_dir)
+    t = join_on("full", {"c_custkey": "o_custkey"}, {"c_custkey": "c_custkey"}, {"o_orderkey": "o_orderkey"}, {"c_custkey": "l.c_custkey", "o_orderkey": "r.o_orderkey"}, "full")
+    return t.trace(t(ins), ins)["l"]
