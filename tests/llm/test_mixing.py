@@ -1,3 +1,5 @@
+import math
+import random
 from collections import Counter
 from fractions import Fraction
 
@@ -72,3 +74,50 @@ def test_refuses_too_many_sources(odd, monkeypatch):
         assert "sources" in str(e)
     else:
         raise AssertionError("accepted")
+
+
+def test_exact_windows_hold_when_sources_run_out():
+    rng = random.Random(1)
+    for _ in range(60):
+        blocks = {str(s): rng.randint(1, 30) for s in range(rng.randint(1, 9))}
+        weights = {s: Fraction(rng.choice([rng.random(), rng.randint(1, 9)])) for s in blocks}
+        by = lambda v: sum(min(Fraction(blocks[s]), weights[s] * v) for s in blocks)  # noqa: B023, E731
+        seen = Counter()
+        for t, (s, i, release, deadline) in enumerate(mixing.scheduled(blocks, weights)):
+            assert (release, deadline) == (math.floor(by(i / weights[s])), math.ceil(by((i + 1) / weights[s])))
+            assert release <= t < deadline and seen[s] == i
+            seen[s] += 1
+        assert seen == blocks
+
+
+def test_two_thousand_sources_keep_their_weights():
+    blocks = {"big": 4_000} | {f"s{i}": 4 for i in range(2_000)}
+    weights = {"big": 1 / 3} | {f"s{i}": 2 / 3 / 2_000 for i in range(2_000)}
+    served = 0
+    for t, (source, *_) in enumerate(zip_slots(plan_phases(blocks, weights, 64)), 1):
+        served += source == "big"
+        assert abs(served - t / 3) < 1.001
+
+
+def zip_slots(plan):
+    return [(s,) for _, s in sorted((t, s) for s, _, _, slots, *_ in plan for t in slots)]
+
+
+def test_weights_are_met_in_characters(spark):
+    """Shares that no frame of 1,024 slots holds, many small hash buckets, and a small source."""
+    weights = {"a": 0.7003, "b": 0.2797, "c": 0.02}
+    rows = [(i, "x" * (700 + i % 601), "aaaaaaabbc"[i % 10]) for i in range(6_000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    size = {i: len(text) for i, text, _ in rows}
+    got = sorted(mix_sources(docs, weights=weights, block_chars=4_000, rows_per_bucket=16).collect(), key=lambda r: r.slot)
+    total = Counter()
+    for r in got:
+        total[r.source] += size[r.doc_id]
+    done, last = Counter(), min(max(r.slot for r in got if r.source == s) for s in weights)
+    for r, after in zip(got, got[1:]):
+        done[r.source] += size[r.doc_id]
+        if r.slot >= last:
+            break
+        if after.slot != r.slot:
+            for s, w in weights.items():
+                assert abs(done[s] - w * 4_000 * (r.slot + 1)) < 4_000 + 1_300
