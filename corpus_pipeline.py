@@ -1,6 +1,7 @@
 """A corpus in five stages: quality, boilerplate lines, near duplicates, source mixing, packing.
 
-Each stage reads what the stage before kept and wrote. All but the last return the columns of documents.
+Each stage reads what the stage before kept and wrote. All but the last return the columns of documents;
+the mix adds slot and place, its schedule, which the packing follows.
 """
 
 from __future__ import annotations
@@ -15,6 +16,8 @@ from rowtrace.llm.common import load, materialise
 from rowtrace.llm.registry import fold, vocabulary
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
+#: Target shares by source; None: each source's size to the power 0.5.
+WEIGHTS: dict[str, float] | None = None
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -38,13 +41,14 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, laid out in the order of the mixing schedule."""
-    return mixing.mixed_order(docs.select(*COLUMNS))
+    """All documents, laid out in the order of the mixing schedule, with their slot and place in it."""
+    return mixing.mixed_order(docs.select(*COLUMNS), at=True, weights=WEIGHTS)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of all documents in sequences."""
-    return packing.pack_documents(docs, **vocabulary())
+    """The pieces of all documents in sequences that follow the schedule; documents without one in order of their ids."""
+    order = ("slot", "place") if {"slot", "place"} <= set(docs.columns) else ()
+    return packing.pack_documents(docs, **vocabulary(), order=order)
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [

@@ -4,7 +4,8 @@ Texts are tokenised once; a document's ids (closed by an end id) are cut into fu
 The histogram of piece lengths, at most `limit` counts, is packed on the driver: lengths are placed
 longest first, each into the open pattern with the most room left that still fits it, updating the
 pattern counts. Pieces find their pattern by rank among the pieces of their length; ranks are counted
-in salted buckets, so no task holds all pieces of one length.
+in salted buckets, so no task holds all pieces of one length. Given a schedule (`order`), pieces are ranked
+by it instead, the packs of all patterns are spread evenly over it, and sequences are numbered along it.
 
 Defined cases: null or empty text is the end id alone; rows that repeat an id are packed each; an empty
 table gives an empty result; further columns are ignored.
@@ -19,7 +20,7 @@ from functools import cache
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialise, modest_batches, salted_offsets, spread
@@ -63,18 +64,18 @@ def encoder(vocabulary: str, ranks: str | None, pattern: str | None) -> Encoder:
     return Encoder(vocabulary, ranks, pattern)
 
 
-def _pieces(vocabulary: str, ranks: str | None, pattern: str | None, limit: int):
+def _pieces(vocabulary: str, ranks: str | None, pattern: str | None, limit: int, order: tuple[str, ...] = ()):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         encode = encoder(vocabulary, ranks, pattern)
         for batch in batches:
             rows = []
-            for key, text in zip(batch["id"], batch["text"], strict=True):
+            for key, text, *at in zip(batch["id"], batch["text"], *[batch[c] for c in order], strict=True):
                 ids = np.array([*encode(text or ""), END_ID], dtype="<u4")
                 raw, n = ids.tobytes(), len(ids)
                 for start in range(0, n, limit):
                     end = min(n, start + limit)
-                    rows.append((key, start, end - start, zlib.crc32(raw[4 * start : 4 * end]), n))
-            yield pd.DataFrame(rows, columns=["id", "start", "length", "ids_crc32", "doc_tokens"]).astype({"id": "Int64"})
+                    rows.append((key, start, end - start, zlib.crc32(raw[4 * start : 4 * end]), n, *at))
+            yield pd.DataFrame(rows, columns=["id", "start", "length", "ids_crc32", "doc_tokens", *order]).astype({"id": "Int64"})
 
     return run
 
@@ -134,6 +135,43 @@ def slots_of(patterns: list[tuple[tuple[int, ...], int]]) -> list[tuple[int, int
     return rows
 
 
+#: Names of the schedule's columns while pieces are packed in order.
+AT = ("_slot", "_place")
+#: Packs of one pattern that one row of the patterns' table stands for, at most.
+PACKS = 4_096
+
+
+def _numbered(rows: DataFrame, keys: list[str], bucket: Column, order: list[str], name: str) -> DataFrame:
+    """rows numbered from 0 per keys; bucket must not fall along order, so that each is numbered for itself."""
+    rows = rows.withColumn("_bucket", bucket.cast("long"))
+    lower = salted_offsets(rows, keys, "_bucket", F.count(F.lit(1)), "_lower")
+    within = Window.partitionBy(*keys, "_bucket").orderBy(*order)
+    return rows.withColumn("_local", F.row_number().over(within) - 1).join(lower, [*keys, "_bucket"]).withColumn(name, F.col("_lower") + F.col("_local")).drop("_bucket", "_lower", "_local")
+
+
+def _in_order(pieces: DataFrame, histogram: dict[int, int], patterns: list[tuple[tuple[int, ...], int]], spread_by: float, n_order: int) -> DataFrame:
+    """Pieces in packs along the schedule: the r-th piece of a length goes to the r-th place of that length.
+
+    A pattern's packs are spread evenly from 0 to 1; packs are numbered, and places ranked, by that."""
+    spark = pieces.sparkSession
+    parts = F.broadcast(spark.createDataFrame([(x, max(1, int(n**0.5 / spread_by))) for x, n in histogram.items()] or [(0, 1)], "length long, _parts long"))
+    total = sum(n for _, n in patterns)
+    chunks = [(p, list(pattern), n, a, min(n, a + PACKS) - 1) for p, (pattern, n) in enumerate(patterns) for a in range(0, n, PACKS)]
+    table = spark.createDataFrame(chunks or [(0, [0], 1, 0, 0)], "_pattern long, _lengths array<long>, _n long, _from long, _to long")
+    packs = table.repartition(max(1, min(1_000, total // 10_000))).select("_pattern", "_lengths", "_n", F.explode(F.sequence("_from", "_to")).alias("_j"))
+    packs = packs.withColumn("_along", (F.col("_j") + 0.5) / F.col("_n"))
+    numbered = _numbered(packs.withColumn("_all", F.lit(0)), ["_all"], F.floor(F.col("_along") * max(1, int(total**0.5 / spread_by))), ["_along", "_pattern"], "sequence_id")
+    numbered = materialise(numbered.select("sequence_id", "_along", "_lengths"), "packs")
+    each = numbered.select("sequence_id", "_along", "_lengths", F.posexplode("_lengths").alias("_pos", "length"))
+    offset = F.aggregate(F.slice("_lengths", 1, F.col("_pos")), F.lit(0).cast("long"), lambda a, x: a + x)
+    places = each.select("sequence_id", "_along", "length", "_pos", offset.alias("offset")).join(parts, "length")
+    places = _numbered(places, ["length"], F.floor(F.col("_along") * F.col("_parts")), ["_along", "sequence_id", "_pos"], "_rank").select("length", "_rank", "sequence_id", "offset")
+    slots = (pieces.agg(F.max("_slot")).first()[0] or 0) + 1
+    at = [*AT[:n_order], "id", "start"]
+    ranked = _numbered(pieces.join(parts, "length"), ["length"], F.floor(F.col("_slot") * F.col("_parts") / slots), at, "_rank")
+    return ranked.join(places, ["length", "_rank"]).select("id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
+
+
 def pack_documents(
     docs: DataFrame,
     vocabulary: str,
@@ -143,17 +181,22 @@ def pack_documents(
     text_col: str = "text",
     limit: int = LIMIT,
     spread_by: float = 8.0,
+    order: tuple[str, ...] = (),
 ) -> DataFrame:
     """One row per piece: id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     vocabulary: the tokeniser's JSON file; ranks and pattern: its rank file and split pattern, where at hand.
-    A length of n pieces is ranked in sqrt(n) / spread_by buckets."""
+    A length of n pieces is ranked in sqrt(n) / spread_by buckets. order: the columns that hold a document's slot in a
+    schedule and its place there (null counts as 0); the sequences then follow the schedule."""
     spark = docs.sparkSession
     modest_batches(spark)
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    cut = texts.mapInPandas(_pieces(vocabulary, ranks, pattern, limit), "id long, start long, length long, ids_crc32 long, doc_tokens long")
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *[F.coalesce(F.col(c).cast("long"), F.lit(0)).alias(a) for a, c in zip(AT, order)])
+    schema = "id long, start long, length long, ids_crc32 long, doc_tokens long" + "".join(f", {a} long" for a, _ in zip(AT, order))
+    cut = texts.mapInPandas(_pieces(vocabulary, ranks, pattern, limit, AT[: len(order)]), schema)
     pieces = materialise(cut, "pieces")
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
+    if order:
+        return _in_order(pieces, histogram, shortest_pack_first(histogram, limit), spread_by, len(order)).withColumnRenamed("id", id_col)
     places = slots_of(shortest_pack_first(histogram, limit))
     table = F.broadcast(spark.createDataFrame(places or [(0, 0, 0, 0, 0)], "length long, _from long, _to long, _sequence long, offset long"))
     parts = [(x, max(1, int(n**0.5 / spread_by))) for x, n in histogram.items()] or [(0, 1)]

@@ -37,3 +37,26 @@ def test_odd_rows_pass_all_stages(spark, odd, empty, smoke):
 def test_ten_operators_are_registered():
     assert sorted(int(n[2:].split("_")[0]) for n in QUERIES) == list(range(1, 11)) and set(SQL) <= set(QUERIES)
     assert line_dedup and mixing and near_dedup
+
+
+def test_weights_reach_the_sequences(spark, smoke, monkeypatch):
+    """The heavier source comes first in the sequences; every piece keeps a place of its own."""
+    rows = [(i, f"document {i} " + "some words of text " * (20 + i % 37), "en", "ab"[i % 2], 0) for i in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    mix, pack = (f for _, f in corpus_pipeline.STAGES[-2:])
+    plain = mixing.mixed_order
+
+    def sequences(weights):
+        monkeypatch.setattr(corpus_pipeline, "WEIGHTS", weights)
+        monkeypatch.setattr(mixing, "mixed_order", lambda docs, **how: plain(docs, block_chars=2_000, rows_per_bucket=64, **how))
+        got = pack(spark, mix(spark, docs, smoke), smoke).collect()
+        assert sorted(r.doc_id for r in got if r.start == 0) == list(range(600))
+        fill = {}
+        for r in sorted(got, key=lambda r: (r.sequence_id, r.offset)):
+            assert r.offset == fill.get(r.sequence_id, 0)
+            fill[r.sequence_id] = r.offset + r.length
+        assert max(fill.values()) <= 2048 and sorted(fill) == list(range(len(fill)))
+        early = [r for r in got if r.sequence_id < len(fill) // 3]
+        return sum(r.length for r in early if r.doc_id % 2 == 0) / sum(r.length for r in early)
+
+    assert sequences({"a": 0.9, "b": 0.1}) > 0.75 and sequences({"a": 0.1, "b": 0.9}) < 0.25
