@@ -28,8 +28,8 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def without_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without the lines that too many documents of their source share; n_chars follows the text."""
-    cleaned = line_dedup.drop_boilerplate(docs.select(*COLUMNS))
+    """Documents without the lines that too many different texts of their source share; n_chars follows the text."""
+    cleaned = line_dedup.drop_boilerplate(docs.select(*COLUMNS), copies_once=True)
     return cleaned.withColumn("n_chars", F.length("text").cast("long")).select(*COLUMNS)
 
 

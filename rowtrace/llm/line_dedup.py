@@ -21,21 +21,25 @@ from .common import broadcast_if_small, materialise
 BROADCAST_LINES = 50_000
 
 
-def boilerplate_lines(docs: DataFrame, host_col: str, text_col: str, ratio: float, min_pages: int) -> DataFrame:
+def boilerplate_lines(docs: DataFrame, host_col: str, text_col: str, ratio: float, min_pages: int, copies_once: bool = False) -> DataFrame:
     """(host, line, pages_with, pages) of the lines over the limit."""
     base = docs.select(F.coalesce(F.col(host_col).cast("string"), F.lit("")).alias("host"), F.col(text_col).alias("text"))
-    totals = broadcast_if_small(materialise(base.groupBy("host").agg(F.count(F.lit(1)).alias("pages")), "host-pages"))
-    lines = base.select("host", F.explode(F.array_distinct(F.split(F.coalesce("text", F.lit("")), "\n"))).alias("line")).where(F.trim("line") != "")
+    base = base.withColumn("page", F.xxhash64(F.coalesce("text", F.lit("")))) if copies_once else base.withColumn("page", F.lit(1))
+    pages = F.count_distinct("page") if copies_once else F.count(F.lit(1))
+    totals = broadcast_if_small(materialise(base.groupBy("host").agg(pages.alias("pages")), "host-pages"))
+    lines = base.select("host", "page", F.explode(F.array_distinct(F.split(F.coalesce("text", F.lit("")), "\n"))).alias("line")).where(F.trim("line") != "")
     over = (F.col("pages_with") > ratio * F.col("pages")) & (F.col("pages_with") >= min_pages)
-    hashed = lines.groupBy("host", F.xxhash64("line").alias("h")).agg(F.count(F.lit(1)).alias("pages_with")).where(F.col("pages_with") >= min_pages)
+    hashed = lines.groupBy("host", F.xxhash64("line").alias("h")).agg(pages.alias("pages_with")).where(F.col("pages_with") >= min_pages)
     likely = materialise(hashed.join(totals, "host").where(over).select("host", "h"), "likely-lines")
     exact = lines.withColumn("h", F.xxhash64("line")).join(broadcast_if_small(likely), ["host", "h"], "left_semi")
-    return exact.groupBy("host", "line").agg(F.count(F.lit(1)).alias("pages_with")).join(totals, "host").where(over)
+    return exact.groupBy("host", "line").agg(pages.alias("pages_with")).join(totals, "host").where(over)
 
 
-def drop_boilerplate(docs: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = 0.02, min_pages: int = 5, broadcast_lines: int = BROADCAST_LINES) -> DataFrame:
-    """All rows and columns of docs with `text` rewritten, plus n_lines and n_dropped."""
-    lines = materialise(boilerplate_lines(docs, host_col, text_col, ratio, min_pages), "boilerplate")
+def drop_boilerplate(docs: DataFrame, host_col: str = "source", text_col: str = "text", ratio: float = 0.02, min_pages: int = 5, broadcast_lines: int = BROADCAST_LINES, copies_once: bool = False) -> DataFrame:
+    """All rows and columns of docs with `text` rewritten, plus n_lines and n_dropped.
+
+    copies_once: pages of a host with the same text (by a 64-bit hash) count as one page."""
+    lines = materialise(boilerplate_lines(docs, host_col, text_col, ratio, min_pages, copies_once), "boilerplate")
     columns = [c for c in docs.columns if c not in ("n_lines", "n_dropped")]
     work = docs.select(F.coalesce(F.col(host_col).cast("string"), F.lit("")).alias("_host"), F.struct(*columns).alias("_row"))
     split = F.split(F.col("_row")[text_col], "\n")

@@ -60,3 +60,14 @@ def test_weights_reach_the_sequences(spark, smoke, monkeypatch):
         return sum(r.length for r in early if r.doc_id % 2 == 0) / sum(r.length for r in early)
 
     assert sequences({"a": 0.9, "b": 0.1}) > 0.75 and sequences({"a": 0.1, "b": 0.9}) < 0.25
+
+
+def test_one_full_text_of_a_large_copy_group_stays(spark, smoke):
+    copied = "\n".join(f"line {j} of the copied text, which has {j * j} words of its own" for j in range(6))
+    rows = [(i, copied if i % 3 == 0 else "\n".join([f"page {i} says {i * 7919 % 1013} in {j} and {i * j}" for j in range(5)] + ["the same footer"]), "en", "a", 0) for i in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    lines, near = (f for _, f in corpus_pipeline.STAGES[1:3])
+    cleaned = lines(spark, docs, smoke)
+    texts = {r.doc_id: r.text for r in cleaned.collect()}
+    assert all(texts[i] == copied for i in range(0, 300, 3)) and not any("footer" in t for t in texts.values())
+    assert [r.text for r in near(spark, cleaned, smoke).collect()].count(copied) == 1
