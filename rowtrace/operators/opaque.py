@@ -103,15 +103,22 @@ def frame_rows(name: str, partition: Sequence[str], order: Sequence[str], value:
 
 
 def serial_number(name: str, order: Sequence[str], columns: Sequence[str], column: str = "serial") -> Transformation:
-    """Position in a total order, by range partitions and their offsets: no single task sees all rows."""
+    """Position in a total order, by range partitions and their offsets: no single task sees all rows.
+
+    The rows are dealt into ranges and sorted once, and written with their partition and place there: sizes and
+    rows then come from one and the same dealing. Applying the step therefore runs a job."""
 
     def run(df: DataFrame) -> DataFrame:
-        ranged = df.repartitionByRange(*[F.col(c) for c in order]).withColumn("__part", F.spark_partition_id())
-        local = ranged.withColumn("__at", F.row_number().over(Window.partitionBy("__part").orderBy(*order)))
-        sizes = ranged.groupBy("__part").agg(F.count(F.lit(1)).alias("__n"))
+        from ..sources.store import written
+
+        # The id holds the partition's number above bit 33 and the row's place in it below.
+        ranged = df.select(*columns).repartitionByRange(*[F.col(c) for c in order]).sortWithinPartitions(*order)
+        dealt = written(ranged.withColumn("__at", F.monotonically_increasing_id()), "serial").withColumn("__part", F.expr("shiftright(__at, 33)"))
+        sizes = dealt.groupBy("__part").agg(F.count(F.lit(1)).alias("__n"))
         before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
         offsets = F.broadcast(sizes.withColumn("__before", F.coalesce(F.sum("__n").over(before), F.lit(0))).drop("__n"))
-        return local.join(offsets, "__part").select(*columns, (F.col("__before") + F.col("__at")).cast("long").alias(column))
+        place = F.col("__at") - F.expr("shiftleft(__part, 33)") + 1
+        return dealt.join(offsets, "__part").select(*columns, (F.col("__before") + place).cast("long").alias(column))
 
     return blackbox(name, run, columns, [*columns, column], complete=True)
 
