@@ -4,7 +4,35 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
+from pyspark.sql import functions as F
+
+
+class Meter:
+    """Counts rows as they pass through a trace's plan: rows handed to the transformation one by one, rows read.
+
+    A search adds what it counts itself. Read `total` after the traced rows were computed once."""
+
+    def __init__(self) -> None:
+        self.taps: list[tuple[tuple[str, ...], Observation]] = []
+        self.added: dict[str, int] = {}
+
+    def tap(self, df: DataFrame, *names: str) -> DataFrame:
+        seen = Observation()
+        self.taps.append((names, seen))
+        return df.observe(seen, F.count(F.lit(1)).alias("n"))
+
+    def add(self, name: str, n: int) -> None:
+        self.added[name] = self.added.get(name, 0) + n
+
+    def total(self, name: str) -> int:
+        rows = [seen._jo.getRowOrEmpty() for names, seen in self.taps if name in names]
+        seen = [r.get() for r in rows if r.isDefined()]  # of a branch that the run left out there is no row, or an empty one
+        return self.added.get(name, 0) + sum(r.getLong(0) for r in seen if r.size())
+
+
+def tapped(meter: Meter | None, df: DataFrame, *names: str) -> DataFrame:
+    return df if meter is None else meter.tap(df, *names)
 
 
 @dataclass

@@ -2,31 +2,64 @@
 
 from __future__ import annotations
 
-import re
 from collections.abc import Sequence
 from dataclasses import dataclass
-from functools import reduce
+from functools import lru_cache, reduce
 
+from pyspark import SparkContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-_NAME = re.compile(r"'[^']*'|\b[A-Za-z_][A-Za-z0-9_]*\b(?!\s*\()")
-_WORDS = {"and", "or", "not", "is", "null", "as", "case", "when", "then", "else", "end", "in", "between", "like", "true", "false", "date", "timestamp", "interval", "string", "bigint", "int", "double", "decimal", "cast", "distinct"}
+from ..errors import LineageError
+
+@lru_cache(maxsize=65_536)
+def references(expression: str) -> tuple[tuple[str, int, int, frozenset[str]], ...]:
+    """The attributes an expression reads, by Spark's own parser: (name, start, end, lambda variables in force there)."""
+    jvm = SparkContext._jvm
+    if jvm is None:
+        raise LineageError("attribute expressions are read by Spark's parser: start a session first")
+    parser = getattr(getattr(jvm.org.apache.spark.sql.catalyst.parser, "CatalystSqlParser$"), "MODULE$")
+    found: list[tuple[str, int, int, frozenset[str]]] = []
+
+    def walk(node, bound: frozenset[str]) -> None:
+        kind = node.getClass().getSimpleName()
+        if kind in ("UnresolvedAttribute", "UnresolvedNamedLambdaVariable"):
+            name = node.nameParts().apply(0)
+            if name.lower() not in bound:
+                start = node.origin().startIndex().get()
+                end = expression.index("`", start + 1) + 1 if expression[start] == "`" else start + len(name)
+                found.append((name, start, end, bound))
+            return
+        if kind == "LambdaFunction":
+            named = node.arguments()
+            walk(node.function(), bound | {named.apply(i).nameParts().apply(0).lower() for i in range(named.size())})
+            return
+        below = node.children()
+        for i in range(below.size()):
+            walk(below.apply(i), bound)
+
+    walk(parser.parseExpression(expression), frozenset())
+    return tuple(sorted(found, key=lambda f: f[1]))
 
 
 def names_in(expression: str) -> set[str]:
     """The attribute names an expression reads."""
-    return {m for m in _NAME.findall(expression) if not m.startswith("'") and m.lower() not in _WORDS}
+    return {name for name, *_ in references(expression)}
 
 
-def substitute(expression: str, values: dict[str, str]) -> str:
-    """The expression with attributes replaced by expressions of their own."""
+def captures(expression: str, values: dict[str, str]) -> bool:
+    """Whether a value put into the expression would read a lambda variable in place of an attribute."""
+    return any(bound & {n.lower() for n in names_in(values[name])} for name, _, _, bound in references(expression) if bound and name in values)
 
-    def swap(m: re.Match) -> str:
-        inner = values.get(m[0])
-        return m[0] if inner is None or m[0].startswith("'") else inner if inner.isidentifier() else f"({inner})"
 
-    return _NAME.sub(swap, expression)
+def substitute(expression: str, values: dict[str, str]) -> str:
+    """The expression with attributes replaced by expressions of their own."""
+    out, at = [], 0
+    for name, start, end, _ in references(expression):
+        inner = values.get(name)
+        out += [expression[at:start], expression[start:end] if inner is None else inner if inner.isidentifier() else f"({inner})"]
+        at = end
+    return "".join([*out, expression[at:]])
 
 
 @dataclass(frozen=True)
@@ -42,7 +75,9 @@ class ForwardMap:
     def then(self, following: ForwardMap) -> ForwardMap | None:
         """This map followed by one over its outputs, where all it reads is mapped."""
         values = dict(zip(self.outputs, self.exprs, strict=True))
-        return ForwardMap(tuple(substitute(e, values) for e in following.exprs), following.outputs) if following.reads() <= set(values) else None
+        if not following.reads() <= set(values) or any(captures(e, values) for e in following.exprs):
+            return None
+        return ForwardMap(tuple(substitute(e, values) for e in following.exprs), following.outputs)
 
 
 @dataclass(frozen=True)
@@ -58,7 +93,9 @@ class BackwardMap:
     def then(self, following: BackwardMap) -> BackwardMap | None:
         """This step's map read through the following step's: input attributes from the last output."""
         values = dict(zip(following.inputs, following.exprs, strict=True))
-        return BackwardMap(self.inputs, tuple(substitute(e, values) for e in self.exprs)) if self.reads() <= set(values) else None
+        if not self.reads() <= set(values) or any(captures(e, values) for e in self.exprs):
+            return None
+        return BackwardMap(self.inputs, tuple(substitute(e, values) for e in self.exprs))
 
     def restrict(self, inputs: Sequence[str]) -> BackwardMap | None:
         have = dict(zip(self.inputs, self.exprs, strict=True))

@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,6 +36,20 @@ def fold_all(name: str, aggs: dict[str, str], columns: Sequence[str]) -> Transfo
     return Transformation(name, lambda df: run(df, []), frozenset(), tuple(columns), tuple(aggs), (), (), (), (), run, complete=True)
 
 
+def vector_udaf(name: str, by: Sequence[str], column: str, fn: Callable[..., object], returns: str, reads: Sequence[str], columns: Sequence[str]) -> Transformation:
+    """Group by attributes and fold each group's columns by a Python function; the group's key traces it, so the function is not run again."""
+
+    def folded(*series: pd.Series) -> object:
+        return fn(*series)
+
+    def run(df: DataFrame, tags: list[str]) -> DataFrame:
+        call = F.pandas_udf(folded, returns)
+        return df.groupBy(*tags, *by).agg(call(*[F.col(f"`{c}`") for c in reads]).alias(column))
+
+    forward = ForwardMap(tuple(f"`{b}`" for b in by), tuple(by))
+    return Transformation(name, lambda df: run(df, []), frozenset(), tuple(columns), (*by, column), (), tuple(by), (forward,), (), run, complete=True)
+
+
 def pivot_groups(name: str, by: Sequence[str], cells: dict[str, tuple[str, str]], columns: Sequence[str]) -> Transformation:
     """One column per condition: {output: (condition, value)}, summed. Rows outside all conditions still form their group."""
     return fold_groups(name, {b: b for b in by}, {o: f"sum(CASE WHEN {c} THEN {v} ELSE 0 END)" for o, (c, v) in cells.items()}, columns)

@@ -42,9 +42,9 @@ def cross(name: str, left_key: dict[str, str], right_key: dict[str, str], select
 
 
 def join_valid_period(name: str, on: dict[str, str], at: str, low: str, high: str, left_key: dict[str, str], right_key: dict[str, str], select: dict[str, str]) -> MultiTransformation:
-    """Facts with the version valid at their time; an open period has no end."""
+    """Facts with the version valid at their time; an open period has no end. at, low, high: expressions over l and r."""
     keys = " AND ".join(f"l.{a} = r.{b}" for a, b in on.items())
-    return join_where(name, f"{keys} AND l.{at} >= r.{low} AND (r.{high} IS NULL OR l.{at} < r.{high})", left_key, right_key, select)
+    return join_where(name, f"{keys} AND {at} >= {low} AND ({high} IS NULL OR {at} < {high})", left_key, right_key, select)
 
 
 def join_asof(name: str, on: str, left_at: str, right_at: str, left_key: dict[str, str], right_key: dict[str, str], left_cols: Sequence[str], right_cols: Sequence[str]) -> MultiTransformation:

@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -37,6 +38,20 @@ def derive(name: str, added: dict[str, str], columns: Sequence[str], key: Sequen
     return project(name, {**{c: c for c in columns}, **added}, columns, key, key or None)
 
 
+def vector_udf(name: str, column: str, fn: Callable[..., pd.Series], returns: str, reads: Sequence[str], columns: Sequence[str], key: Sequence[str] = ()) -> Transformation:
+    """One more column by a Python function over columns in batches; the input row is in the output row, so nothing is run to trace it."""
+
+    def added(*series: pd.Series) -> pd.Series:
+        return fn(*series)
+
+    def run(df: DataFrame, tags: list[str]) -> DataFrame:
+        call = F.pandas_udf(added, returns)
+        return df.select(*tags, *[F.col(f"`{c}`") for c in columns], call(*[F.col(f"`{c}`") for c in reads]).alias(column))
+
+    forward, backward = same(columns)
+    return Transformation(name, lambda df: run(df, []), frozenset({Trait.DISPATCHER}), tuple(columns), (*columns, column), tuple(key), tuple(key) or None, (forward,), (backward,), run, complete=True, row_wise=True)
+
+
 def flat_map_rows(name: str, emit: str, columns: Sequence[str], out_cols: Sequence[str], key: Sequence[str] = (), kept: dict[str, str] | None = None, outer: bool = False) -> Transformation:
     """Each row emits the structs of an array expression, beside `kept` columns (output name: input expression)."""
     kept = kept or {}

@@ -152,7 +152,7 @@ class Pipeline:
 
     @staticmethod
     def _cut(df: DataFrame) -> DataFrame:
-        return IntermediateStore(df.sparkSession).save(0, df)
+        return IntermediateStore(df.sparkSession, passing=True).save(0, df)
 
     def trace_stepwise(self, wanted: DataFrame, rows: DataFrame, store: IntermediateStore | None = None, measure: bool = False) -> TraceResult:
         """The baseline: every step on its own, every intermediate saved (or recomputed without a store)."""

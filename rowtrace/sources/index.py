@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -14,11 +15,21 @@ from ..operators.base import Transformation
 from .store import shared_folder
 
 KINDS = ("key", "function", "output", "block")
+#: Wanted keys up to this many are written into the scan's filter.
+INLINED = 100
+
+
+def row_hash(columns: Sequence[str]) -> str:
+    """A hash that tells nulls apart by their place: a plain one skips them, so (1, null) and (null, 1) would be alike."""
+    return f"xxhash64({', '.join(f'`{c}`, `{c}` IS NULL' for c in columns)})"
 
 
 @dataclass(frozen=True)
 class LineageIndex:
-    """Rows clustered by lookup columns, with Bloom filters on them; `gives`: what a wanted row is looked up by."""
+    """Rows clustered by lookup columns, with Bloom filters on them.
+
+    gives: what a wanted row is looked up by. stored and outputs: the columns in which a hit is compared with the
+    wanted row itself, where the lookup is a hash."""
 
     kind: str
     path: str
@@ -26,6 +37,8 @@ class LineageIndex:
     lookups: tuple[str, ...]
     gives: tuple[str, ...]
     columns: tuple[str, ...]
+    stored: tuple[str, ...] = ()
+    outputs: tuple[str, ...] = ()
 
     def rows(self, spark) -> DataFrame:
         return spark.read.schema(self.schema).parquet(self.path)
@@ -35,39 +48,45 @@ class LineageIndex:
 
         An output or block index over a step with an input key holds that key alone: give `rows` to get whole rows."""
         found = self._found(wanted)
-        return matching(rows, [f"`{c}`" for c in self.columns], found, self.columns) if rows is not None else found
+        return matching(rows, [f"`{c}`" for c in self.columns], found, [f"`{c}`" for c in self.columns]) if rows is not None else found
 
     def _found(self, wanted: DataFrame) -> DataFrame:
         rows = self.rows(wanted.sparkSession)
-        few = wanted.select(*[F.expr(g).alias(f"k{i}") for i, g in enumerate(self.gives)]).distinct().limit(101).collect()
-        if len(few) <= 100 and len(self.lookups) == 1:
+        few = wanted.select(F.expr(self.gives[0]).alias("k")).distinct().limit(INLINED + 1).collect()
+        if len(few) <= INLINED:
+            first = F.col(self.lookups[0])
             values = [r[0] for r in few if r[0] is not None]
-            test = F.col(self.lookups[0]).isin(values) if values else F.lit(False)
-            if any(r[0] is None for r in few):
-                test = test | F.col(self.lookups[0]).isNull()
-            return rows.where(test).select(*self.columns)
-        return matching(rows, self.lookups, wanted, self.gives).select(*self.columns)
+            test = first.isin(values) if values else F.lit(False)
+            rows = rows.where(test | first.isNull() if any(r[0] is None for r in few) else test)
+            if len(self.lookups) == 1 and not self.stored:
+                return rows.select(*[f"`{c}`" for c in self.columns])
+        found = matching(rows, [*self.lookups, *self.stored], wanted, [*self.gives, *(f"`{o}`" for o in self.outputs)])
+        return found.select(*[f"`{c}`" for c in self.columns]).distinct() if self.stored else found.select(*[f"`{c}`" for c in self.columns])
 
 
 def build_index(t: Transformation, rows: DataFrame, kind: str) -> LineageIndex:
-    """key: input key; function: the forward key map's value; output: what each row emits; block: its block's key."""
-    cols = rows.columns
+    """key: input key; function: the forward key map's value; output: what each row emits; block: its block's key.
+
+    The last two are looked up by a hash and hold the outputs beside it, against which hits are checked."""
+    cols, outs, stored = rows.columns, [], []
     if kind == "key" and (b := t.backward_over(t.in_key)) is not None:
-        keyed, lookups, gives = rows.withColumns({f"__x{i}": F.expr(c) for i, c in enumerate(b.inputs)}), [f"__x{i}" for i in range(len(b.inputs))], b.exprs
-    elif kind == "function" and (m := t.forward_key()) is not None:
-        keyed, lookups, gives = rows.withColumns({f"__x{i}": F.expr(e) for i, e in enumerate(m.exprs)}), [f"__x{i}" for i in range(len(m.exprs))], m.outputs
+        keyed, lookups, gives = rows.withColumns({f"__x{i}": F.expr(f"`{c}`") for i, c in enumerate(b.inputs)}), [f"__x{i}" for i in range(len(b.inputs))], b.exprs
+    elif kind == "function" and (m := t.forward_key()) is not None and m.exprs:
+        keyed, lookups, gives = rows.withColumns({f"__x{i}": F.expr(e) for i, e in enumerate(m.exprs)}), [f"__x{i}" for i in range(len(m.exprs))], tuple(f"`{o}`" for o in m.outputs)
     elif kind in ("output", "block") and t.lift is not None:
         from ..tracers.simple import ITEM, tagged_items
 
         outs = list(t.out_key or t.out_cols) if kind == "block" else list(t.out_cols)
+        stored = [f"__o{i}" for i in range(len(outs))]
+        held = [F.expr(row_hash(outs)).alias("__x0"), *[F.col(f"`{o}`").alias(s) for o, s in zip(outs, stored, strict=True)]]
         if t.in_key:
             tags = [f"__key{i}" for i in range(len(t.in_key))]
-            lifted = t.lift(rows.select(*[F.col(k).alias(tag) for k, tag in zip(t.in_key, tags, strict=True)], *cols), tags)
+            lifted = t.lift(rows.select(*[F.col(f"`{k}`").alias(tag) for k, tag in zip(t.in_key, tags, strict=True)], *[F.col(f"`{c}`") for c in cols]), tags)
             cols = list(t.in_key)
-            keyed = lifted.select(*[F.col(tag).alias(k) for k, tag in zip(t.in_key, tags, strict=True)], F.xxhash64(*outs).alias("__x0")).distinct()
+            keyed = lifted.select(*[F.col(tag).alias(k) for k, tag in zip(t.in_key, tags, strict=True)], *held)
         else:
-            keyed = t.lift(tagged_items(rows), [ITEM]).select(f"{ITEM}.*", F.xxhash64(*outs).alias("__x0")).distinct()
-        lookups, gives = ["__x0"], (f"xxhash64({', '.join(outs)})",)
+            keyed = t.lift(tagged_items(rows), [ITEM]).select(f"{ITEM}.*", *held)
+        keyed, lookups, gives = keyed.dropDuplicates([*cols, *stored]), ["__x0"], (row_hash(outs),)
     else:
         raise NotTraceable(f"{t.name}: no {kind} index")
     path = f"{shared_folder(rows.sparkSession)}/index-{kind}-{uuid.uuid4().hex}"
@@ -75,4 +94,4 @@ def build_index(t: Transformation, rows: DataFrame, kind: str) -> LineageIndex:
     for c in lookups:
         writer = writer.option(f"parquet.bloom.filter.enabled#{c}", "true")
     writer.parquet(path)
-    return LineageIndex(kind, path, keyed.schema, tuple(lookups), tuple(gives), tuple(cols))
+    return LineageIndex(kind, path, keyed.schema, tuple(lookups), tuple(gives), tuple(cols), tuple(stored), tuple(outs))

@@ -11,8 +11,11 @@ from collections.abc import Sequence
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.streaming import StreamingQuery
 
+from ..errors import NotTraceable
+from ..functions.mappings import matching
 from ..operators import Transformation, flat_map_rows, fold_groups, gap_groups
 from ..sources.store import shared_folder
 
@@ -41,32 +44,55 @@ def session_step(aggs: dict[str, str], gap_seconds: float, columns: Sequence[str
 
 
 class IndexedLoad:
-    """A streaming load: accepted rows and their window keys are saved per batch, once even when a batch is tried again."""
+    """A streaming load that saves, batch by batch, the accepted rows beside the output key each one goes to, sorted by
+    that key with a Bloom filter on it: an index from output to input that grows with the stream. A batch that is tried
+    again replaces its own files. Steps without a map onto their output key have rows alone."""
 
     def __init__(self, spark: SparkSession, step: Transformation, root: str | None = None):
         self.spark, self.step = spark, step
         self.root = root or f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
         self.schema = None
+        self.map = step.forward_key()
+        self.keys = [f"__to{i}" for i in range(len(self.map.exprs))] if self.map is not None else []
 
     def _save(self, batch: DataFrame, batch_id: int) -> None:
         self.schema = batch.schema
-        batch.write.mode("overwrite").parquet(f"{self.root}/accepted/batch={batch_id}")
+        keyed = batch.withColumns({k: F.expr(e) for k, e in zip(self.keys, self.map.exprs, strict=True)}).sortWithinPartitions(*self.keys) if self.keys else batch
+        writer = keyed.write.mode("overwrite")
+        for k in self.keys:
+            writer = writer.option(f"parquet.bloom.filter.enabled#{k}", "true")
+        writer.parquet(f"{self.root}/accepted/batch={batch_id}")
 
     def start(self, stream: DataFrame) -> StreamingQuery:
         self.schema = stream.schema
         return stream.writeStream.foreachBatch(self._save).option("checkpointLocation", f"{self.root}/progress").trigger(availableNow=True).start()
 
+    def indexed(self) -> DataFrame:
+        """Accepted rows with the batch they came in and the output key they went to."""
+        keyed = self.spark.createDataFrame([], self.schema)
+        keyed = keyed.withColumns({k: F.expr(e) for k, e in zip(self.keys, self.map.exprs, strict=True)}) if self.keys else keyed
+        return self.spark.read.schema(T.StructType([*keyed.schema.fields, T.StructField("batch", T.LongType())])).parquet(f"{self.root}/accepted")
+
     def accepted(self) -> DataFrame:
-        return self.spark.read.schema(self.schema).parquet(f"{self.root}/accepted").select(*self.schema.names)
+        return self.indexed().select(*self.schema.names)
 
     def output(self) -> DataFrame:
         return self.step(self.accepted())
 
     def trace(self, wanted: DataFrame) -> DataFrame:
+        """By the index where there is one: the scan reads the key columns and skips what the wanted keys cannot be in."""
         from ..tracers.dispatch import trace
 
+        if self.keys:
+            return matching(self.indexed(), self.keys, wanted, [f"`{o}`" for o in self.map.outputs]).select(*self.schema.names)
         return trace(self.step, wanted, self.accepted()).lineage
 
+    def trace_batches(self, wanted: DataFrame) -> DataFrame:
+        """(batch, rows): the batches that the lineage came in."""
+        if not self.keys:
+            raise NotTraceable(f"{self.step.name}: no map onto its output key, so batches hold no index")
+        return matching(self.indexed(), self.keys, wanted, [f"`{o}`" for o in self.map.outputs]).groupBy("batch").agg(F.count(F.lit(1)).alias("rows"))
+
 
 def stream_load(stream: DataFrame, step: Transformation, dedupe_by: Sequence[str] = ()) -> IndexedLoad:
     """Run all that is available; rows repeated within the watermark are dropped by key."""

@@ -7,8 +7,8 @@ import time
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..costs import TraceReport, TraceResult
-from ..errors import NotInOutput, NotTraceable
+from ..costs import Meter, TraceReport, TraceResult, tapped
+from ..errors import NotInOutput, NotTraceable, SearchBudgetExceeded, UnstableTransformation
 from ..functions.mappings import same_rows
 from ..operators.base import Transformation
 from ..traits import Trait, close
@@ -25,18 +25,21 @@ REPLAYING = (Trait.KEY_PRESERVING, Trait.DISPATCHER, Trait.CONTEXT_FREE, Trait.A
 def trace(t: Transformation, wanted: DataFrame, rows: DataFrame | None = None, trait: Trait | None = None, measure: bool = False, narrowed: bool = True, strict: bool = False, on_budget: str = "raise", prune: str = "safe") -> TraceResult:
     """The lineage of the wanted rows by the best trait, or by a given one.
 
-    measure: count calls, reads and lineage rows (runs jobs). narrowed: cut the input by all maps before a class
-    procedure. strict: refuse rows that are no output. on_budget="everything": the whole input, marked inexact."""
+    measure: compute the lineage once and count, as the rows pass, what was handed to the transformation and read of
+    the input. narrowed: cut the input by all maps before a class procedure. strict: refuse rows that are no output, and steps that
+    make output of nothing, which no class describes. on_budget="everything": the whole input, marked inexact."""
     trait = trait or t.best
     if trait not in close(t.traits) and trait is not Trait.BLACK_BOX:
         raise NotTraceable(f"{t.name} is not known to be {trait.label}")
     if rows is None and trait.needs_input:
         raise NotTraceable(f"{trait.label} needs the input of {t.name}")
+    if strict and not t.stable and trait is not Trait.BLACK_BOX:
+        raise UnstableTransformation(f"{t.name} gives output without input: what class it has does not explain that output")
     if strict and rows is not None:
         out = t(rows)
         if wanted.select(*t.out_cols).subtract(out.select(*t.out_cols)).limit(1).count():
             raise NotInOutput(f"{t.name}: a traced row is no output")
-    began, meter, exact = time.perf_counter(), {}, trait is not Trait.BLACK_BOX and not t.assumed
+    began, meter, exact = time.perf_counter(), Meter() if measure else None, trait is not Trait.BLACK_BOX and not t.assumed
     base = narrow(t, wanted, rows) if narrowed and trait in REPLAYING and rows is not None else rows
     if trait is Trait.FILTER:
         found = trace_identity(wanted)
@@ -45,20 +48,18 @@ def trace(t: Transformation, wanted: DataFrame, rows: DataFrame | None = None, t
     elif trait is Trait.TOTAL_MAP:
         found = trace_by_rebuild(t, wanted)
     elif trait is Trait.AUTHOR_INPUT:
-        found = trace_by_author(t, wanted, rows)
+        found = trace_by_author(t, wanted, tapped(meter, rows, "reads"))
     elif trait is Trait.BACKWARD_KEY:
-        found = trace_by_backward_key(t, wanted, rows)
+        found = trace_by_backward_key(t, wanted, rows, meter=meter)
     elif trait is Trait.FORWARD_KEY:
-        found = trace_by_forward_key(t, wanted, rows)
+        found = trace_by_forward_key(t, wanted, rows, meter=meter)
     elif trait is Trait.KEY_PRESERVING:
-        found = trace_by_key_probe(t, wanted, base)
+        found = trace_by_key_probe(t, wanted, base, meter)
     elif trait is Trait.DISPATCHER:
-        found = trace_by_replay(t, wanted, base)
+        found = trace_by_replay(t, wanted, base, meter)
     elif trait is Trait.CONTEXT_FREE:
         found = trace_by_pairing(t, wanted, base, meter=meter)
     elif trait is Trait.AGGREGATOR:
-        from ..errors import SearchBudgetExceeded
-
         try:
             found = trace_by_subset_search(t, wanted, base, prune=prune, meter=meter)
         except SearchBudgetExceeded:
@@ -69,10 +70,9 @@ def trace(t: Transformation, wanted: DataFrame, rows: DataFrame | None = None, t
         found = trace_everything(rows)
     report = TraceReport(trait.label, steps=1)
     if measure:
-        n = base.count() if base is not None and trait.needs_input and trait is not Trait.BLACK_BOX else 0
-        report.reads = None if trait is Trait.AUTHOR_INPUT else meter.get("calls", n)
-        report.calls = None if trait in (Trait.AUTHOR_INPUT, Trait.AUTHOR_FREE) else meter.get("calls", n if trait in REPLAYING else 0)
         report.lineage_rows = found.count()
+        report.reads = meter.total("reads")
+        report.calls = None if trait in (Trait.AUTHOR_INPUT, Trait.AUTHOR_FREE) else meter.total("calls")
     report.wall_ms = 1000 * (time.perf_counter() - began)
     return TraceResult(found, exact, trait, report)
 

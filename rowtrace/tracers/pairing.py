@@ -4,40 +4,67 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ..functions.mappings import same_rows
+from ..costs import Meter
+from ..functions.mappings import matching, same_rows
 from ..operators.base import Transformation
-from .simple import ITEM, _callable, tagged_items
+from ..sources.store import IntermediateStore
+from .simple import ITEM, _callable
 
+#: Representatives that a round takes at most; rounds double theirs up to it.
+MOST_AT_ONCE = 128
 
-def find_blocks(t: Transformation, rows: DataFrame, at_once: int = 16, meter: dict | None = None) -> DataFrame:
+
+def _named(t: Transformation, rows: DataFrame) -> DataFrame:
+    """Every row beside its name: its input key where one is declared, else the row itself."""
+    key = t.in_key or rows.columns
+    return rows.select(F.struct(*[F.col(f"`{c}`") for c in key]).alias(ITEM), *[F.col(f"`{c}`") for c in rows.columns])
+
+
+def find_blocks(t: Transformation, rows: DataFrame, at_once: int = 16, meter: Meter | None = None, store: IntermediateStore | None = None) -> DataFrame:
     """(item, block): rounds of a few representatives, each open row tested against all of them in one lifted run.
 
     Outputs are counted before duplicates go, so blocks of equal output stay apart. Context-freeness makes the
-    test of a pair hold for the whole block."""
+    test of a pair hold for the whole block. A round writes the rows it placed and those still open, so that plans stay
+    the same size however many rounds there are; the open rows of the round before go. An item is named by its input
+    key where the step declares one."""
     _callable(t)
-    cols = rows.columns
-    left = tagged_items(rows).select(ITEM).distinct().persist()
-    blocks, calls = None, 0
-    while reps := [r[0] for r in left.select(ITEM).orderBy(F.xxhash64(ITEM)).limit(at_once).collect()]:
-        kind = left.schema[ITEM].dataType
-        from pyspark.sql import types as T
-
-        rep = F.broadcast(left.sparkSession.createDataFrame([(i, r) for i, r in enumerate(reps)], T.StructType([T.StructField("rep", T.IntegerType()), T.StructField("other", kind)])))
-        tries = left.join(rep).select(ITEM, "rep", F.explode(F.when(F.col(ITEM).eqNullSafe(F.col("other")), F.array(ITEM)).otherwise(F.array(ITEM, "other"))).alias("x")).select(ITEM, "rep", "x.*")
-        outs = t.lift(tries, [ITEM, "rep"]).groupBy(ITEM, "rep").agg(F.count(F.lit(1)).alias("n")).where("n = 1")
-        found = outs.groupBy(ITEM).agg(F.min("rep").alias("rep")).join(rep, "rep").select(ITEM, F.col("other").alias("block")).persist()
-        calls += left.count() * len(reps)
-        blocks = found if blocks is None else blocks.unionByName(found)
-        left = left.join(found, left[ITEM].eqNullSafe(found[ITEM]), "left_anti").checkpoint() if left.sparkSession.sparkContext.getCheckpointDir() else left.join(found, left[ITEM].eqNullSafe(found[ITEM]), "left_anti").persist()
-    if meter is not None:
-        meter["calls"] = calls
-    return blocks if blocks is not None else rows.select(F.struct(*cols).alias(ITEM), F.struct(*cols).alias("block")).where("false")
-
-
-def trace_by_pairing(t: Transformation, wanted: DataFrame, rows: DataFrame, at_once: int = 16, meter: dict | None = None) -> DataFrame:
+    spark, cols = rows.sparkSession, rows.columns
+    store = store or IntermediateStore(spark, passing=True)
+    left = store.save("open-0", _named(t, rows).dropDuplicates([ITEM]))
+    kind = left.schema[ITEM].dataType
+    rep_type = T.StructType([T.StructField("rep", T.IntegerType()), T.StructField("other", kind), *[T.StructField(f"__r{i}", left.schema[c].dataType) for i, c in enumerate(cols)]])
+    placed: list[str] = []
+    while reps := left.orderBy(F.xxhash64(ITEM)).limit(at_once).collect():
+        n = len(placed)
+        table = F.broadcast(spark.createDataFrame([(i, r[ITEM], *[r[c] for c in cols]) for i, r in enumerate(reps)], rep_type))
+        beside = left.join(table)
+        own = F.struct(*[F.col(f"`{c}`").alias(c) for c in cols])
+        other = F.struct(*[F.col(f"__r{i}").alias(c) for i, c in enumerate(cols)])
+        pair = F.when(F.col(ITEM).eqNullSafe(F.col("other")), F.array(own)).otherwise(F.array(own, other))
+        tries = beside.select(ITEM, "rep", F.explode(pair).alias("x")).select(ITEM, "rep", "x.*")
+        one = t.lift(tries, [ITEM, "rep"]).groupBy(ITEM, "rep").agg(F.count(F.lit(1)).alias("n")).where("n = 1")
+        found = one.groupBy(ITEM).agg(F.min("rep").alias("rep")).join(table.select("rep", F.col("other").alias("block")), "rep").select(ITEM, "block")
+        placed.append(f"placed-{n}")
+        found = store.save(placed[-1], found)
+        if meter is not None:
+            tried = left.count()
+            meter.add("calls", tried * len(reps))
+            meter.add("reads", tried * len(reps))
+        left = store.save(f"open-{n + 1}", left.join(found, left[ITEM].eqNullSafe(found[ITEM]), "left_anti"))
+        store.drop(f"open-{n}")
+        at_once = min(MOST_AT_ONCE, 2 * at_once)
+    store.drop(f"open-{len(placed)}")
+    if not placed:
+        return _named(t, rows).select(ITEM, F.col(ITEM).alias("block")).where("false")
+    return spark.read.schema(T.StructType([T.StructField(ITEM, kind), T.StructField("block", kind)])).parquet(*[store.sets[p]["path"] for p in placed])
+
+
+def trace_by_pairing(t: Transformation, wanted: DataFrame, rows: DataFrame, at_once: int = 16, meter: Meter | None = None) -> DataFrame:
     """The blocks whose output is wanted."""
     blocks = find_blocks(t, rows, at_once, meter)
-    outs = t.lift(blocks.select("block", f"{ITEM}.*"), ["block"])
-    hit = same_rows(outs, wanted, t.out_cols).select("block").distinct()
-    return blocks.join(hit, "block", "left_semi").select(f"{ITEM}.*")
+    named = _named(t, rows).dropDuplicates([ITEM])
+    members = named.join(blocks.withColumnRenamed(ITEM, "__of"), F.col(ITEM).eqNullSafe(F.col("__of"))).drop("__of")
+    hit = same_rows(t.lift(members.select("block", *[f"`{c}`" for c in rows.columns]), ["block"]), wanted, t.out_cols).select("block").distinct()
+    return matching(members, ["block"], hit, ["block"]).select(*[f"`{c}`" for c in rows.columns])

@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..costs import Meter, tapped
 from ..errors import InverseNotUsable, NotTraceable
 from ..functions.mappings import matching, same_rows
 from ..operators.base import Transformation
@@ -20,15 +21,15 @@ def tagged_items(rows: DataFrame) -> DataFrame:
     return rows.select(F.struct(*[F.col(f"`{c}`") for c in rows.columns]).alias(ITEM), *[F.col(f"`{c}`") for c in rows.columns])
 
 
-def found_items(t: Transformation, rows: DataFrame, hits: Callable[[DataFrame], DataFrame]) -> DataFrame:
+def found_items(t: Transformation, rows: DataFrame, hits: Callable[[DataFrame], DataFrame], meter: Meter | None = None) -> DataFrame:
     """The rows whose own lifted output hits(output) keeps. With a declared input key only the key rides along and the
     rows are picked by it afterwards, so wide rows are not copied for each output; else the row itself is the tag."""
     if t.in_key:
         tags = [f"__key{i}" for i in range(len(t.in_key))]
         tagged = rows.select(*[F.col(f"`{k}`").alias(tag) for k, tag in zip(t.in_key, tags, strict=True)], *[F.col(f"`{c}`") for c in rows.columns])
-        keys = hits(t.lift(tagged, tags)).select(*tags).distinct()
+        keys = hits(t.lift(tapped(meter, tagged, "calls", "reads"), tags)).select(*tags).distinct()
         return matching(rows, [f"`{k}`" for k in t.in_key], keys, tags)
-    return hits(t.lift(tagged_items(rows), [ITEM])).select(ITEM).distinct().select(f"{ITEM}.*")
+    return hits(t.lift(tapped(meter, tagged_items(rows), "calls", "reads"), [ITEM])).select(ITEM).distinct().select(f"{ITEM}.*")
 
 
 def _callable(t: Transformation) -> None:
@@ -48,18 +49,18 @@ def trace_everything(rows: DataFrame) -> DataFrame:
     return rows
 
 
-def trace_by_replay(t: Transformation, wanted: DataFrame, rows: DataFrame) -> DataFrame:
+def trace_by_replay(t: Transformation, wanted: DataFrame, rows: DataFrame, meter: Meter | None = None) -> DataFrame:
     """The rows whose own output meets the wanted rows."""
     _callable(t)
-    return found_items(t, rows, lambda out: same_rows(out, wanted, t.out_cols))
+    return found_items(t, rows, lambda out: same_rows(out, wanted, t.out_cols), meter)
 
 
-def trace_by_key_probe(t: Transformation, wanted: DataFrame, rows: DataFrame) -> DataFrame:
+def trace_by_key_probe(t: Transformation, wanted: DataFrame, rows: DataFrame, meter: Meter | None = None) -> DataFrame:
     """Each row alone yields its block's output key; keep the rows whose key is wanted."""
     _callable(t)
     if t.out_key is None:
         raise NotTraceable(f"{t.name} declares no output key")
-    return found_items(t, rows, lambda out: matching(out, t.out_key, wanted, t.out_key))
+    return found_items(t, rows, lambda out: matching(out, [f"`{k}`" for k in t.out_key], wanted, [f"`{k}`" for k in t.out_key]), meter)
 
 
 def trace_by_author(t: Transformation, wanted: DataFrame, rows: DataFrame | None = None) -> DataFrame:

@@ -5,12 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..costs import Meter
 from ..errors import NotInOutput, SearchBudgetExceeded
 from ..operators.base import Transformation
 from .simple import _callable
 
 
-def trace_by_subset_search(t: Transformation, wanted: DataFrame, rows: DataFrame, max_items: int = 18, prune: str = "safe", meter: dict | None = None) -> DataFrame:
+def trace_by_subset_search(t: Transformation, wanted: DataFrame, rows: DataFrame, max_items: int = 18, prune: str = "safe", meter: Meter | None = None) -> DataFrame:
     """Subsets by size, each layer one lifted run over masks.
 
     prune="safe" tries every subset of a layer. prune="printed" grows only supersets once a subset gives the
@@ -31,15 +32,16 @@ def trace_by_subset_search(t: Transformation, wanted: DataFrame, rows: DataFrame
     rest = every.join(target, [every[c].eqNullSafe(target[c]) for c in t.out_cols], "left_anti")
     goal = target.agg(F.array_sort(F.collect_set(F.struct(*t.out_cols))).alias("__want"))
     left = rest.agg(F.array_sort(F.collect_set(F.struct(*t.out_cols))).alias("__rest"))
-    calls = 0
+    calls = reads = 0
 
     def layer(k: int, supersets_of: list[int]) -> tuple[int | None, list[int]]:
-        nonlocal calls
+        nonlocal calls, reads
         masks = spark.range(1 << n).where(F.bit_count("id") == k)
         if supersets_of:
             masks = masks.where(" OR ".join(f"(id & {m}L) = {m}L" for m in supersets_of))
         masks = masks.select(F.col("id").alias("__mask"))
-        calls += 2 * masks.count()
+        tried = masks.count()
+        calls, reads = calls + 2 * tried, reads + tried * n  # both sides of a subset are run, and hold all rows together
         sides = masks.join(table).withColumn("__in", F.expr("cast(shiftright(__mask, __i) & 1 AS int)"))
         outs = signature(t.lift(sides.select("__mask", "__in", *cols), ["__mask", "__in"]), ["__mask", "__in"])
         inside = masks.join(outs.where("__in = 1"), "__mask", "left").join(F.broadcast(goal)).where(F.coalesce("__out", F.filter("__want", lambda x: F.lit(False))) == F.col("__want")).select("__mask")
@@ -62,6 +64,7 @@ def trace_by_subset_search(t: Transformation, wanted: DataFrame, rows: DataFrame
     if mask is None and prune == "printed":
         mask = search(False)
     if meter is not None:
-        meter["calls"] = calls
+        meter.add("calls", calls)
+        meter.add("reads", reads)
     picked = [r for i, r in enumerate(ordered) if (mask or 0) >> i & 1]
     return spark.createDataFrame(picked, rows.schema)

@@ -1 +1,5 @@
-"""The experiment workloads over the given tables, and the registered queries with their SQL."""
+"""The running example, generated sequences, experiments, and the registered queries."""
+
+from . import further, registry
+
+__all__ = ["further", "registry"]

@@ -8,6 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..costs import Meter
 from ..operators import derive, flat_map_rows, fold_groups
 from ..plans import Pipeline, exhaustive_normalize, normalize, plan_lineage
 from ..plans.normalize import vector
@@ -15,6 +16,7 @@ from ..sources import IntermediateStore, build_index, table
 from ..traits import Trait
 from ..tracers import trace, trace_by_subset_search
 from . import sales_jump as jump
+from .further import LENGTHS, OPAQUE, WAYS, traced_sequence
 from .registry import _events, _user_slice
 from .sequences import COLS, random_sequence
 
@@ -47,22 +49,20 @@ def narrowing(spark: SparkSession, sf_dir: str) -> dict:
 
 
 def sequences(spark: SparkSession, sf_dir: str) -> dict:
-    """Long sequences: loading and tracing, every set saved, needed sets only, normalised."""
-    rows = _events(spark, sf_dir).select(*COLS)
-    out = {}
-    for n in (5, 10, 20, 40, 60):
-        steps = random_sequence(n, seed=n, opaque=0.0)
-        for name, normalized, every in (("all sets", False, True), ("needed sets", False, False), ("normalized", True, False)):
-            pipe, store = Pipeline(list(steps)), IntermediateStore(spark)
-            plan = plan_lineage(steps, normalized, every)
-            began = time.perf_counter()
-            result = store.save(-1, pipe.load(rows, plan, store))
-            load = time.perf_counter() - began
-            wanted = result.orderBy(*result.columns).limit(5)
-            seconds, lineage = timed(lambda: pipe.trace_planned(wanted, rows, plan, store).lineage)
-            store.drop(-1)
-            out[f"{n} {name}"] = {"steps": len(plan.steps), "sets": len(store.sets), "bytes": sum(m["bytes"] for m in store.manifest()), "load_sec": round(load, 3), "trace_sec": seconds, "rows": lineage}
-            store.clear()
+    """Long sequences with black boxes: steps, saved sets and bytes, seconds to load and to trace, in four ways."""
+    events, out = IntermediateStore(spark, passing=True), {}
+    rows = events.save("events", _events(spark, sf_dir).select(*COLS).distinct())
+    for opaque in (0.0, OPAQUE):
+        for n in LENGTHS:
+            for way in WAYS:
+                began = time.perf_counter()
+                pipe, plan, store, result = traced_sequence(spark, rows, n, way, opaque)
+                load = time.perf_counter() - began
+                wanted = result.orderBy(*result.columns).limit(5)
+                seconds, lineage = timed(lambda: pipe.trace_planned(wanted, rows, plan, store).lineage)
+                saved = sum(m["bytes"] for m in store.manifest() if m["step"] != "result")
+                out[f"{n} steps, {opaque:.0%} opaque, {way}"] = {"steps": len(plan.steps), "sets": len(store.sets) - 1, "bytes": saved, "load_sec": round(load, 3), "trace_sec": seconds, "rows": lineage}
+                store.clear()
     return out
 
 
@@ -100,9 +100,9 @@ def searches(spark: SparkSession, sf_dir: str) -> dict:
         t = fold_groups("sums", {"g": "value % 3"}, {"total": "sum(value)"}, ("event_id", "user_id", "secs", "value"), keep_keys=False)
         wanted = t(rows).orderBy("total").limit(1)
         for prune in ("safe", "printed"):
-            meter: dict = {}
+            meter = Meter()
             seconds, found = timed(lambda: trace_by_subset_search(t, wanted, rows, prune=prune, meter=meter))
-            out[f"{n} {prune}"] = {"sec": seconds, "calls": meter["calls"], "rows": found}
+            out[f"{n} {prune}"] = {"sec": seconds, "calls": meter.total("calls"), "rows": found}
     return out
 
 

@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..costs import Meter
 from ..functions.mappings import ForwardMap, matching
 from ..operators import (
     anti,
@@ -43,6 +45,7 @@ from ..operators import (
 from ..plans import LineageGraph, Pipeline, normalize, plan_lineage
 from ..plans.normalize import vector
 from ..sources import IntermediateStore, build_index, table
+from ..sources.store import exists
 from ..streaming.windows import sliding_steps, tumbling_step
 from ..traits import Trait
 from ..tracers import narrow, trace, trace_by_pairing, trace_by_replay, trace_by_subset_search, trace_pairs
@@ -51,6 +54,9 @@ from . import sales_jump as jump
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
+#: What queries trace through, made once per session and directory: loads with their saved sets, and indexes.
+LOADS: dict[str, Callable[[SparkSession, str], tuple]] = {}
+_loaded: dict[tuple, tuple] = {}
 
 LINE_COLS = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
 SHARED_LINES_SQL = "d AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents), s AS (SELECT line FROM d WHERE line <> '' GROUP BY line HAVING count(DISTINCT doc_id) > 1 ORDER BY line LIMIT 5)"
@@ -71,6 +77,22 @@ def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
     return add
 
 
+def load(name: str) -> Callable:
+    """A load by name. Its last part is a folder of its own: if that is gone, the load runs again."""
+
+    def add(make: Callable[[SparkSession, str], tuple]) -> Callable[[SparkSession, str], tuple]:
+        def once(spark: SparkSession, sf_dir: str) -> tuple:
+            key = (spark.sparkContext.applicationId, sf_dir, name)
+            if key not in _loaded or not exists(spark, _loaded[key][-1]):
+                _loaded[key] = make(spark, sf_dir)
+            return _loaded[key]
+
+        LOADS[name] = once
+        return once
+
+    return add
+
+
 # --- single transformations ---------------------------------------------------------------------------------
 
 
@@ -317,14 +339,27 @@ def _(spark, sf_dir):
 SEQUENCE_SQL = f"WITH {jump.jump_sql('prod_id')}, t AS (SELECT prod_id FROM j ORDER BY prod_id LIMIT 3) SELECT order_id, cust_id, odate::VARCHAR AS odate, prod_id, qty, prod_name, category, price, valid FROM f WHERE prod_id IN (SELECT prod_id FROM t)"
 
 
+def _tail_load(how: str) -> Callable:
+    def make(spark, sf_dir):
+        rows, pipe, store = jump.facts(spark, sf_dir), Pipeline(jump.tail("prod_id")), IntermediateStore(spark)
+        plan = plan_lineage(pipe.steps, normalized=how == "planned", all_sets=how == "stepwise")
+        rows = store.save("source", rows)
+        result = store.save("result", pipe.load(rows, plan, store))
+        return pipe, plan, store, rows, result, store.root
+
+    return make
+
+
+for _how in ("stepwise", "planned", "needed sets only"):
+    load(f"sequence, {_how}")(_tail_load(_how))
+
+
 def _tail_traced(spark, sf_dir, how: str) -> DataFrame:
-    rows, pipe = jump.facts(spark, sf_dir), Pipeline(jump.tail("prod_id"))
-    store = IntermediateStore(spark)
+    """The first jumping products through a load done before; collapsed needs none but the source and the result."""
+    pipe, plan, store, rows, result, _ = LOADS[f"sequence, {'planned' if how == 'collapsed' else how}"](spark, sf_dir)
+    wanted = result.orderBy("prod_id").limit(3)
     if how == "collapsed":
-        wanted = pipe.run(rows).orderBy("prod_id").limit(3)
         return dated(trace(pipe.collapsed(), wanted, rows).lineage)
-    plan = plan_lineage(pipe.steps, normalized=how == "planned", all_sets=how == "stepwise")
-    wanted = pipe.load(rows, plan, store).orderBy("prod_id").limit(3)
     return dated(pipe.trace_planned(wanted, rows, plan, store).lineage)
 
 
@@ -648,10 +683,16 @@ AFRICA = {
 }
 
 
+@load("region graph")
+def _region_load(spark, sf_dir):
+    g, store = region_graph(spark, sf_dir), IntermediateStore(spark)
+    return g, store.save("report", g.load("report", store)), store, store.root
+
+
 def _region_trace(source: str) -> Query:
     def run(spark, sf_dir):
-        g = region_graph(spark, sf_dir)
-        return g.trace("report", g.output("report").where("r_name = 'AFRICA'"))[source]
+        g, report, store, _ = _region_load(spark, sf_dir)
+        return g.trace("report", report.where("r_name = 'AFRICA'"), store, [source])[source]
 
     return run
 
@@ -720,12 +761,12 @@ def _(spark, sf_dir):
     for n in (4, 6, 8):
         rows = _user_slice(spark, sf_dir, n=n)
         t = gap_groups("sessions", "user_id", "secs", 21600, SESSION_AGGS, ("event_id", "user_id", "secs", "value"))
-        search: dict = {}
+        search = Meter()
         trace_by_subset_search(t, t(rows).orderBy(F.desc("start_at")).limit(1), rows, meter=search)
         f = fold_groups("sums", {"g": "value % 2"}, {"total": "sum(value)"}, ("event_id", "user_id", "secs", "value"), keep_keys=False)
-        pairs: dict = {}
+        pairs = Meter()
         trace_by_pairing(f, f(rows).limit(1), rows, at_once=1, meter=pairs)
-        out.append((n, search["calls"], pairs["calls"], n * n + n, 2 ** (n + 1)))
+        out.append((n, search.total("calls"), pairs.total("calls"), n * n + n, 2 ** (n + 1)))
     return spark.createDataFrame(out, "items int, subset_calls long, pairing_calls long, pairing_bound long, subset_bound long")
 
 
@@ -742,17 +783,31 @@ def _(spark, sf_dir):
     return spark.createDataFrame(out, "n int, all_sets int, needed_sets int, steps_after int, sets_after int, combinations int, bound int, vector_before string, vector_after string")
 
 
+def _orders_per_customer():
+    return fold_groups("orders per customer", {"o_custkey": "o_custkey"}, {"n": "count(1)"}, ("o_orderkey", "o_custkey", "o_orderstatus"))
+
+
+@load("index of orders by customer")
+def _orders_index(spark, sf_dir):
+    index = build_index(_orders_per_customer(), _orders(spark, sf_dir), "function")
+    return index, index.path
+
+
+@load("index of documents by line")
+def _lines_index(spark, sf_dir):
+    index = build_index(document_lines(), table(spark, sf_dir, "documents").select("doc_id", "text"), "output")
+    return index, index.path
+
+
 @query("index_trace_orders", "SELECT o_orderkey, o_custkey, o_orderstatus FROM orders WHERE o_custkey % 500 = 0")
 def _(spark, sf_dir):
-    rows = _orders(spark, sf_dir)
-    t = fold_groups("orders per customer", {"o_custkey": "o_custkey"}, {"n": "count(1)"}, ("o_orderkey", "o_custkey", "o_orderstatus"))
-    return build_index(t, rows, "function").trace(t(rows).where("o_custkey % 500 = 0"))
+    return _orders_index(spark, sf_dir)[0].trace(_orders_per_customer()(_orders(spark, sf_dir)).where("o_custkey % 500 = 0"))
 
 
 @query("output_index_trace_lines", f"WITH {SHARED_LINES_SQL} SELECT DISTINCT doc_id FROM d WHERE line IN (SELECT line FROM s)")
 def _(spark, sf_dir):
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return build_index(document_lines(), docs, "output").trace(_shared_lines(docs)).select("doc_id").distinct()
+    return _lines_index(spark, sf_dir)[0].trace(_shared_lines(docs)).select("doc_id").distinct()
 
 
 # --- windows ------------------------------------------------------------------------------------------------
@@ -775,17 +830,38 @@ def _(spark, sf_dir):
     return pipe.trace_stepwise(wanted, rows).lineage.select("event_id", "event_type", "value")
 
 
-@query("selectivity_sweep", "SELECT s AS traced_keys, count(*) AS lineage_rows FROM (VALUES (1), (10), (100), (1000)) AS v(s) JOIN lineitem ON l_orderkey <= s GROUP BY s")
+SWEEP_SQL = "SELECT s AS traced_keys, count(*) AS lineage_rows FROM (VALUES (1), (10), (100), (1000)) AS v(s) JOIN lineitem ON l_orderkey <= s GROUP BY s"
+ORDER_LINES = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
+
+
+def _lines_per_order():
+    return fold_groups("lines per order", {"l_orderkey": "l_orderkey"}, {"n": "count(1)"}, ORDER_LINES)
+
+
+@load("index of lines by order")
+def _order_lines_index(spark, sf_dir):
+    index = build_index(_lines_per_order(), table(spark, sf_dir, "lineitem").select(*ORDER_LINES), "function")
+    return index, index.path
+
+
+def _sweep(spark, sf_dir, find: Callable[[DataFrame, DataFrame], DataFrame]) -> DataFrame:
+    rows = table(spark, sf_dir, "lineitem").select(*ORDER_LINES)
+    out = _lines_per_order()(rows)
+    parts = [find(out.where(F.col("l_orderkey") <= s), rows).select(F.lit(s).alias("traced_keys")) for s in (1, 10, 100, 1000)]
+    return reduce(DataFrame.unionByName, parts).groupBy("traced_keys").agg(F.count(F.lit(1)).alias("lineage_rows"))
+
+
+@query("selectivity_sweep", SWEEP_SQL)
 def _(spark, sf_dir):
     """Traced sets of growing size over one key map."""
-    rows = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
-    t = fold_groups("lines per order", {"l_orderkey": "l_orderkey"}, {"n": "count(1)"}, ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"))
-    out = t(rows)
-    parts = [trace(t, out.where(F.col("l_orderkey") <= s), rows).lineage.select(F.lit(s).alias("traced_keys")) for s in (1, 10, 100, 1000)]
-    merged = parts[0]
-    for p in parts[1:]:
-        merged = merged.unionByName(p)
-    return merged.groupBy("traced_keys").agg(F.count(F.lit(1)).alias("lineage_rows"))
+    return _sweep(spark, sf_dir, lambda wanted, rows: trace(_lines_per_order(), wanted, rows).lineage)
+
+
+@query("selectivity_sweep_index", SWEEP_SQL)
+def _(spark, sf_dir):
+    """The same sets by an index over the input."""
+    index, _ = _order_lines_index(spark, sf_dir)
+    return _sweep(spark, sf_dir, lambda wanted, rows: index.trace(wanted))
 
 
 # --- whole tables: no input filtered by id, no row cap, all outputs traced -----------------------------------

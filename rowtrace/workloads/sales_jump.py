@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import MultiTransformation, Transformation, derive, join_where, keep_rows, pivot_groups, project, split_list
+from ..operators import MultiTransformation, Transformation, derive, join_valid_period, keep_rows, pivot_groups, project, split_list
 from ..plans.graph import LineageGraph
 from ..sources.tables import table
 
@@ -47,12 +47,10 @@ def keep_category(category: str = "ECONOMY") -> Transformation:
 
 
 def price_sales() -> MultiTransformation:
+    """Each sale with the price valid on its day; the period is read from text, an open one has no end."""
     low, high = "to_date(split_part(r.valid, '-', 1), 'M/d/yyyy')", "try_to_date(nullif(split_part(r.valid, '-', 2), ''), 'M/d/yyyy')"
-    return join_where(
-        "price sales", f"l.prod_id = r.prod_id AND l.odate >= {low} AND ({high} IS NULL OR l.odate < {high})",
-        {"order_id": "order_id", "prod_id": "prod_id"}, {"prod_id": "prod_id", "valid": "valid"},
-        {**{c: f"l.{c}" for c in SALE_COLS}, **{c: f"r.{c}" for c in ("prod_name", "category", "price", "valid")}},
-    )
+    kept = {**{c: f"l.{c}" for c in SALE_COLS}, **{c: f"r.{c}" for c in ("prod_name", "category", "price", "valid")}}
+    return join_valid_period("price sales", {"prod_id": "prod_id"}, "l.odate", low, high, {"order_id": "order_id", "prod_id": "prod_id"}, {"prod_id": "prod_id", "valid": "valid"}, kept)
 
 
 def keep_year(year: int = YEAR) -> Transformation:

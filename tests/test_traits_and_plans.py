@@ -14,6 +14,7 @@ from rowtrace.workloads.sales_jump import tail
 from rowtrace.workloads.sequences import random_sequence
 
 PAIR = ("a", "b")
+pytestmark = pytest.mark.usefixtures("spark")  # attribute expressions are read by Spark's parser
 
 
 def test_closure_and_ranks():
