@@ -33,9 +33,11 @@ def modest_batches(spark: SparkSession, rows: int = BATCH_ROWS) -> None:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share (spark.checkpoint.dir); a local one only where that setting is unset, as in tests."""
+    """The folder all executors share (spark.checkpoint.dir); a local one only where that setting is unset and all run on one machine."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         folder = tempfile.mkdtemp(prefix="corpus-tables-")
         spark.conf.set("spark.checkpoint.dir", folder)
     return folder.rstrip("/")
@@ -99,6 +101,16 @@ def broadcast_if_small(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
     return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
 
 
+def whole_id(id_col: str) -> list[Column]:
+    """An id as (key, no_id), neither ever null: a null beside it would make a batch's ids floats in Python, which hold 53 bits."""
+    return [F.coalesce(F.col(id_col).cast("long"), F.lit(0)).alias("key"), F.col(id_col).isNull().alias("no_id")]
+
+
+def with_id(df: DataFrame, id_col: str) -> DataFrame:
+    """df with (key, no_id) as the id again, in first place."""
+    return df.select(F.when(~F.col("no_id"), F.col("key")).alias(id_col), *[c for c in df.columns if c not in ("key", "no_id")])
+
+
 def spread(key: Column, buckets: int | Column) -> Column:
     """A bucket number for key, even for null keys."""
     return F.pmod(F.xxhash64(key), F.lit(buckets) if isinstance(buckets, int) else buckets).cast("long")

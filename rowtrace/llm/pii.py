@@ -1,31 +1,42 @@
-"""Personal data: patterns, and terms that reveal the protected entities by co-occurrence (operator 3).
-
-Emails, IP addresses, card and phone numbers are found by fixed patterns and are the protected entities. The
-words around each occurrence are its context. A term's disclosure of an entity is their pointwise mutual
-information over the corpus' windows of text, measured against the entity's own information content: a term that gives away
-at least `share` of it, in at least `support` different contexts, is marked wherever it stands beside that
-entity. Marked spans are generalised: patterns to their kind, terms to their form (number or word).
-
-Defined cases: null text counts as empty; empty texts have no spans; a text that repeats counts once towards
-the support, by its context's words; rows that repeat an id are each reported; an empty table gives an empty
-result; further columns are ignored.
+"""Personal data: patterns, words that nobody could guess, and terms that reveal either by co-occurrence (operator 3).
+
+Emails, IP addresses, card and phone numbers are found by fixed patterns. A word is a secret if its own information, under
+a model of neighbouring characters over all documents, reaches `secret_bits`. Both are the protected entities, each by its
+value and by its kind. How strongly a term reveals one is estimated over whole documents: the information that the term's
+presence gives, log2 of P(term | entity) over P(term), against the entity's own, -log2 P(entity). A term that gives away
+at least `share` of it is disclosing, if it stands with the entity in more documents than chance explains (a bound on the
+Poisson tail below `alpha` over the number of pairs tried). It is marked wherever it stands, in any document. Copies prove nothing:
+P(term | entity) is taken over independent mentions, one document for each different run of words around the
+entity. Marked spans are generalised: patterns and secrets to their kind, terms to their form (number or word).
+
+Nothing is cut: counts cover all documents and whole texts, a term's documents are found by joining, and the terms
+of a text go to Python with that text alone.
+
+Defined cases: null text counts as empty and stays null when rewritten; empty texts have no spans; rows that repeat an id,
+or have none, are each judged and rewritten by their own text; a word longer than any other is a word still; an empty table
+gives an empty result; further columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
 import hashlib
+import math
 import re
+from bisect import bisect_left
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import broadcast_if_small, materialise, modest_batches
+from .common import broadcast_if_small, materialise, modest_batches, whole_id, with_id
 
 KINDS = ("email", "ip", "card", "phone")
-#: Added after the kinds above: terms found by disclosure.
-TERM = "term"
+#: Added after the kinds above: words of high information, and terms found by disclosure.
+SECRET, TERM = "secret", "term"
+ALL_KINDS = (*KINDS, SECRET, TERM)
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _IP = re.compile(r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+")
@@ -33,6 +44,9 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _RUN = re.compile(r"[0-9]+")
 _WORD = re.compile(r"[^\W_]+")
+#: Shorter words are no secrets, whatever they hold; longer ones are weighed.
+_LONG = re.compile(r"[0-9A-Za-z]{16,}")
+JAVA_WORD = r"[^\p{L}\p{N}]+"
 
 
 def emails(text: str) -> Iterator[tuple[int, int]]:
@@ -92,75 +106,192 @@ def joined(spans: list[tuple[int, int, str]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for a, b, k in spans)
 
 
-def context_words(text: str, start: int, end: int, reach: int, spans: list[tuple[int, int, str]]) -> list[tuple[str, int, int]]:
-    """(term, start, end) of up to `reach` words on either side of a span, outside all base spans."""
-    left = [m for m in _WORD.finditer(text, max(0, start - 32 * reach), start)][-reach:]
-    right = []
-    for m in _WORD.finditer(text, end, min(len(text), end + 32 * reach)):
-        right.append(m)
-        if len(right) == reach:
-            break
-    return [(m[0].lower(), m.start(), m.end()) for m in [*left, *right] if not any(a < m.end() and m.start() < b for a, b, _ in spans)]
+# --- how surprising a word is ---------------------------------------------------------------------------------
+
+#: Classes of characters: ASCII by itself, then lower case, upper case, all others.
+CLASSES = 131
+
+
+def _class_table() -> np.ndarray:
+    table = np.full(0x250, 130, np.int64)
+    table[:128] = np.arange(128)
+    for c in range(128, 0x250):
+        table[c] = 128 if chr(c).islower() else 129 if chr(c).isupper() else 130
+    return table
+
+
+_CLASS = _class_table()
+_CHUNK = 1 << 20
+
+
+def neighbours(text: str) -> np.ndarray:
+    """Pairs of neighbouring characters' classes, counted; memory stays bounded however long the text is."""
+    total = np.zeros(CLASSES * CLASSES, np.int64)
+    for at in range(0, len(text), _CHUNK):
+        points = np.frombuffer(text[at : at + _CHUNK + 1].encode("utf-32-le", "surrogatepass"), np.uint32)
+        codes = np.where(points < len(_CLASS), _CLASS[np.minimum(points, len(_CLASS) - 1)], 130)
+        total += np.bincount(codes[:-1] * CLASSES + codes[1:], minlength=CLASSES * CLASSES)
+    return total
+
+
+def _count_neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    total = np.zeros(CLASSES * CLASSES, np.int64)
+    for batch in batches:
+        for i in range(0, batch.num_rows, 64):
+            total += neighbours("\n".join(t for t in batch.column(0).slice(i, 64).to_pylist() if t))
+    pairs = np.flatnonzero(total)
+    yield pa.RecordBatch.from_arrays([pa.array(pairs.astype(np.int32)), pa.array(total[pairs])], names=["pair", "n"])
+
+
+def bits_of_pairs(counts: np.ndarray) -> np.ndarray:
+    """Information of each class after each other, in bits, from smoothed counts."""
+    grid = counts.reshape(CLASSES, CLASSES).astype(float) + 1
+    return -np.log2(grid / grid.sum(1, keepdims=True))
+
+
+def character_bits(texts: DataFrame) -> np.ndarray:
+    """The model over all texts: at most CLASSES squared numbers come to the driver."""
+    found = texts.select("text").mapInArrow(_count_neighbours, "pair int, n long").groupBy("pair").agg(F.sum("n").alias("n")).collect()
+    counts = np.zeros(CLASSES * CLASSES, np.int64)
+    for r in found:
+        counts[r["pair"]] = r["n"]
+    return bits_of_pairs(counts)
+
 
+def information(word: str, bits: np.ndarray) -> float:
+    """Bits of an ASCII word: its first character as one of its class, then each after the one before."""
+    codes = np.frombuffer(word.encode("ascii"), np.uint8)
+    return float(math.log2(62) + bits[codes[:-1], codes[1:]].sum())
 
-def _scan(reach: int):
+
+def secret_spans(text: str, bits: np.ndarray, least: float, taken: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
+    """Words of at least `least` bits that lie in no pattern's span."""
+    found = [m.span() for m in _LONG.finditer(text)]
+    return [(a, b, SECRET) for a, b in found if information(text[a:b], bits) >= least and not any(x < b and a < y for x, y, _ in taken)]
+
+
+# --- mentions and the words around them -------------------------------------------------------------------------
+
+
+def free_words(text: str, spans: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
+    """(start, end, lower-case word) of the words that no span touches, in order."""
+    out, k, ends = [], 0, sorted(spans)
+    reach = 0
+    for m in _WORD.finditer(text):
+        while k < len(ends) and ends[k][0] < m.end():
+            reach = max(reach, ends[k][1])
+            k += 1
+        if reach <= m.start():
+            out.append((m.start(), m.end(), m[0].lower()))
+    return out
+
+
+def mentions_of(text: str, spans: list[tuple[int, int, str]], words: list[tuple[int, int, str]], reach: int) -> list[tuple[str, str]]:
+    """(entity, hash of its context) for every span, by value and by kind. The context is up to `reach` words on either side."""
+    starts, out = [w[0] for w in words], []
+    for a, b, kind in spans:
+        i = bisect_left(starts, a)
+        j = bisect_left(starts, b, lo=i)
+        near = " ".join(w for _, _, w in [*words[max(0, i - reach) : i], *words[j : j + reach]])
+        mark = hashlib.blake2b(near.encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
+        out += [(f"{kind}:{text[a:b].lower()}", mark), (kind, mark)]
+    return sorted(set(out))
+
+
+MENTIONS = "h long, mentions array<struct<entity:string,context:string>>, words array<string>"
+
+
+def _mentions(reach: int, bits: np.ndarray, least: float):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             rows = []
-            for key, text in zip(batch["id"], batch["text"], strict=True):
-                text = text or ""
+            for h, text in zip(batch["h"], batch["text"], strict=True):
                 spans = base_spans(text)
-                around = []
-                for a, b, kind in spans:
-                    words = context_words(text, a, b, reach, spans)
-                    mark = hashlib.blake2b(" ".join(w for w, _, _ in words).encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
-                    around.append({"entity": f"{kind}:{text[a:b].lower()}", "context": mark, "terms": [{"term": w, "a": x, "b": y} for w, x, y in words]})
-                rows.append((key, joined(spans), hashlib.sha256(joined(spans).encode()).hexdigest(), *[sum(k == x for _, _, k in spans) for x in KINDS], around))
-            out = pd.DataFrame(rows, columns=["id", "base", "base_sha256", *[f"n_{k}" for k in KINDS], "around"])
-            yield out.astype({"id": "Int64"})
+                spans += secret_spans(text, bits, least, spans)
+                if spans:
+                    words = free_words(text, spans)
+                    found = mentions_of(text, spans, words, reach)
+                    rows.append((h, [{"entity": e, "context": c} for e, c in found], sorted({w for _, _, w in words})))
+            yield pd.DataFrame(rows, columns=["h", "mentions", "words"]).astype({"h": "int64"})
 
     return run
 
 
-SCANNED = "id long, base string, base_sha256 string, n_email long, n_ip long, n_card long, n_phone long, around array<struct<entity:string,context:string,terms:array<struct<term:string,a:int,b:int>>>>"
+def disclosing_terms(mentions: DataFrame, texts: DataFrame, share: float, alpha: float) -> DataFrame:
+    """(entity, term, bits, content, both, of): terms that give away at least `share` of an entity's own information.
+
+    mentions: h, mentions, words of the texts that hold entities, one row per row of texts that does."""
+    said = mentions.select("h", F.explode("mentions").alias("m")).select("h", "m.entity", "m.context")
+    holders = mentions.select(F.explode(F.array_distinct(F.transform("mentions", lambda m: m["entity"]))).alias("entity")).groupBy("entity").agg(F.count(F.lit(1)).alias("holders"))
+    # One text stands for each different context; entities of one such text have nothing to be compared.
+    apart = materialise(said.groupBy("entity", "context").agg(F.min("h").alias("h")).select("entity", "h").distinct(), "pii-apart")
+    several = apart.groupBy("entity").agg(F.count(F.lit(1)).alias("of")).where("of > 1")
+    several = materialise(several.join(holders, "entity"), "pii-entities")
+    kept = apart.join(broadcast_if_small(several.select("entity")), "entity")
+    words = mentions.select("h", "words").join(broadcast_if_small(kept.select("h").distinct()), "h").dropDuplicates(["h"])
+    joint = kept.join(words, "h").select("entity", F.explode("words").alias("term")).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).where("both > 1")
+    joint = materialise(joint, "pii-joint")
+    rows, tried = texts.count(), max(1, joint.count())
+    held = texts.select(F.explode(F.array_distinct(F.split(F.lower("text"), JAVA_WORD))).alias("term")).join(broadcast_if_small(joint.select("term").distinct()), "term", "left_semi")
+    held = held.groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
+    pairs = joint.join(held, "term").join(broadcast_if_small(several), "entity")
+    chance = F.col("of") * F.col("with_term") / F.lit(float(rows))
+    bits = F.log2(F.col("both") / chance)
+    content = -F.log2(F.col("holders") / F.lit(float(rows)))
+    tail = F.col("both") - chance + F.col("both") * F.log(chance / F.col("both"))
+    scored = pairs.select("entity", "term", bits.alias("bits"), content.alias("content"), "both", "of", tail.alias("tail"))
+    return scored.where((F.col("content") > 0) & (F.col("bits") > 0) & (F.col("bits") >= share * F.col("content")) & (F.col("tail") <= math.log(alpha / tried))).drop("tail")
+
+
+# --- the whole scan -----------------------------------------------------------------------------------------------
+
+
+def all_spans(text: str, bits: np.ndarray, least: float, terms: set[str]) -> list[tuple[int, int, str]]:
+    """Patterns, secrets and terms, by start, then kind as listed."""
+    base = base_spans(text)
+    found = base + secret_spans(text, bits, least, base)
+    if terms:
+        found += [(a, b, TERM) for a, b, w in free_words(text, found) if w in terms]
+    return sorted(found, key=lambda s: (s[0], ALL_KINDS.index(s[2]), s[1]))
+
+
+def _judge(bits: np.ndarray, least: float):
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            rows = []
+            for key, lost, text, terms in zip(batch["key"], batch["no_id"], batch["text"], batch["terms"], strict=True):
+                spans = all_spans(text or "", bits, least, set(terms) if terms is not None else set())
+                base = joined([s for s in spans if s[2] in KINDS])
+                marked = [{"a": a, "b": b, "term": text[a:b].lower()} for a, b, k in spans if k == TERM]
+                rows.append((key, lost, *[sum(k == x for _, _, k in spans) for x in ALL_KINDS], len(spans), hashlib.sha256(base.encode()).hexdigest(), joined(spans), marked, None if text is None else generalise(text, joined(spans))))
+            yield pd.DataFrame(rows, columns=["key", "no_id", *[f"n_{k}" for k in ALL_KINDS], "n_found", "base_sha256", "spans", "terms", "rewritten"])
+
+    return run
 
 
-def disclosing_terms(occurrences: DataFrame, docs: DataFrame, share: float, support: int) -> DataFrame:
-    """(entity, term, pmi, content): terms whose information on the entity is at least `share` of the entity's own.
+JUDGED = f"key long, no_id boolean, {', '.join(f'n_{k} long' for k in ALL_KINDS)}, n_found long, base_sha256 string, spans string, terms array<struct<a:int,b:int,term:string>>, rewritten string"
 
-    Probabilities are over documents; occurrences: doc, entity, context, term."""
-    joint = occurrences.groupBy("entity", "term").agg(F.count_distinct("context").alias("contexts"), F.count_distinct("doc").alias("both"))
-    joint = materialise(joint.where(F.col("contexts") >= support), "joint")
-    words = docs.select(F.explode(F.array_distinct(F.split(F.lower(F.coalesce("text", F.lit(""))), r"[^\p{L}\p{N}]+"))).alias("term"))
-    df = words.groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
-    of = occurrences.groupBy("entity").agg(F.count_distinct("doc").alias("with_entity"))
-    n = docs.count()
-    scored = df.join(broadcast_if_small(joint), "term").join(of, "entity")
-    pmi = F.log2(F.col("both") * F.lit(float(n)) / (F.col("with_term") * F.col("with_entity")))
-    content = -F.log2(F.col("with_entity") / F.lit(float(n)))
-    return scored.select("entity", "term", pmi.alias("pmi"), content.alias("content")).where((F.col("content") > 0) & (F.col("pmi") >= share * F.col("content")))
 
+def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, share: float = 0.5, alpha: float = 0.01, secret_bits: float = 128.0) -> DataFrame:
+    """One row per input row: id, counts per kind, n_found, base_sha256, spans, terms (start, end, term), rewritten text.
 
-def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, share: float = 0.6, support: int = 3) -> DataFrame:
-    """One row per input row: id, counts per kind, base_sha256, spans, n_term, terms (term, start, end)."""
+    reach: words on either side of an entity that tell independent mentions apart."""
     modest_batches(docs.sparkSession)
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    scanned = materialise(texts.mapInPandas(_scan(reach), SCANNED).withColumn("row", F.monotonically_increasing_id()), "pii-scan")
-    near = scanned.where(F.size("around") > 0).select("row", F.coalesce("id", F.lit(-1)).alias("doc"), F.explode("around").alias("c"))
-    occurrences = near.select("row", "doc", F.col("c.entity").alias("entity"), F.col("c.context").alias("context"), F.explode("c.terms").alias("t")).select("row", "doc", "entity", "context", F.col("t.term").alias("term"), F.col("t.a").alias("a"), F.col("t.b").alias("b"))
-    occurrences = materialise(occurrences, "pii-contexts")
-    revealing = broadcast_if_small(materialise(disclosing_terms(occurrences, texts, share, support), "revealing"))
-    marked = occurrences.join(revealing, ["entity", "term"]).select("row", F.struct("a", "b", "term").alias("s")).distinct()
-    added = marked.groupBy("row").agg(F.array_sort(F.collect_set("s")).alias("terms"))
-    base = F.transform(F.filter(F.split("base", ","), lambda x: x != ""), lambda x: F.struct(F.split(x, ":")[1].cast("int").alias("a"), F.array_position(F.array(*map(F.lit, [*KINDS, TERM])), F.split(x, ":")[0]).alias("k"), F.split(x, ":")[2].cast("int").alias("b"), F.split(x, ":")[0].alias("kind")))
-    extra = F.transform("terms", lambda s: F.struct(s["a"].alias("a"), F.lit(len(KINDS) + 1).cast("long").alias("k"), s["b"].alias("b"), F.lit(TERM).alias("kind")))
-    spans = F.when(F.col("terms").isNull(), F.col("base")).otherwise(F.array_join(F.transform(F.array_sort(F.concat(base, extra)), lambda s: F.concat_ws(":", s["kind"], s["a"].cast("string"), s["b"].cast("string"))), ","))
-    out = scanned.join(added, "row", "left")
-    return out.select(F.col("id").alias(id_col), *[f"n_{k}" for k in KINDS], "base_sha256", spans.alias("spans"), F.coalesce(F.size("terms"), F.lit(0)).cast("long").alias("n_term"), F.coalesce("terms", F.array().cast("array<struct<a:int,b:int,term:string>>")).alias("terms"))
+    given = docs.select(*whole_id(id_col), F.col(text_col).alias("text"))
+    given = given.withColumn("h", F.xxhash64(F.coalesce("text", F.lit(""))))
+    texts = given.select("h", F.coalesce("text", F.lit("")).alias("text"))
+    bits = character_bits(texts)
+    mentions = materialise(texts.mapInPandas(_mentions(reach, bits, secret_bits), MENTIONS), "pii-mentions")
+    revealing = materialise(disclosing_terms(mentions, texts, share, alpha).select("term").distinct(), "pii-revealing")
+    # Texts that hold such terms, by hash: a colliding text gets terms too many, which only count where they stand.
+    words = texts.select("h", F.explode(F.array_distinct(F.split(F.lower("text"), JAVA_WORD))).alias("term"))
+    held = materialise(words.join(broadcast_if_small(revealing), "term", "left_semi").groupBy("h").agg(F.collect_set("term").alias("terms")), "pii-held")
+    judged = given.join(broadcast_if_small(held), "h", "left").select("key", "no_id", "text", "terms").mapInPandas(_judge(bits, secret_bits), JUDGED)
+    return with_id(judged, id_col)
 
 
 def generalise(text: str, spans: str) -> str:
-    """The text with every span replaced by its kind; terms by their form. Overlapping spans are merged."""
+    """The text with every span (kind:start:end, comma-joined) replaced by its kind; terms by their form. Overlapping spans are merged."""
     parts = sorted((int(a), int(b), k) for k, a, b in (s.split(":") for s in spans.split(",") if s))
     out, at = [], 0
     for a, b, kind in parts:
@@ -174,8 +305,5 @@ def generalise(text: str, spans: str) -> str:
 
 
 def sanitised(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
-    """(id, text) with all spans generalised; documents without spans unchanged."""
-    spans = personal_data(docs, id_col, text_col, **how).where("spans <> ''").select(F.col(id_col).alias("_key"), "spans").dropDuplicates(["_key"])
-    rewrite = F.pandas_udf(lambda t, s: pd.Series([None if x is None else generalise(x, y or "") for x, y in zip(t, s, strict=True)]), "string")
-    joined_docs = docs.select(F.col(id_col), F.col(text_col)).join(spans, F.col(id_col) == F.col("_key"), "left")
-    return joined_docs.select(id_col, rewrite(F.col(text_col), F.coalesce("spans", F.lit(""))).alias(text_col))
+    """(id, text), one row per input row, rewritten where it was scanned; texts without spans are as they were."""
+    return personal_data(docs, id_col, text_col, **how).select(id_col, F.col("rewritten").alias(text_col))

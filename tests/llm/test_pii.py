@@ -1,9 +1,13 @@
+import collections
+import math
+import random
 import re
 
+import numpy as np
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from rowtrace.llm.pii import KINDS, base_spans, generalise, joined, luhn, personal_data, sanitised
+from rowtrace.llm.pii import ALL_KINDS, CLASSES, KINDS, TERM, all_spans, base_spans, bits_of_pairs, character_bits, free_words, generalise, information, joined, luhn, mentions_of, neighbours, personal_data, sanitised, secret_spans
 
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
@@ -49,7 +53,7 @@ def test_whole_table_base_spans(spark, smoke):
     docs = spark.read.parquet(f"{smoke}/documents.parquet")
     want = {r.doc_id: joined(plain(r.text)) for r in docs.collect()}
     for r in personal_data(docs).collect():
-        base = ",".join(s for s in r.spans.split(",") if s and not s.startswith("term"))
+        base = ",".join(s for s in r.spans.split(",") if s.split(":")[0] in KINDS)
         assert base == want[r.doc_id]
         assert (r.n_email, r.n_ip, r.n_card, r.n_phone) == tuple(want[r.doc_id].count(f"{k}:") for k in KINDS)
 
@@ -75,3 +79,108 @@ def test_odd_rows(odd, empty):
     assert personal_data(odd).count() == odd.count()
     assert personal_data(empty).count() == 0
     assert sanitised(odd).where("doc_id = 4 AND text IS NULL").count() == 1
+
+
+def by_definition(texts, reach=8, share=0.5, alpha=0.01, secret_bits=128.0):
+    """All spans of every text, with the counts of the method taken one by one."""
+    pairs = sum((neighbours("\n".join(texts[i : i + 64])) for i in range(0, len(texts), 64)), np.zeros(CLASSES * CLASSES, np.int64))
+    bits = bits_of_pairs(pairs)
+    holders, apart, words_of = collections.Counter(), {}, {}
+    for t in texts:
+        spans = base_spans(t)
+        spans += secret_spans(t, bits, secret_bits, spans)
+        words = free_words(t, spans)
+        words_of[t] = {w for _, _, w in words}
+        found = mentions_of(t, spans, words, reach)
+        holders.update({e for e, _ in found})
+        for m in found:
+            apart.setdefault(m, set()).add(t)
+    return bits, holders, apart, words_of
+
+
+def test_disclosure_equals_its_definition(spark):
+    """Random texts with planted reveals: the marked terms are those whose counts say so."""
+    rng = random.Random(11)
+    vocabulary = [f"w{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(400)]
+    texts = []
+    for i in range(600):
+        words = rng.choices(vocabulary, k=40)
+        if i < 12:  # an entity and the words that go with it, each time among others
+            words[rng.randrange(40)] = "kim.doe@corp.example"
+            words[rng.randrange(40)] = "chairwoman"
+            words += ["kestrel", f"z{i}"] if i % 2 else ["osprey"]
+        elif i < 40:
+            words[rng.randrange(40)] = f"10.0.{i}.7"
+        elif i < 44:
+            words.append("kestrel")
+        texts.append(" ".join(words))
+    texts += ["copied words around jo.roe@corp.example stand here with unicorn"] * 30  # copies: one mention, no proof
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = personal_data(docs).collect()
+    marked = {t.term for r in got for t in r.terms}
+    bits, holders, apart, words_of = by_definition(texts)
+    n = len(texts)
+    with_term = collections.Counter(w for t in texts for w in {x.lower() for x in re.findall(r"[^\W_]+", t)})
+    first = collections.defaultdict(set)
+    for (entity, _), some in apart.items():
+        first[entity].add(min(some))  # copies share their text, so any order picks it
+    joint = collections.Counter((e, w) for e, some in first.items() if len(some) > 1 for t in some for w in words_of[t])
+    joint = {k: v for k, v in joint.items() if v > 1}
+    want = set()
+    for (e, w), both in joint.items():
+        chance, content = len(first[e]) * with_term[w] / n, -math.log2(holders[e] / n)
+        tail = both - chance + both * math.log(chance / both)
+        if content > 0 and 0 < math.log2(both / chance) >= 0.5 * content and tail <= math.log(0.01 / len(joint)):
+            want.add(w)
+    assert marked == want and {"chairwoman", "kestrel", "osprey"} <= marked and "unicorn" not in marked
+    outside = [r for r in got if 40 <= r.doc_id < 44]
+    assert all("kestrel" in {t.term for t in r.terms} and r.n_email == 0 for r in outside)  # marked without the entity too
+    for r in got:
+        assert r.spans == joined(all_spans(texts[r.doc_id], bits, 128.0, want))
+        assert r.rewritten == generalise(texts[r.doc_id], r.spans) and r.n_found == sum(r[f"n_{k}"] for k in ALL_KINDS)
+
+
+def test_precision_and_recall_on_planted_reveals(spark):
+    rng = random.Random(5)
+    common = [f"c{i}" for i in range(300)]
+    rows, planted = [], set()
+    for e in range(20):
+        clues = [f"clue{e}x{j}" for j in range(2)]
+        planted |= set(clues)
+        for _ in range(4):
+            words = rng.choices(common, k=30) + [f"person{e}@example.org", *clues]
+            rng.shuffle(words)
+            rows.append(" ".join(words))
+    rows += [" ".join(rng.choices(common, k=30)) for _ in range(3_000)]
+    docs = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    marked = {t.term for r in personal_data(docs).select("terms").collect() for t in r.terms}
+    assert len(marked & planted) / len(planted) >= 0.9 and len(marked & planted) / max(1, len(marked)) >= 0.9
+
+
+def test_secrets_by_their_own_information(spark, smoke):
+    docs = spark.read.parquet(f"{smoke}/documents.parquet")
+    bits = character_bits(docs.select("text"))
+    assert information("908038b7daaf91e730d2f64001c52934d43d9336", bits) >= 128 > information("thattheheringthattionther", bits)
+    found = personal_data(docs).collect()
+    text = {r.doc_id: r.text for r in docs.collect()}
+    for r in found:
+        for s in r.spans.split(","):
+            kind, _, rest = s.partition(":")
+            if kind == "secret":
+                a, b = map(int, rest.split(":"))
+                assert re.fullmatch("[0-9A-Za-z]{16,}", text[r.doc_id][a:b])
+
+
+def test_free_words_touch_no_span():
+    assert [w for _, _, w in free_words("One a@b.co two", [(4, 10, "email")])] == ["one", "two"]
+    assert free_words("abc def", [(0, 7, "x"), (1, 2, "y")]) == [] and free_words("", []) == []
+
+
+def test_rows_are_rewritten_by_their_own_text(spark):
+    big = (1 << 53) + 1
+    rows = [(None, "mail a.b@example.com now"), (7, "mail a.b@example.com"), (7, "a much longer text without any"), (big, "call +1 (555) 010-9999"), (None, None), (8, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted(map(tuple, sanitised(docs).collect()), key=repr)
+    assert got == sorted([(None, "mail [EMAIL] now"), (7, "mail [EMAIL]"), (7, rows[2][1]), (big, "call [PHONE]"), (None, None), (8, "")], key=repr)
+    assert {r.doc_id for r in personal_data(docs).collect()} == {None, 7, 8, big}
+    assert TERM in ALL_KINDS
