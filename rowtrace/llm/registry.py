@@ -109,36 +109,54 @@ SQL: dict[str, str] = {
 }
 
 
-def _url_sql(min_children: int = 32, min_repeat: float = 3.0, z: float = 1.96, weight: float = 8.0, least: int = 5, purity: float = 0.8) -> str:
-    """The url filter's steps over the rules' labels, one common table per step."""
+def _url_sql(rounds: int = 4, min_children: int = 32, min_repeat: float = 3.0, z: float = 2.0, weight: float = 8.0, least: int = 5, coverage: float = 0.5, purity: float = 0.8) -> str:
+    """The url filter's steps over the rules' labels, one common table per step, nodes by the segments above them.
+
+    rounds: as many as the tables need, and one more, which changes nothing."""
+    eps = url_filters.EPS
     by_length = sorted(URL_RULES, key=lambda r: (-len(r[1]), r[1]))
     fits = {r: f"((host = '{r.split('/')[0]}' OR ends_with(host, '.{r.split('/')[0]}')) AND starts_with(path, '/{r.partition('/')[2]}'))" for _, r in by_length}
     rule = "CASE " + " ".join(f"WHEN {fits[r]} THEN '{r}'" for _, r in by_length) + " END"
     ruled = "CASE " + " ".join(f"WHEN {fits[r]} THEN '{a}'" for a, r in by_length) + " END"
-    segs, temps = [f"s{i}" for i in range(1, 5)], [f"t{i}" for i in range(1, 5)]
     tables = [
         "u AS (SELECT page_id, CASE WHEN strpos(coalesce(url, ''), '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages)",
         f"h AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), '{url_filters.UPPER}', '{url_filters.LOWER}') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u)",
-        f"r AS (SELECT *, {rule} AS rule, {ruled} AS ruled, list_transform(list_filter(string_split(path, '/'), lambda x: x <> ''), lambda x: regexp_replace(regexp_replace(x, '[0-9]+', '*', 'g'), '^[0-9a-f*-]{{16,}}$', '*')) AS form FROM h)",
-        "j AS (SELECT *, coalesce(form[1], '') AS s1, coalesce(form[2], '') AS s2, coalesce(form[3], '') AS s3, CASE WHEN len(form) > 3 THEN '**' ELSE '' END AS s4 FROM r)",
-        "x0 AS (SELECT host, s1, s2, s3, s4, count(*) AS n, count(ruled) AS nl, count(CASE WHEN ruled = 'block' THEN 1 END) AS nb FROM j GROUP BY ALL)",
+        f"j AS (SELECT *, {rule} AS rule, {ruled} AS ruled, list_transform(list_filter(string_split(path, '/'), lambda x: x <> ''), lambda x: regexp_replace(regexp_replace(x, '[0-9]+', '*', 'g'), '^[0-9a-f*-]{{16,}}$', '*')) AS form FROM h)",
+        "x0 AS (SELECT host, form, form AS t, count(*) AS n, count(ruled) AS nl, count(CASE WHEN ruled = 'block' THEN 1 END) AS nb FROM j GROUP BY host, form)",
     ]
-    for i in range(4):
-        above = ", ".join(["host", *temps[:i]])
-        tables.append(f"w{i} AS (SELECT {above} FROM x{i} GROUP BY {above} HAVING count(DISTINCT {segs[i]}) >= {min_children} AND sum(n) < {min_repeat} * count(DISTINCT {segs[i]}))")
-        match = " AND ".join(f"x{i}.{c} = w{i}.{c}" for c in ["host", *temps[:i]])
-        tables.append(f"x{i + 1} AS (SELECT x{i}.*, CASE WHEN EXISTS (SELECT 1 FROM w{i} WHERE {match}) AND {segs[i]} <> '' THEN '*' ELSE {segs[i]} END AS {temps[i]} FROM x{i})")
-    t = ", ".join(temps)
+    place = "SELECT host, form, n, nl, nb, i, t[i] AS seg, t[1:i - 1] AS node, t[i + 1:] AS tail FROM (SELECT *, unnest(range(1, len(t) + 1)) AS i FROM {0})"
+    key = "host, i, node"
+    for r in range(rounds):
+        tables += [
+            f"p{r} AS ({place.format(f'x{r}')})",
+            f"e{r} AS (SELECT {key}, seg, tail, sum(n)::DOUBLE AS n, sum(nl)::DOUBLE AS nl, sum(nb)::DOUBLE AS nb FROM p{r} GROUP BY ALL)",
+            f"c{r} AS (SELECT {key}, seg, sum(n) AS n, sum(nl) AS nl, sum(nb) AS nb, bool_or(len(tail) > 0) AS goes FROM e{r} GROUP BY ALL)",
+            f"v{r} AS (SELECT {key} FROM c{r} GROUP BY ALL HAVING count(*) >= {min_children} AND sum(n) < {min_repeat}::DOUBLE * count(*))",
+            f"s{r} AS (SELECT {key}, seg, coalesce(list(tail ORDER BY tail) FILTER (2 * tn >= n), []) AS sort FROM (SELECT {key}, seg, tail, e.n AS tn, c.n AS n FROM e{r} e JOIN c{r} c USING ({key}, seg)) GROUP BY {key}, seg)",
+            f"d{r} AS (SELECT {key}, sort, sum(n) AS an, sum(nl) AS al, sum(nb) AS ab, (sum(nb) + 1) / (sum(nl) + 2) AS share FROM c{r} JOIN s{r} USING ({key}, seg) GROUP BY ALL)",
+            f"q{r} AS (SELECT {key}, sort, tail, sum(n) AS tn FROM e{r} JOIN s{r} USING ({key}, seg) GROUP BY ALL)",
+            f"g{r} AS (SELECT {key}, sort, count(*) - 1 AS free FROM q{r} GROUP BY ALL)",
+            f"f{r} AS (SELECT {key}, seg, sort, sum(e.n * e.n / tn) AS squares FROM e{r} e JOIN s{r} USING ({key}, seg) JOIN q{r} USING ({key}, sort, tail) GROUP BY {key}, seg, sort)",
+            f"a{r} AS (SELECT {key}, seg, sort FROM c{r} JOIN f{r} USING ({key}, seg) JOIN d{r} USING ({key}, sort) JOIN g{r} USING ({key}, sort) WHERE goes AND squares * an / n - n <= free + {z}::DOUBLE * sqrt(2.0::DOUBLE * free) + {eps}::DOUBLE AND (nl = 0 OR abs(nb / nullif(nl, 0) - share) <= {z}::DOUBLE * sqrt(share * (1 - share) / nullif(nl, 0)) + {eps}::DOUBLE))",
+            f"w{r} AS (SELECT {key}, seg FROM c{r} JOIN v{r} USING ({key}) UNION SELECT {key}, seg FROM a{r} JOIN (SELECT {key}, sort FROM a{r} GROUP BY ALL HAVING count(*) > 1) USING ({key}, sort))",
+            f"m{r} AS (SELECT host, form, list(CASE WHEN w.seg IS NULL THEN p.seg ELSE '*' END ORDER BY p.i) AS t FROM p{r} p LEFT JOIN w{r} w USING ({key}, seg) GROUP BY host, form)",
+            f"x{r + 1} AS (SELECT x.host, x.form, coalesce(m.t, x.form) AS t, n, nl, nb FROM x{r} x LEFT JOIN m{r} m ON x.host = m.host AND x.form = m.form)",
+        ]
+    last = f"x{rounds}"
     tables += [
-        "a AS (SELECT coalesce((sum(nb) + 1) / (sum(nl) + 2), 0.5)::DOUBLE AS p FROM x4)",
-        f"ph AS (SELECT host, (sum(nb) + {weight}::DOUBLE * (SELECT p FROM a)) / (sum(nl) + {weight}::DOUBLE) AS p FROM x4 GROUP BY host)",
-        f"b AS (SELECT host, t1, p, sum(nl) > 0 AND abs(sum(nb)::DOUBLE / nullif(sum(nl), 0) - p) < {z}::DOUBLE * sqrt(p * (1 - p) / nullif(sum(nl), 0)) AS alike FROM x4 JOIN ph USING (host) GROUP BY host, t1, p)",
-        f"e AS (SELECT host, {t}, sum(nl) AS nl, sum(nb) AS nb, p, CASE WHEN alike THEN '*' ELSE t1 END AS branch FROM x4 JOIN b USING (host, t1) GROUP BY host, {t}, p, branch)",
-        f"m AS (SELECT host, branch, t2, t3, t4, sum(nl) >= {least} AND (sum(nb) + {weight}::DOUBLE * max(p)) / (sum(nl) + {weight}::DOUBLE) >= {purity}::DOUBLE AS reject FROM e GROUP BY ALL)",
-        f"l AS (SELECT host, {t}, reject, concat(CASE WHEN branch <> '' THEN '/' || branch ELSE '' END, CASE WHEN t2 <> '' THEN '/' || t2 ELSE '' END, CASE WHEN t3 <> '' THEN '/' || t3 ELSE '' END, CASE WHEN t4 <> '' THEN '/' || t4 ELSE '' END) AS template FROM e JOIN m USING (host, branch, t2, t3, t4))",
-        f"k AS (SELECT host, s1, s2, s3, s4, reject, template FROM x4 JOIN l USING (host, {t}))",
+        f"top AS (SELECT coalesce((sum(nb)::DOUBLE + 1) / (sum(nl) + 2), 0.5) AS p FROM {last})",
+        f"ph AS (SELECT host, (sum(nb)::DOUBLE + {weight}::DOUBLE * (SELECT p FROM top)) / (sum(nl)::DOUBLE + {weight}::DOUBLE) AS p FROM {last} GROUP BY host)",
+        f"te AS (SELECT host, t, sum(n)::DOUBLE AS n, sum(nl)::DOUBLE AS nl, sum(nb)::DOUBLE AS nb FROM {last} GROUP BY host, t)",
+        "tp AS (SELECT host, t, i, t[1:i] AS upto, n, nl, nb FROM (SELECT *, unnest(range(1, len(t) + 1)) AS i FROM te))",
+        "nd AS (SELECT host, upto, sum(nl) AS l, sum(nb) AS b FROM tp GROUP BY ALL)",
+        "wy AS (SELECT host, t, list({'l': l, 'b': b} ORDER BY i) AS way FROM tp JOIN nd USING (host, upto) GROUP BY host, t)",
     ]
-    return f"WITH {', '.join(tables)} SELECT page_id, host, path, rule, coalesce(ruled, CASE WHEN reject THEN 'block' ELSE 'allow' END) AS verdict, template FROM j JOIN k USING (host, s1, s2, s3, s4)"
+    down = "p"
+    for i in range(1, 6):
+        down = f"CASE WHEN len(coalesce(way, [])) >= {i} THEN (way[{i}].b + {weight}::DOUBLE * {{p}}) / (way[{i}].l + {weight}::DOUBLE) ELSE {{p}} END".replace("{p}", f"p{i - 1}")
+        tables.append(f"dn{i} AS (SELECT *, {down} AS p{i} FROM {'dn' + str(i - 1) if i > 1 else '(SELECT te.*, way, ph.p AS p0 FROM te JOIN ph ON te.host = ph.host LEFT JOIN wy ON te.host = wy.host AND te.t = wy.t)'})")
+    tables.append(f"k AS (SELECT x.host, x.form, nl >= {least} AND nl >= {coverage}::DOUBLE * n AND p5 >= {purity}::DOUBLE - {eps}::DOUBLE AS reject, CASE WHEN len(x.t) = 0 THEN '' ELSE '/' || array_to_string(x.t, '/') END AS template FROM (SELECT host, form, t FROM {last}) x JOIN dn5 ON x.host = dn5.host AND x.t = dn5.t)")
+    return f"WITH {', '.join(tables)} SELECT page_id, j.host, path, rule, coalesce(ruled, CASE WHEN reject THEN 'block' ELSE 'allow' END) AS verdict, template FROM j JOIN k ON j.host = k.host AND j.form = k.form"
 
 
 SQL["op9_url_filter"] = _url_sql()
