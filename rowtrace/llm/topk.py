@@ -2,13 +2,16 @@
 
 Vectors are lifted by one coordinate to equal length, so that the largest inner product is the nearest
 neighbour. Each is keyed by its nearest pivot and the distance to it; rows sorted by that key are packed into
-segments of bounded size, each an annulus of one pivot. A block of queries first searches the annuli next to
+segments of bounded size, each an annulus of one pivot. Pivots grow with the root of the rows. A block of queries first searches the annuli next to
 its own distance and takes its k-th best score, and that row's id among ties, as bound; the search then expands to those annuli alone that
 the triangle inequality leaves possible. Scores are exact integers.
 
 Pivots are fitted on a bounded sample (`sample_rows`); every row is indexed.
 
-Defined cases: vectors that are null, empty or hold null or non-finite components take no part; vectors of
+How much the bounds leave out depends on the vectors: `search` reports it. Independent directions of one length leave out
+next to nothing, whatever the index; clusters and copies leave out most.
+
+Defined cases: rows that repeat an id are each a candidate, and a query's own id is none; vectors that are null, empty or hold null or non-finite components take no part; vectors of
 unequal length are padded with zeros; ties go to the smaller id; with fewer than k candidates all are
 returned; null ids take no part; an empty table gives an empty result; further columns are ignored.
 """
@@ -16,6 +19,7 @@ returned; null ids take no part; an empty table gives an empty result; further c
 from __future__ import annotations
 
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pandas as pd
@@ -94,12 +98,12 @@ def _key(pivots: np.ndarray, width: int, top: float):
     return run
 
 
-def _packer(width: int):
+def _packer(width: int, most: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[pd.DataFrame] = []
 
         def pack(rows: pd.DataFrame) -> dict:
-            return {"segment": f"{rows['id'].iloc[0]}", "cell": int(rows["cell"].iloc[0]), "lo": float(rows["dist"].min()), "hi": float(rows["dist"].max()), "ids": rows["id"].to_numpy("<i8").tobytes(), "data": _matrix(rows["v"], width).astype("<f8").tobytes()}
+            return {"cell": int(rows["cell"].iloc[0]), "lo": float(rows["dist"].min()), "hi": float(rows["dist"].max()), "first": int(rows["id"].iloc[0]), "ids": rows["id"].to_numpy("<i8").tobytes(), "data": _matrix(rows["v"], width).astype("<f8").tobytes()}
 
         for batch in batches:
             out = []
@@ -109,9 +113,9 @@ def _packer(width: int):
                     held = []
                 held.append(part)
                 rows = pd.concat(held)
-                while len(rows) >= SEGMENT_ROWS:
-                    out.append(pack(rows.iloc[:SEGMENT_ROWS]))
-                    rows = rows.iloc[SEGMENT_ROWS:]
+                while len(rows) >= most:
+                    out.append(pack(rows.iloc[:most]))
+                    rows = rows.iloc[most:]
                 held = [rows] if len(rows) else []
             if out:
                 yield pd.DataFrame(out)
@@ -127,7 +131,8 @@ def _search(width: int, k: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for r in batch.itertuples():
-                q, ids = _matrix(r.qv, width), np.frombuffer(r.ids, "<i8")
+                at = {key: i for i, key in enumerate(r.block_ids)}
+                q, ids = _matrix([r.block[at[key]] for key in r.qid], width), np.frombuffer(r.ids, "<i8")
                 x = np.frombuffer(r.data, "<f8").reshape(len(ids), width)
                 scores, parts = exact_scores(q, x), []
                 for row, key, bound, last in zip(scores, r.qid, r.bound, r.last, strict=True):
@@ -141,44 +146,75 @@ def _search(width: int, k: int):
     return run
 
 
-def top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vector_col: str = "embedding", n_pivots: int = 32, sample_rows: int = 4_096) -> DataFrame:
+#: Fewer and more pivots than these are not taken; between them the root of the rows decides.
+PIVOTS = (16, 1_024)
+
+
+class Search(NamedTuple):
+    """What top_k finds, and what it looked at: per query the annuli and rows that the bounds left, of how many."""
+
+    found: DataFrame
+    looked: DataFrame
+
+
+def top_k(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vector_col: str = "embedding", n_pivots: int | None = None, sample_rows: int = 4_096) -> DataFrame:
     """query id, rank, id, score for every row where is_query holds (a condition on `id`), over all other rows."""
+    return search(vectors, is_query, k, id_col, vector_col, n_pivots, sample_rows).found
+
+
+def search(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec_id", vector_col: str = "embedding", n_pivots: int | None = None, sample_rows: int = 4_096) -> Search:
+    """top_k with an account of the search. n_pivots: by default the root of the rows, within PIVOTS; then annuli are as
+    many as pivots, and each of as many rows, so a query's bounds and one annulus both cost the root."""
     kept = vectors.where(usable(F.col(vector_col))).select(F.col(id_col).cast("long").alias("id"), as_integers(F.col(vector_col)).alias("v")).where("id is not null")
     rows = materialise(kept, "vectors")
     norm = F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)
     facts = rows.agg(F.max(F.size("v")).alias("width"), F.max(norm).alias("top"), F.count(F.lit(1)).alias("n")).first()
-    schema = f"query_id long, rank int, {id_col} long, score long"
+    spark = rows.sparkSession
     if not facts["n"]:
-        return rows.sparkSession.createDataFrame([], schema)
+        return Search(spark.createDataFrame([], f"query_id long, rank int, {id_col} long, score long"), spark.createDataFrame([], "query_id long, annuli long, rows long, share double"))
     width, top = facts["width"], float(facts["top"])
+    n_pivots = n_pivots or min(PIVOTS[1], max(PIVOTS[0], round(facts["n"] ** 0.5)))
     picked = _matrix([r["v"] for r in rows.orderBy(F.xxhash64("id"), "id").limit(sample_rows).collect()], width)
     pivots = fit_pivots(np.hstack([picked, np.sqrt(np.maximum(top - (picked**2).sum(1), 0))[:, None]]), n_pivots)
     keyed = rows.mapInPandas(_key(pivots, width, top), "id long, v array<double>, cell int, dist double")
-    packed = keyed.repartitionByRange("cell", "dist", "id").sortWithinPartitions("cell", "dist", "id").mapInPandas(_packer(width), "segment string, cell int, lo double, hi double, ids binary, data binary")
-    segments = materialise(packed, "segments")
-    spans = segments.select("segment", "cell", "lo", "hi", F.expr("cast(octet_length(ids) / 8 as int)").alias("rows"))
+    per_segment = min(SEGMENT_ROWS, max(1, -(-facts["n"] // len(pivots))))
+    packed = keyed.repartitionByRange("cell", "dist", "id").sortWithinPartitions("cell", "dist", "id").mapInPandas(_packer(width, per_segment), "cell int, lo double, hi double, first long, ids binary, data binary")
+    segments = materialise(packed.withColumn("segment", F.monotonically_increasing_id()), "segments")
+    spans = segments.select("segment", "cell", "lo", "hi", "first", F.expr("cast(octet_length(ids) / 8 as int)").alias("rows"))
     reach = F.pandas_udf(lambda v: pd.Series(list(distances(np.hstack([_matrix(v, width), np.zeros((len(v), 1))]), pivots))), "array<double>")
-    asked = materialise(rows.where(is_query).select(F.col("id").alias("qid"), F.col("v").alias("qv"), reach("v").alias("far"), norm.alias("qq")), "queries")
+    asked = rows.where(is_query).select(F.col("id").alias("qid"), F.col("v").alias("qv"), reach("v").alias("far"), norm.alias("qq"))
+    asked = materialise(asked, "queries")
     turns = max(1, -(-asked.count() // QUERY_ROWS))
-    near = asked.select("qid", "qv", F.posexplode("far").alias("cell", "d"))
+    asked = asked.withColumn("turn", spread(F.col("qid"), turns))
+    near = asked.select("qid", "turn", F.posexplode("far").alias("cell", "d"))
     gap = F.greatest(F.lit(0.0), F.col("lo") - F.col("d"), F.col("d") - F.col("hi"))
-    ordered = asked.select("qid", "qv", F.expr("array_position(far, array_min(far)) - 1").cast("int").alias("cell"), F.array_min("far").alias("d"))
-    near_by = ordered.join(spans, "cell").groupBy("qid").agg(F.array_sort(F.collect_list(F.struct(gap.alias("gap"), "segment", "rows"))).alias("by_gap"))
+    own = asked.select("qid", "turn", F.expr("array_position(far, array_min(far)) - 1").cast("int").alias("cell"), F.array_min("far").alias("d"))
+    # Of annuli equally near, those of smaller ids first: rows at one distance lie in the order of their ids, so among many copies the seeds hold the first.
+    near_by = own.join(spans, "cell").groupBy("qid", "turn").agg(F.array_sort(F.collect_list(F.struct(gap.alias("gap"), "lo", "first", "segment", "rows"))).alias("by_gap"))
     enough = F.expr(f"filter(by_gap, (s, i) -> aggregate(slice(by_gap, 1, i), 0, (n, x) -> n + x.rows) < {SEED_ROWS})")
-    first = near_by.select("qid", F.explode(enough).alias("m"))
-    first = asked.select("qid", "qv").join(first.select("qid", F.col("m.segment").alias("segment")), "qid").withColumns({"bound": F.lit(-(1 << 62)), "last": F.lit((1 << 63) - 1)})
-    seeds = materialise(_scored(first, segments, width, k, turns), "first-scores")
+    first = near_by.select("qid", "turn", F.explode(enough).alias("m")).select("qid", "turn", F.col("m.segment").alias("segment")).withColumns({"bound": F.lit(-(1 << 62)), "last": F.lit((1 << 63) - 1)})
+    seeds = materialise(_scored(first, asked, segments, width, k), "first-scores")
     order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     bound = seeds.withColumn("r", F.row_number().over(order)).where(F.col("r") == k).select(F.col("query_id").alias("qid"), F.col("score").alias("bound"), F.col("vec_id").alias("last"))
     radius = F.sqrt(F.greatest(F.lit(0.0), F.col("qq") + top - 2.0 * F.col("bound"))) + 1e-4 * (1 + top**0.5)
     limits = materialise(asked.select("qid", "qq").join(bound, "qid", "left").select("qid", F.coalesce("bound", F.lit(-(1 << 62))).alias("bound"), F.coalesce("last", F.lit((1 << 63) - 1)).alias("last"), F.when(F.col("bound").isNull(), F.lit(float("inf"))).otherwise(radius).alias("radius")), "bounds")
     possible = near.join(limits, "qid").join(spans, "cell").where((F.col("hi") >= F.col("d") - F.col("radius")) & (F.col("lo") <= F.col("d") + F.col("radius")))
-    found = _scored(possible.select("qid", "qv", "segment", "bound", "last"), segments, width, k, turns)
-    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", F.col("vec_id").alias(id_col), "score")
-
-
-def _scored(wanted: DataFrame, segments: DataFrame, width: int, k: int, turns: int) -> DataFrame:
-    """Candidates of wanted (qid, qv, segment, bound, last), searched a block of queries by a segment at a time."""
-    blocks = wanted.withColumn("_turn", spread(F.col("qid"), turns)).groupBy("segment", "_turn").agg(F.collect_list(F.struct("qid", "qv", "bound", "last")).alias("q"))
-    beside = blocks.join(segments.select("segment", "ids", "data"), "segment").select(F.col("q.qid").alias("qid"), F.col("q.qv").alias("qv"), F.col("q.bound").alias("bound"), F.col("q.last").alias("last"), "ids", "data")
+    # What the seeds found stands; their annuli are not searched again.
+    rest = possible.join(first.select("qid", "segment"), ["qid", "segment"], "left_anti")
+    found = seeds.unionByName(_scored(rest.select("qid", "turn", "segment", "bound", "last"), asked, segments, width, k))
+    found = found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", F.col("vec_id").alias(id_col), "score")
+    both = rest.select("qid", "segment", "rows").unionByName(first.join(spans.select("segment", "rows"), "segment").select("qid", "segment", "rows"))
+    looked = both.groupBy(F.col("qid").alias("query_id")).agg(F.count(F.lit(1)).alias("annuli"), F.sum("rows").alias("rows")).withColumn("share", F.col("rows") / F.lit(float(facts["n"])))
+    return Search(found, looked)
+
+
+def _scored(wanted: DataFrame, asked: DataFrame, segments: DataFrame, width: int, k: int) -> DataFrame:
+    """Candidates of wanted (qid, turn, segment, bound, last), searched a block of queries by a segment at a time.
+
+    Blocks' vectors are packed once, so a pair of block and segment carries numbers of queries, not their vectors."""
+    packed = asked.groupBy("turn").agg(F.array_sort(F.collect_list(F.struct("qid", "qv"))).alias("q"))
+    packed = packed.select("turn", F.col("q.qid").alias("block_ids"), F.col("q.qv").alias("block"))
+    pairs = wanted.groupBy("segment", "turn").agg(F.collect_list(F.struct("qid", "bound", "last")).alias("w"))
+    beside = pairs.join(segments.select("segment", "ids", "data"), "segment").join(packed, "turn")
+    beside = beside.select(F.col("w.qid").alias("qid"), F.col("w.bound").alias("bound"), F.col("w.last").alias("last"), "block_ids", "block", "ids", "data")
     return beside.mapInPandas(_search(width, k), "query_id long, vec_id long, score long")

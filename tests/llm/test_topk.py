@@ -4,7 +4,7 @@ import random
 import numpy as np
 from pyspark.sql import functions as F
 
-from rowtrace.llm.topk import top_k
+from rowtrace.llm.topk import search, top_k
 
 
 def brute(rows, step, k):
@@ -56,3 +56,30 @@ def test_large_values_stay_exact():
 
     q, x = np.array([[2.0**30, 1.0]]), np.array([[2.0**30, 3.0], [2.0**20, 1.0]])
     assert exact_scores(q, x).tolist() == [[2**60 + 3, 2**50 + 1]]
+
+
+def test_bounds_leave_out_far_annuli(spark):
+    """Clusters of equal length: what is searched is a small share, and the result is exact."""
+    rng = np.random.default_rng(4)
+    centres = rng.normal(size=(24, 12))
+    centres /= np.linalg.norm(centres, axis=1)[:, None]
+    x = centres[rng.integers(24, size=4_000)] + rng.normal(scale=0.02, size=(4_000, 12))
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    rows = [(i, [float(c) for c in v]) for i, v in enumerate(x)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    done = search(df, F.col("id") % 200 == 0)
+    assert got(done.found) == brute(rows, 200, 20)
+    share = [r.share for r in done.looked.collect()]
+    assert len(share) == 20 and max(share) <= 1.0 and sum(share) / len(share) < 0.6
+
+
+def test_many_copies_of_one_vector_leave_few_candidates(spark):
+    rows = [(i, [1.0, 2.0, 3.0] if i % 3 else [i % 7 / 7, 1.0, i % 11 / 11]) for i in range(3_000)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    assert got(top_k(df, F.col("id") % 100 == 0)) == brute(rows, 100, 20)
+
+
+def test_repeated_ids(spark):
+    rows = [(20, [1.0, 0.0]), (1, [2.0, 0.0]), (1, [2.0, 0.0]), (2, [0.5, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    assert [tuple(r) for r in top_k(df, F.col("id") % 20 == 0, k=3).orderBy("rank").collect()] == [(20, 1, 1, 8192), (20, 2, 1, 8192), (20, 3, 2, 2048)]
