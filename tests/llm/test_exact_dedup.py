@@ -45,3 +45,27 @@ def test_runs_compact_to_the_smallest_identifier(spark):
     assert {r.digest: (r.keep_id, r.group_size) for r in index.compact().collect()} == {"d": (3, 3), "e": (2, 1)}
     asked = spark.createDataFrame([("d",), ("q",)], "digest string")
     assert [r.digest for r in index.contains(asked).collect()] == ["d"]
+
+
+def test_one_of_equal_rows_stays(spark):
+    rows = [(3, "same text"), (3, "same text"), (3, "same  text"), (4, "same text"), (None, "alone"), (None, "alone"), (7, None), (8, " ")]
+    out = exact_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert len(out) == len(rows)
+    groups = {}
+    for r in out:
+        groups.setdefault(r.text_sha256, []).append(r)
+    assert sorted((len(g), g[0].group_size, sum(r.kept for r in g)) for g in groups.values()) == [(2, 2, 1), (2, 2, 1), (4, 4, 1)]
+    assert {r.keep_id for r in out if r.doc_id in (3, 4)} == {3} and {r.keep_id for r in out if r.doc_id in (7, 8)} == {8}
+
+
+def test_runs_merge_tier_by_tier(spark):
+    rows = [(i, f"text {i % 37}") for i in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(11)
+    index = DigestIndex(spark)
+    index.flush(docs.select(F.sha2("text", 256).alias("digest"), F.col("doc_id").alias("id"), F.length("text").cast("long").alias("n_chars")))
+    level = index.compact()
+    assert [len(x) for x in index.levels] == [11, 3, 1]
+    got = {r.digest: (r.group_size, r.best.c) for r in level.collect()}
+    assert len(got) == 37 and sorted(got.values()) == sorted((len(range(i, 400, 37)), i) for i in range(37))
+    some = spark.createDataFrame([(d,) for d in list(got)[:3]], "digest string")
+    assert index.lookup(some).count() == sum(got[d][0] for d in list(got)[:3])
