@@ -40,7 +40,7 @@ def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     scored = toxicity.score_toxicity(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"), fold(F.col("key"), 3) != 1)
-    return scored.select("doc_id", (fold(F.col("doc_id"), 3) == 1).alias("held_out"), "score", "predicted", "n_segments")
+    return scored.select("doc_id", (fold(F.col("doc_id"), 3) == 1).alias("held_out"), "score", "predicted", F.size("passages").cast("long").alias("n_passages"))
 
 
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -58,12 +58,86 @@ def brute_segments(values):
 def test_segments_equal_the_recursive_definition(marks):
     gap = -0.875
     values = [gap if m is None else m for m in marks]
-    got = maximal_segments([(i, m) for i, m in enumerate(marks) if m is not None], gap)
+    got = maximal_segments(np.array(values))
     want = brute_segments(values)
     assert [(a, b) for a, b, _ in got] == [(a, b) for a, b, _ in want]
     assert np.allclose([s for *_, s in got], [s for *_, s in want])
 
 
+def test_the_scan_is_linear():
+    """A climb of ever higher peaks, each below the one before on its left: the search back must not walk over all of them."""
+    import time
+
+    def seconds(n):
+        values = np.tile([2.0, -3.0], n)
+        began = time.perf_counter()
+        assert len(maximal_segments(values)) == n
+        falling = np.tile([3.0, -2.0], n)
+        assert maximal_segments(falling) == [(0, 2 * n - 2, n + 2.0)]
+        return time.perf_counter() - began
+
+    seconds(1_000)
+    assert seconds(200_000) < 40 * max(0.005, seconds(10_000))
+
+
+def test_passages_cover_what_is_toxic(spark):
+    rng = np.random.default_rng(8)
+    words = [f"w{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(300)]
+    rows, known = [], []
+    for i in range(500):
+        text = [words[j] for j in rng.integers(300, size=80)]
+        if i % 5 == 0:
+            at = int(rng.integers(10, 60))
+            text[at : at + 4] = ["Vile", "rotten", "vile", "rotten"]
+        rows.append((i, " ".join(text)))
+        known.append((i, int(i % 5 == 0)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame(known, "doc_id long, toxic int")
+    for held in (2_000_000, 0):  # scores held by the workers, or joined to the texts
+        out = {r.doc_id: r for r in toxicity.score_toxicity(docs, labels, F.col("key") % 2 == 0, in_memory=held).collect()}
+        assert all(out[i].predicted == known[i][1] for i in out)
+        for i in range(0, 500, 5):
+            p = out[i].passages
+            assert len(p) == 1 and rows[i][1][p[0].start : p[0].end] == "Vile rotten vile rotten" and p[0].chance <= 0.01
+        assert not any(out[i].passages for i in out if i % 5)
+        if held:
+            first = {i: (r.score, r.passages) for i, r in out.items()}
+    assert all(abs(first[i][0] - out[i].score) < 1e-6 for i in out)
+
+
+def test_token_odds_equal_their_definition(spark):
+    rng = np.random.default_rng(1)
+    texts = [("A b c " + " ".join(f"t{chr(97 + int(j))}" for j in rng.integers(8, size=5)) + f" x{chr(97 + i % 20)}.", i % 3 == 0) for i in range(60)]
+    df = spark.createDataFrame([(t, int(y)) for t, y in texts], "text string, label int")
+    got = {r.t: r.odds for r in toxicity.token_scores(df, 1.0, 2, 0.5).collect()}
+    sets = [({w.lower() for w in toxicity.TOKEN.findall(t)}, y) for t, y in texts]
+    n_a, n_b = sum(y for _, y in sets), sum(not y for _, y in sets)
+    for w in set().union(*(s for s, _ in sets)):
+        a, b = sum(w in s and y for s, y in sets), sum(w in s and not y for s, y in sets)
+        if a + b < 2:
+            assert w not in got
+            continue
+        x, z = a + n_a / (n_a + n_b), b + n_b / (n_a + n_b)
+        odds = np.log(x / n_a) - np.log(z / n_b)
+        assert abs(got[w] - np.sign(odds) * max(0.0, abs(odds) - 0.5 * np.sqrt(2 * np.log(len(got))) * np.sqrt(1 / x + 1 / z))) < 1e-9
+
+
+def test_the_extreme_value_fit_finds_what_made_the_rows():
+    rng = np.random.default_rng(2)
+    n = rng.integers(50, 400, size=20_000)
+    best = np.maximum(0.0, (np.log(0.02 * n) + rng.gumbel(size=len(n))) / 1.3)
+    rate, k = toxicity.extreme_value_fit(best, n)
+    assert abs(rate - 1.3) < 0.1 and abs(k - 0.02) < 0.004
+    assert toxicity.extreme_value_fit(np.zeros(3), np.array([10, 20, 30]))[1] < 0.02
+
+
+def test_large_ids_beside_null_ones_stay_whole(spark, labels):
+    big = (1 << 53) + 1
+    docs = spark.createDataFrame([(big, "some text"), (None, "other text"), (None, None)], "doc_id long, text string")
+    for out in (toxicity.score_toxicity(docs, labels, F.lit(True)), quality.score_quality(docs, labels, F.lit(True))):
+        assert sorted((r.doc_id for r in out.collect()), key=str) == sorted([big, None, None], key=str)
+
+
 def test_one_class_or_no_labels(odd, empty, labels, spark):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     for known in (labels, none, labels.where("quality = 1")):
@@ -88,4 +162,11 @@ def test_dual_descent_separates_separable_rows():
 
 def test_grams_see_whole_texts():
     tail = quality.gram_indices("a" * 3_000_000 + "ZQ!")
-    assert set(quality.gram_indices("ZQ!")) - set(range(8)) <= set(tail)
+    assert set(quality.gram_indices("ZQ!")) <= set(tail)
+
+
+def test_scripts_are_told_apart():
+    """Different words of one script have different features, in any script."""
+    for a, b in (("молоко", "корова"), ("四个汉字", "其他文本"), ("νερό", "φωτιά"), ("Été", "été"), ("שלום", "תודה")):
+        one, other = set(quality.gram_indices(a)), set(quality.gram_indices(b))
+        assert one != other and len(one - other) >= 3
