@@ -1,7 +1,7 @@
 """Quality classifier: linear support vectors on log-count-ratio features (operator 5).
 
-A text becomes the set of its character n-grams (one to four, over a coarse alphabet that keeps case,
-digits, punctuation and line ends), and of how words recur in it, hashed to a fixed table. Each indicator is
+A text becomes the set of its n-grams, of one to four characters and of one to eight marks of its words (new, seen shortly
+before, the same as the last one), hashed to a fixed table. Each indicator is
 scaled by the log ratio of its smoothed shares in good and bad training texts; a hinge-loss linear model
 on these is fitted by dual coordinate descent. The margin is turned into a probability by a logistic curve
 fitted on out-of-fold margins.
@@ -11,7 +11,8 @@ pieces of these join it, so that a short text is not taken for a bad one. Every
 
 Defined cases: null text counts as empty; empty texts get the score of the bias alone; null labels are
 not learned from; with labels of one class only, or none, every score is 0.5; rows that repeat are scored
-alike; an empty table gives an empty result; further columns are ignored.
+alike, those without an id too; a very long text is held once, and its n-grams are taken in slices; an empty table gives an
+empty result; further columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, modest_batches
+from .common import modest_batches, whole_id, with_id
 
 BITS = 16
 ORDERS = (1, 2, 3, 4)
@@ -31,48 +32,49 @@ _MIX = np.uint32(0x9E3779B1)
 _CHUNK = 1 << 20
 
 
-def _alphabet() -> np.ndarray:
-    """Code points to classes: ASCII stands for itself, other letters by case, the rest as one class."""
-    table = np.full(0x250, 3, np.uint32)
-    table[:128] = np.arange(128, dtype=np.uint32)
-    for c in range(128, 0x250):
-        ch = chr(c)
-        table[c] = 1 if ch.islower() else 2 if ch.isupper() else 3
-    return table
+#: Marks of a word: new, seen among the last WITHIN words, the same as the one before. Runs of up to MARKS of them are features.
+WITHIN, MARKS = 64, 8
+_NEW, _AGAIN, _TWICE = 1, 2, 3
 
 
-_CLASSES = _alphabet()
+def _spread(rolled: np.ndarray, salt: int, bits: int) -> np.ndarray:
+    mixed = (rolled + np.uint32(salt * 0x1000193 & 0xFFFFFFFF)) * _MIX
+    mixed ^= mixed >> np.uint32(15)
+    return (mixed * np.uint32(0x85EBCA77)) >> np.uint32(32 - bits)
 
 
 def gram_indices(text: str, bits: int = BITS) -> np.ndarray:
-    """The sorted distinct hashed indicators of a text; memory stays bounded however long it is."""
+    """The sorted distinct hashed indicators of a text: runs of one to four characters, every code point told apart, and runs
+    of one to eight marks of how its words recur."""
     seen = np.zeros(1 << bits, bool)
-    shift = np.uint32(32 - bits)
     points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
     for at in range(0, len(points), _CHUNK):
-        part = points[max(0, at - max(ORDERS)) : at + _CHUNK]
-        codes = np.where(part < len(_CLASSES), _CLASSES[np.minimum(part, len(_CLASSES) - 1)], np.uint32(4)) + np.uint32(1)
+        codes = points[max(0, at - max(ORDERS)) : at + _CHUNK] + np.uint32(1)
         rolled = codes
         for n in ORDERS:
             if n > 1:
                 if len(codes) < n:
                     break
-                rolled = rolled[:-1] * np.uint32(257) + codes[n - 1 :]
-            mixed = (rolled + np.uint32(n * 0x1000193)) * _MIX
-            mixed ^= mixed >> np.uint32(15)
-            seen[(mixed * np.uint32(0x85EBCA77)) >> shift] = True
-    for i, present in enumerate(recurrence(text)):
-        seen[i] |= present
+                rolled = rolled[:-1] * np.uint32(0x01000193) + codes[n - 1 :]
+            seen[_spread(rolled, n, bits)] = True
+    marks = recurrence(text)
+    rolled = marks
+    for n in range(1, min(MARKS, len(marks)) + 1):
+        if n > 1:
+            rolled = rolled[:-1] * np.uint32(5) + marks[n - 1 :]
+        seen[_spread(rolled, 64 + n, bits)] = True
     return np.flatnonzero(seen)
 
 
-def recurrence(text: str, window: int = 4_096) -> list[bool]:
-    """How words recur: some word stands twice in a row, half of all do; and the share of repeated words, in steps, over runs of words."""
-    words = text.split()
-    twice = sum(a == b for a, b in zip(words, words[1:]))
-    fresh = sum(len(set(words[i : i + window])) for i in range(0, len(words), window))
-    share = 1 - fresh / len(words) if len(words) >= 8 else 0.0
-    return [twice > 1, twice > len(words) / 4, 2 * twice > len(words), *[share > x for x in (0.5, 0.6, 0.7, 0.8, 0.9)]]
+def recurrence(text: str) -> np.ndarray:
+    """One mark per word."""
+    last: dict[str, int] = {}
+    before, out = None, []
+    for i, w in enumerate(text.split()):
+        out.append(_TWICE if w == before else _AGAIN if i - last.get(w, -WITHIN - 1) <= WITHIN else _NEW)
+        last[w] = i
+        before = w
+    return np.array(out, np.uint32)
 
 
 def pieces_of(key: int, text: str) -> list[str]:
@@ -181,18 +183,19 @@ def _scorer(model: dict):
         a, b = model["curve"]
         for batch in batches:
             margins = np.array([_margin(gram_indices(t or ""), model["table"], model["ratio"], model["bias"]) for t in batch["text"]])
-            yield pd.DataFrame({"key": batch["key"], "score": 1 / (1 + np.exp(-np.clip(a * margins + b, -35, 35)))})
+            yield pd.DataFrame({"key": batch["key"], "no_id": batch["no_id"], "score": 1 / (1 + np.exp(-np.clip(a * margins + b, -35, 35)))})
 
     return run
 
 
 def training_sample(docs: DataFrame, labels: DataFrame, label_col: str, allowed: Column, per_class: int, id_col: str, text_col: str) -> DataFrame:
     """At most per_class labelled texts of each class, those of the smallest id hash."""
-    known = labels.select(F.col(id_col).alias("key"), F.col(label_col).cast("int").alias("label")).where(F.col("label").isNotNull() & F.col("key").isNotNull() & allowed)
+    known = labels.select(F.col(id_col).cast("long").alias("key"), F.col(label_col).cast("int").alias("label")).where(F.col("label").isNotNull() & F.col("key").isNotNull() & allowed)
     known = known.groupBy("key").agg(F.max("label").alias("label"))
     order = [F.xxhash64("key"), F.col("key")]
     picked = known.where("label = 1").orderBy(*order).limit(per_class).unionByName(known.where("label = 0").orderBy(*order).limit(per_class))
-    return docs.select(F.col(id_col).alias("key"), F.col(text_col).alias("text")).join(F.broadcast(picked), "key")
+    found = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).alias("text")).join(F.broadcast(picked), "key")
+    return found.groupBy("key", "label").agg(F.min("text").alias("text"))  # one text of an id that repeats
 
 
 def score_quality(docs: DataFrame, labels: DataFrame, allowed: Column, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", per_class: int = 2_000, threshold: float = 0.7) -> DataFrame:
@@ -202,5 +205,5 @@ def score_quality(docs: DataFrame, labels: DataFrame, allowed: Column, id_col: s
     grams = sample.mapInPandas(_indicators, "key long, label int, grams binary")
     rows = sorted(((r["key"], r["label"], bytes(r["grams"])) for r in grams.toLocalIterator(prefetchPartitions=True)), key=lambda r: r[0])
     model = fit([np.frombuffer(r[2], "<u2").astype(np.int32) for r in rows], np.array([r[1] for r in rows], int), np.array([r[0] for r in rows], np.int64))
-    scored = docs.select(F.col(id_col).cast("long").alias("key"), F.col(text_col).alias("text")).mapInPandas(_scorer(model), "key long, score double")
-    return scored.select(F.col("key").alias(id_col), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+    scored = docs.select(*whole_id(id_col), F.col(text_col).alias("text")).mapInPandas(_scorer(model), "key long, no_id boolean, score double")
+    return with_id(scored, id_col).select(id_col, "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
