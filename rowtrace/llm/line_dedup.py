@@ -7,7 +7,9 @@ the exact line, so a collision can drop nothing.
 
 Defined cases: null text counts as empty and stays null; blank lines are never dropped; a line that
 occurs twice in a page counts once; null hosts form one host; a page whose lines all go keeps its row
-with an empty text; an empty table gives an empty result.
+with an empty text; rows that repeat are each rewritten and each count as a page; a very long text is split within its own
+row; an empty table gives an empty result; further columns stay with their rows, but n_lines and n_dropped are the operator's
+own and take the place of columns of these names.
 """
 
 from __future__ import annotations
@@ -17,8 +19,8 @@ from pyspark.sql import functions as F
 
 from .common import broadcast_if_small, materialise
 
-#: Boilerplate lines held per host in one broadcast row set; more go by the shuffled way.
-BROADCAST_LINES = 50_000
+#: Boilerplate lines of all hosts that are broadcast, beside their hosts; more go by the shuffled way.
+BROADCAST_LINES = 5_000
 
 
 def boilerplate_lines(docs: DataFrame, host_col: str, text_col: str, ratio: float, min_pages: int, copies_once: bool = False) -> DataFrame:
@@ -52,7 +54,9 @@ def drop_boilerplate(docs: DataFrame, host_col: str = "source", text_col: str =
         each = work.select("_host", "_at", F.explode(F.array_distinct(split)).alias("_line"))
         found = each.join(marked, ["_host", "_line"], "left_semi").groupBy("_at").agg(F.collect_set("_line").alias("_set"))
         work = work.join(found, "_at", "left")
-    kept = F.when(F.col("_set").isNull(), split).otherwise(F.filter(split, lambda x: ~F.array_contains(F.col("_set"), x)))
+    # Hashed once per page, so a page is held against its own few boilerplate lines, not against all of the host's.
+    work = work.withColumn("_own", F.array_intersect(split, F.col("_set")))
+    kept = F.when(F.coalesce(F.size("_own"), F.lit(0)) <= 0, split).otherwise(F.filter(split, lambda x: ~F.array_contains(F.col("_own"), x)))
     work = work.withColumn("_kept", kept)
     n = F.when(F.col("_kept").isNull(), 0).otherwise(F.size(split))
     left = F.when(F.col("_kept").isNull(), 0).otherwise(F.size("_kept"))

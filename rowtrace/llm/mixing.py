@@ -13,7 +13,9 @@ task ever holds a whole source.
 
 Defined cases: null sources form one source; null texts weigh nothing but keep their row; a document
 longer than a block fills several block numbers; rows that repeat an id are all placed; sources without
-a target get none until the others run out; an empty table gives an empty result.
+a target get none until the others run out; very long texts count by their length alone; an empty table gives an empty
+result; further columns are ignored, whatever their names, and laid out with their rows (`at` puts slot and place in the
+stead of columns of these names).
 """
 
 from __future__ import annotations
@@ -190,8 +192,8 @@ def mixed_order(docs: DataFrame, id_col: str = "doc_id", at: bool = False, **how
     """docs with all rows and columns, laid out in the order of the schedule: range-partitioned and sorted by slot.
 
     at: keep slot and place as columns."""
-    order = mix_sources(docs, id_col=id_col, **how).groupBy(F.col(id_col).alias("_key")).agg(F.min(F.struct("slot", "place")).alias("_at"))
-    joined = docs.join(order, docs[id_col].eqNullSafe(order["_key"]), "left")
-    keys = [F.col("_at.slot"), F.col("_at.place"), F.col("_key")]
+    order = mix_sources(docs, id_col=id_col, **how).groupBy(F.col(id_col).alias("__mix_key")).agg(F.min(F.struct("slot", "place")).alias("__mix_at"))
+    joined = docs.join(order, docs[id_col].eqNullSafe(order["__mix_key"]), "left")
+    keys = [F.col("__mix_at.slot"), F.col("__mix_at.place"), F.col("__mix_key")]
     laid = joined.repartitionByRange(*keys).sortWithinPartitions(*keys)
-    return (laid.withColumns({"slot": F.col("_at.slot"), "place": F.col("_at.place")}) if at else laid).drop("_key", "_at")
+    return (laid.withColumns({"slot": F.col("__mix_at.slot"), "place": F.col("__mix_at.place")}) if at else laid).drop("__mix_key", "__mix_at")

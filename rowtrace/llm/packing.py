@@ -7,8 +7,8 @@ pattern counts. Pieces find their pattern by rank among the pieces of their leng
 in salted buckets, so no task holds all pieces of one length. Given a schedule (`order`), pieces are ranked
 by it instead, the packs of all patterns are spread evenly over it, and sequences are numbered along it.
 
-Defined cases: null or empty text is the end id alone; rows that repeat an id are packed each; an empty
-table gives an empty result; further columns are ignored.
+Defined cases: null or empty text is the end id alone; rows that repeat an id, or have none, are packed each; a text however
+long is encoded whole and cut after; an empty table gives an empty result; further columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, modest_batches, salted_offsets, spread
+from .common import materialise, modest_batches, salted_offsets, spread, whole_id, with_id
 
 LIMIT = 2048
 END_ID = 1
@@ -69,13 +69,13 @@ def _pieces(vocabulary: str, ranks: str | None, pattern: str | None, limit: int,
         encode = encoder(vocabulary, ranks, pattern)
         for batch in batches:
             rows = []
-            for key, text, *at in zip(batch["id"], batch["text"], *[batch[c] for c in order], strict=True):
+            for key, no_id, text, *at in zip(batch["key"], batch["no_id"], batch["text"], *[batch[c] for c in order], strict=True):
                 ids = np.array([*encode(text or ""), END_ID], dtype="<u4")
                 raw, n = ids.tobytes(), len(ids)
                 for start in range(0, n, limit):
                     end = min(n, start + limit)
-                    rows.append((key, start, end - start, zlib.crc32(raw[4 * start : 4 * end]), n, *at))
-            yield pd.DataFrame(rows, columns=["id", "start", "length", "ids_crc32", "doc_tokens", *order]).astype({"id": "Int64"})
+                    rows.append((key, no_id, start, end - start, zlib.crc32(raw[4 * start : 4 * end]), n, *at))
+            yield pd.DataFrame(rows, columns=["key", "no_id", "start", "length", "ids_crc32", "doc_tokens", *order])
 
     return run
 
@@ -190,10 +190,10 @@ def pack_documents(
     schedule and its place there (null counts as 0); the sequences then follow the schedule."""
     spark = docs.sparkSession
     modest_batches(spark)
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), *[F.coalesce(F.col(c).cast("long"), F.lit(0)).alias(a) for a, c in zip(AT, order)])
-    schema = "id long, start long, length long, ids_crc32 long, doc_tokens long" + "".join(f", {a} long" for a, _ in zip(AT, order))
+    texts = docs.select(*whole_id(id_col), F.col(text_col).alias("text"), *[F.coalesce(F.col(c).cast("long"), F.lit(0)).alias(a) for a, c in zip(AT, order)])
+    schema = "key long, no_id boolean, start long, length long, ids_crc32 long, doc_tokens long" + "".join(f", {a} long" for a, _ in zip(AT, order))
     cut = texts.mapInPandas(_pieces(vocabulary, ranks, pattern, limit, AT[: len(order)]), schema)
-    pieces = materialise(cut, "pieces")
+    pieces = materialise(with_id(cut, "id"), "pieces")
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
     if order:
         return _in_order(pieces, histogram, shortest_pack_first(histogram, limit), spread_by, len(order)).withColumnRenamed("id", id_col)

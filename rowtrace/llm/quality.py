@@ -198,12 +198,22 @@ def training_sample(docs: DataFrame, labels: DataFrame, label_col: str, allowed:
     return found.groupBy("key", "label").agg(F.min("text").alias("text"))  # one text of an id that repeats
 
 
-def score_quality(docs: DataFrame, labels: DataFrame, allowed: Column, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", per_class: int = 2_000, threshold: float = 0.7) -> DataFrame:
-    """One row per document: id, score, predicted. allowed: condition on `key` for rows to learn from."""
+def train_quality(docs: DataFrame, labels: DataFrame, allowed: Column, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", per_class: int = 2_000) -> dict:
+    """The model, from labelled documents; allowed: condition on `key` for rows to learn from."""
     modest_batches(docs.sparkSession)
     sample = training_sample(docs, labels, label_col, allowed, per_class, id_col, text_col)
     grams = sample.mapInPandas(_indicators, "key long, label int, grams binary")
     rows = sorted(((r["key"], r["label"], bytes(r["grams"])) for r in grams.toLocalIterator(prefetchPartitions=True)), key=lambda r: r[0])
-    model = fit([np.frombuffer(r[2], "<u2").astype(np.int32) for r in rows], np.array([r[1] for r in rows], int), np.array([r[0] for r in rows], np.int64))
+    return fit([np.frombuffer(r[2], "<u2").astype(np.int32) for r in rows], np.array([r[1] for r in rows], int), np.array([r[0] for r in rows], np.int64))
+
+
+def apply_quality(docs: DataFrame, model: dict, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.7) -> DataFrame:
+    """One row per document: id, score, predicted."""
+    modest_batches(docs.sparkSession)
     scored = docs.select(*whole_id(id_col), F.col(text_col).alias("text")).mapInPandas(_scorer(model), "key long, no_id boolean, score double")
     return with_id(scored, id_col).select(id_col, "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def score_quality(docs: DataFrame, labels: DataFrame, allowed: Column, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", per_class: int = 2_000, threshold: float = 0.7) -> DataFrame:
+    """One row per document: id, score, predicted. allowed: condition on `key` for rows to learn from."""
+    return apply_quality(docs, train_quality(docs, labels, allowed, id_col, text_col, label_col, per_class), id_col, text_col, threshold)
