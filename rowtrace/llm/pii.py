@@ -232,9 +232,9 @@ def disclosing_terms(mentions: DataFrame, texts: DataFrame, share: float, alpha:
     joint = kept.join(words, "h").select("entity", F.explode("words").alias("term")).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).where("both > 1")
     joint = materialise(joint, "pii-joint")
     rows, tried = texts.count(), max(1, joint.count())
-    held = texts.select(F.explode(F.array_distinct(F.split(F.lower("text"), JAVA_WORD))).alias("term")).join(broadcast_if_small(joint.select("term").distinct()), "term", "left_semi")
-    held = held.groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
-    pairs = joint.join(held, "term").join(broadcast_if_small(several), "entity")
+    # Counted in part before the shuffle, which a join with the pairs' terms ahead of it would not be.
+    held = texts.select(F.explode(F.array_distinct(F.split(F.lower("text"), JAVA_WORD))).alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("with_term"))
+    pairs = held.join(broadcast_if_small(joint), "term").join(broadcast_if_small(several), "entity")
     chance = F.col("of") * F.col("with_term") / F.lit(float(rows))
     bits = F.log2(F.col("both") / chance)
     content = -F.log2(F.col("holders") / F.lit(float(rows)))
@@ -255,7 +255,7 @@ def all_spans(text: str, bits: np.ndarray, least: float, terms: set[str]) -> lis
     return sorted(found, key=lambda s: (s[0], ALL_KINDS.index(s[2]), s[1]))
 
 
-def _judge(bits: np.ndarray, least: float):
+def _judge(bits: np.ndarray, least: float, everything: bool):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             rows = []
@@ -263,7 +263,7 @@ def _judge(bits: np.ndarray, least: float):
                 spans = all_spans(text or "", bits, least, set(terms) if terms is not None else set())
                 base = joined([s for s in spans if s[2] in KINDS])
                 marked = [{"a": a, "b": b, "term": text[a:b].lower()} for a, b, k in spans if k == TERM]
-                rows.append((key, lost, *[sum(k == x for _, _, k in spans) for x in ALL_KINDS], len(spans), hashlib.sha256(base.encode()).hexdigest(), joined(spans), marked, None if text is None else generalise(text, joined(spans))))
+                rows.append((key, lost, *[sum(k == x for _, _, k in spans) for x in ALL_KINDS], len(spans), hashlib.sha256(base.encode()).hexdigest(), joined(spans), marked, generalise(text, joined(spans)) if spans else text if everything else None))
             yield pd.DataFrame(rows, columns=["key", "no_id", *[f"n_{k}" for k in ALL_KINDS], "n_found", "base_sha256", "spans", "terms", "rewritten"])
 
     return run
@@ -272,10 +272,11 @@ def _judge(bits: np.ndarray, least: float):
 JUDGED = f"key long, no_id boolean, {', '.join(f'n_{k} long' for k in ALL_KINDS)}, n_found long, base_sha256 string, spans string, terms array<struct<a:int,b:int,term:string>>, rewritten string"
 
 
-def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, share: float = 0.5, alpha: float = 0.01, secret_bits: float = 128.0) -> DataFrame:
+def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, share: float = 0.5, alpha: float = 0.01, secret_bits: float = 128.0, everything: bool = False) -> DataFrame:
     """One row per input row: id, counts per kind, n_found, base_sha256, spans, terms (start, end, term), rewritten text.
 
-    reach: words on either side of an entity that tell independent mentions apart."""
+    reach: words on either side of an entity that tell independent mentions apart. everything: give texts without spans as
+    they are, too; else rewritten is null for them."""
     modest_batches(docs.sparkSession)
     given = docs.select(*whole_id(id_col), F.col(text_col).alias("text"))
     given = given.withColumn("h", F.xxhash64(F.coalesce("text", F.lit(""))))
@@ -286,7 +287,7 @@ def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     # Texts that hold such terms, by hash: a colliding text gets terms too many, which only count where they stand.
     words = texts.select("h", F.explode(F.array_distinct(F.split(F.lower("text"), JAVA_WORD))).alias("term"))
     held = materialise(words.join(broadcast_if_small(revealing), "term", "left_semi").groupBy("h").agg(F.collect_set("term").alias("terms")), "pii-held")
-    judged = given.join(broadcast_if_small(held), "h", "left").select("key", "no_id", "text", "terms").mapInPandas(_judge(bits, secret_bits), JUDGED)
+    judged = given.join(broadcast_if_small(held), "h", "left").select("key", "no_id", "text", "terms").mapInPandas(_judge(bits, secret_bits, everything), JUDGED)
     return with_id(judged, id_col)
 
 
@@ -306,4 +307,4 @@ def generalise(text: str, spans: str) -> str:
 
 def sanitised(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
     """(id, text), one row per input row, rewritten where it was scanned; texts without spans are as they were."""
-    return personal_data(docs, id_col, text_col, **how).select(id_col, F.col("rewritten").alias(text_col))
+    return personal_data(docs, id_col, text_col, everything=True, **how).select(id_col, F.col("rewritten").alias(text_col))

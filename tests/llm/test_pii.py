@@ -116,7 +116,7 @@ def test_disclosure_equals_its_definition(spark):
         texts.append(" ".join(words))
     texts += ["copied words around jo.roe@corp.example stand here with unicorn"] * 30  # copies: one mention, no proof
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    got = personal_data(docs).collect()
+    got = personal_data(docs, everything=True).collect()
     marked = {t.term for r in got for t in r.terms}
     bits, holders, apart, words_of = by_definition(texts)
     n = len(texts)
