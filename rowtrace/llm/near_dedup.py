@@ -74,7 +74,7 @@ class Shingler:
         return np.unique(acc)
 
 
-def _functions() -> tuple[np.ndarray, np.ndarray]:
+def hash_functions() -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng(20_240_229)
     return rng.integers(0, 1 << 32, (HASHES, 1), np.uint32) | np.uint32(1), rng.integers(0, 1 << 32, (HASHES, 1), np.uint32)
 
@@ -115,7 +115,7 @@ def _texts(batch: pa.RecordBatch) -> list:
 
 def _signatures(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingle, functions = Shingler(words), _functions()
+        shingle, functions = Shingler(words), hash_functions()
         for batch in batches:
             rows = []
             for text in _texts(batch):

@@ -6,8 +6,8 @@ value and by its kind. How strongly a term reveals one is estimated over whole d
 presence gives, log2 of P(term | entity) over P(term), against the entity's own, -log2 P(entity). A term that gives away
 at least `share` of it is disclosing, if it stands with the entity in more documents than chance explains (a bound on the
 Poisson tail below `alpha` over the number of pairs tried). It is marked wherever it stands, in any document. Copies prove nothing:
-P(term | entity) is taken over independent mentions, one document for each different run of words around the
-entity. Marked spans are generalised: patterns and secrets to their kind, terms to their form (number or word).
+P(term | entity) is taken over the texts with the entity that share no band of least hashes with an earlier one, so that of
+a group of copies, exact or near, about one counts. Marked spans are generalised: patterns and secrets to their kind, terms to their form (number or word).
 
 Nothing is cut: counts cover all documents and whole texts, a term's documents are found by joining, and the terms
 of a text go to Python with that text alone.
@@ -22,7 +22,6 @@ from __future__ import annotations
 import hashlib
 import math
 import re
-from bisect import bisect_left
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,6 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import broadcast_if_small, materialise, modest_batches, whole_id, with_id
+from .near_dedup import Shingler, hash_functions, minima
 
 KINDS = ("email", "ip", "card", "phone")
 #: Added after the kinds above: words of high information, and terms found by disclosure.
@@ -170,7 +170,7 @@ def secret_spans(text: str, bits: np.ndarray, least: float, taken: list[tuple[in
     return [(a, b, SECRET) for a, b in found if information(text[a:b], bits) >= least and not any(x < b and a < y for x, y, _ in taken)]
 
 
-# --- mentions and the words around them -------------------------------------------------------------------------
+# --- mentions and the words beside them -------------------------------------------------------------------------
 
 
 def free_words(text: str, spans: list[tuple[int, int, str]]) -> list[tuple[int, int, str]]:
@@ -186,50 +186,62 @@ def free_words(text: str, spans: list[tuple[int, int, str]]) -> list[tuple[int,
     return out
 
 
-def mentions_of(text: str, spans: list[tuple[int, int, str]], words: list[tuple[int, int, str]], reach: int) -> list[tuple[str, str]]:
-    """(entity, hash of its context) for every span, by value and by kind. The context is up to `reach` words on either side."""
-    starts, out = [w[0] for w in words], []
-    for a, b, kind in spans:
-        i = bisect_left(starts, a)
-        j = bisect_left(starts, b, lo=i)
-        near = " ".join(w for _, _, w in [*words[max(0, i - reach) : i], *words[j : j + reach]])
-        mark = hashlib.blake2b(near.encode("utf-8", "surrogatepass"), digest_size=8).hexdigest()
-        out += [(f"{kind}:{text[a:b].lower()}", mark), (kind, mark)]
-    return sorted(set(out))
+#: Bands of a text's least hashes of word pairs: texts that share one are taken for copies, exact or near.
+BANDS, ROWS = 12, 4
 
 
-MENTIONS = "h long, mentions array<struct<entity:string,context:string>>, words array<string>"
+def copy_bands(text: str, shingle: Shingler, functions: tuple[np.ndarray, np.ndarray]) -> list[int]:
+    """Bucket keys of a text: near copies share some, unrelated texts none."""
+    pairs = shingle(text.encode("utf-8", "surrogatepass"))
+    if not len(pairs):
+        return []
+    least = minima(pairs, functions).reshape(BANDS, ROWS).astype(object)
+    return [int.from_bytes(hashlib.blake2b(repr((i, *row)).encode(), digest_size=8).digest(), "big", signed=True) for i, row in enumerate(least.tolist())]
 
 
-def _mentions(reach: int, bits: np.ndarray, least: float):
+def band_functions() -> tuple[np.ndarray, np.ndarray]:
+    a, b = hash_functions()
+    return a[: BANDS * ROWS], b[: BANDS * ROWS]
+
+
+MENTIONS = "h long, entities array<string>, bands array<long>, words array<string>"
+
+
+def _mentions(bits: np.ndarray, least: float):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        shingle, functions = Shingler(2), band_functions()
         for batch in batches:
             rows = []
             for h, text in zip(batch["h"], batch["text"], strict=True):
                 spans = base_spans(text)
                 spans += secret_spans(text, bits, least, spans)
                 if spans:
-                    words = free_words(text, spans)
-                    found = mentions_of(text, spans, words, reach)
-                    rows.append((h, [{"entity": e, "context": c} for e, c in found], sorted({w for _, _, w in words})))
-            yield pd.DataFrame(rows, columns=["h", "mentions", "words"]).astype({"h": "int64"})
+                    held = {f"{k}:{text[a:b].lower()}" for a, b, k in spans} | {k for _, _, k in spans}
+                    rows.append((h, sorted(held), copy_bands(text, shingle, functions), sorted({w for _, _, w in free_words(text, spans)})))
+            yield pd.DataFrame(rows, columns=["h", "entities", "bands", "words"]).astype({"h": "int64"})
 
     return run
 
 
+def first_texts(mentions: DataFrame) -> DataFrame:
+    """(h, entities, words), one row for each text that shares no band with a text of a smaller hash: of copies, about one."""
+    bands = mentions.select("h", F.explode("bands").alias("band"))
+    least = bands.groupBy("band").agg(F.min("h").alias("least"))
+    later = bands.join(least, "band").where("least < h").select("h").distinct()
+    return mentions.join(broadcast_if_small(materialise(later, "pii-copies")), "h", "left_anti").dropDuplicates(["h"]).select("h", "entities", "words")
+
+
 def disclosing_terms(mentions: DataFrame, texts: DataFrame, share: float, alpha: float) -> DataFrame:
     """(entity, term, bits, content, both, of): terms that give away at least `share` of an entity's own information.
 
-    mentions: h, mentions, words of the texts that hold entities, one row per row of texts that does."""
-    said = mentions.select("h", F.explode("mentions").alias("m")).select("h", "m.entity", "m.context")
-    holders = mentions.select(F.explode(F.array_distinct(F.transform("mentions", lambda m: m["entity"]))).alias("entity")).groupBy("entity").agg(F.count(F.lit(1)).alias("holders"))
-    # One text stands for each different context; entities of one such text have nothing to be compared.
-    apart = materialise(said.groupBy("entity", "context").agg(F.min("h").alias("h")).select("entity", "h").distinct(), "pii-apart")
-    several = apart.groupBy("entity").agg(F.count(F.lit(1)).alias("of")).where("of > 1")
+    mentions: h, entities, bands, words of the texts that hold entities, one row per row of texts that does."""
+    holders = mentions.select(F.explode("entities").alias("entity")).groupBy("entity").agg(F.count(F.lit(1)).alias("holders"))
+    apart = materialise(first_texts(mentions), "pii-apart")
+    # An entity of one text alone has nothing to be compared.
+    several = apart.select(F.explode("entities").alias("entity")).groupBy("entity").agg(F.count(F.lit(1)).alias("of")).where("of > 1")
     several = materialise(several.join(holders, "entity"), "pii-entities")
-    kept = apart.join(broadcast_if_small(several.select("entity")), "entity")
-    words = mentions.select("h", "words").join(broadcast_if_small(kept.select("h").distinct()), "h").dropDuplicates(["h"])
-    joint = kept.join(words, "h").select("entity", F.explode("words").alias("term")).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).where("both > 1")
+    kept = apart.select("h", F.explode("entities").alias("entity"), "words").join(broadcast_if_small(several.select("entity")), "entity")
+    joint = kept.select("entity", F.explode("words").alias("term")).groupBy("entity", "term").agg(F.count(F.lit(1)).alias("both")).where("both > 1")
     joint = materialise(joint, "pii-joint")
     rows, tried = texts.count(), max(1, joint.count())
     # Counted in part before the shuffle, which a join with the pairs' terms ahead of it would not be.
@@ -272,17 +284,16 @@ def _judge(bits: np.ndarray, least: float, everything: bool):
 JUDGED = f"key long, no_id boolean, {', '.join(f'n_{k} long' for k in ALL_KINDS)}, n_found long, base_sha256 string, spans string, terms array<struct<a:int,b:int,term:string>>, rewritten string"
 
 
-def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, share: float = 0.5, alpha: float = 0.01, secret_bits: float = 128.0, everything: bool = False) -> DataFrame:
+def personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", share: float = 0.5, alpha: float = 0.01, secret_bits: float = 128.0, everything: bool = False) -> DataFrame:
     """One row per input row: id, counts per kind, n_found, base_sha256, spans, terms (start, end, term), rewritten text.
 
-    reach: words on either side of an entity that tell independent mentions apart. everything: give texts without spans as
-    they are, too; else rewritten is null for them."""
+    everything: give texts without spans as they are, too; else rewritten is null for them."""
     modest_batches(docs.sparkSession)
     given = docs.select(*whole_id(id_col), F.col(text_col).alias("text"))
     given = given.withColumn("h", F.xxhash64(F.coalesce("text", F.lit(""))))
     texts = given.select("h", F.coalesce("text", F.lit("")).alias("text"))
     bits = character_bits(texts)
-    mentions = materialise(texts.mapInPandas(_mentions(reach, bits, secret_bits), MENTIONS), "pii-mentions")
+    mentions = materialise(texts.mapInPandas(_mentions(bits, secret_bits), MENTIONS), "pii-mentions")
     revealing = materialise(disclosing_terms(mentions, texts, share, alpha).select("term").distinct(), "pii-revealing")
     # Texts that hold such terms, by hash: a colliding text gets terms too many, which only count where they stand.
     words = texts.select("h", F.explode(F.array_distinct(F.split(F.lower("text"), JAVA_WORD))).alias("term"))

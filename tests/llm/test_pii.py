@@ -4,10 +4,12 @@ import random
 import re
 
 import numpy as np
+import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from rowtrace.llm.pii import ALL_KINDS, CLASSES, KINDS, TERM, all_spans, base_spans, bits_of_pairs, character_bits, free_words, generalise, information, joined, luhn, mentions_of, neighbours, personal_data, sanitised, secret_spans
+from rowtrace.llm.near_dedup import Shingler
+from rowtrace.llm.pii import ALL_KINDS, CLASSES, KINDS, TERM, all_spans, band_functions, base_spans, bits_of_pairs, character_bits, copy_bands, free_words, generalise, information, joined, luhn, neighbours, personal_data, sanitised, secret_spans
 
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
@@ -81,21 +83,24 @@ def test_odd_rows(odd, empty):
     assert sanitised(odd).where("doc_id = 4 AND text IS NULL").count() == 1
 
 
-def by_definition(texts, reach=8, share=0.5, alpha=0.01, secret_bits=128.0):
-    """All spans of every text, with the counts of the method taken one by one."""
+def by_definition(texts, secret_bits=128.0):
+    """The model, rows that hold each entity, texts that are no copies, with their entities and words."""
     pairs = sum((neighbours("\n".join(texts[i : i + 64])) for i in range(0, len(texts), 64)), np.zeros(CLASSES * CLASSES, np.int64))
     bits = bits_of_pairs(pairs)
-    holders, apart, words_of = collections.Counter(), {}, {}
+    holders, found, shingle, functions = collections.Counter(), {}, Shingler(2), band_functions()
     for t in texts:
         spans = base_spans(t)
         spans += secret_spans(t, bits, secret_bits, spans)
-        words = free_words(t, spans)
-        words_of[t] = {w for _, _, w in words}
-        found = mentions_of(t, spans, words, reach)
-        holders.update({e for e, _ in found})
-        for m in found:
-            apart.setdefault(m, set()).add(t)
-    return bits, holders, apart, words_of
+        held = {f"{k}:{t[a:b].lower()}" for a, b, k in spans} | {k for _, _, k in spans}
+        holders.update(held)
+        if held:
+            h = xxhash.xxh64_intdigest(t.encode(), 42)
+            found[h - ((h >> 63) << 64)] = (held, {w for _, _, w in free_words(t, spans)}, set(copy_bands(t, shingle, functions)))
+    least = {}
+    for h, (_, _, bands) in found.items():
+        for x in bands:
+            least[x] = min(h, least.get(x, h))
+    return bits, holders, [(held, words) for h, (held, words, bands) in found.items() if all(least[x] == h for x in bands)]
 
 
 def test_disclosure_equals_its_definition(spark):
@@ -118,17 +123,15 @@ def test_disclosure_equals_its_definition(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = personal_data(docs, everything=True).collect()
     marked = {t.term for r in got for t in r.terms}
-    bits, holders, apart, words_of = by_definition(texts)
+    bits, holders, apart = by_definition(texts)
     n = len(texts)
     with_term = collections.Counter(w for t in texts for w in {x.lower() for x in re.findall(r"[^\W_]+", t)})
-    first = collections.defaultdict(set)
-    for (entity, _), some in apart.items():
-        first[entity].add(min(some))  # copies share their text, so any order picks it
-    joint = collections.Counter((e, w) for e, some in first.items() if len(some) > 1 for t in some for w in words_of[t])
+    of = collections.Counter(e for held, _ in apart for e in held)
+    joint = collections.Counter((e, w) for held, words in apart for e in held if of[e] > 1 for w in words)
     joint = {k: v for k, v in joint.items() if v > 1}
     want = set()
     for (e, w), both in joint.items():
-        chance, content = len(first[e]) * with_term[w] / n, -math.log2(holders[e] / n)
+        chance, content = of[e] * with_term[w] / n, -math.log2(holders[e] / n)
         tail = both - chance + both * math.log(chance / both)
         if content > 0 and 0 < math.log2(both / chance) >= 0.5 * content and tail <= math.log(0.01 / len(joint)):
             want.add(w)
@@ -157,6 +160,18 @@ def test_precision_and_recall_on_planted_reveals(spark):
     assert len(marked & planted) / len(planted) >= 0.9 and len(marked & planted) / max(1, len(marked)) >= 0.9
 
 
+def test_a_group_of_near_copies_proves_nothing(spark):
+    rng = random.Random(9)
+    common = [f"c{i}" for i in range(500)]
+    first = rng.choices(common, k=120) + ["solitary", "hermit", "owner@example.net"]
+    rows = []
+    for _ in range(200):  # each copy has a twelfth of its words changed
+        rows.append(" ".join(w if "@" in w or rng.random() > 1 / 12 else rng.choice(common) for w in first))
+    rows += [" ".join(rng.choices(common, k=120)) for _ in range(800)]
+    got = personal_data(spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string"))
+    assert got.where("n_term > 0").count() == 0 and got.where("n_email = 1").count() == 200
+
+
 def test_secrets_by_their_own_information(spark, smoke):
     docs = spark.read.parquet(f"{smoke}/documents.parquet")
     bits = character_bits(docs.select("text"))
