@@ -66,7 +66,8 @@ def materialise(df: DataFrame, name: str, bloom: str | None = None) -> DataFrame
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     writer = df.write
     if bloom:
-        writer = writer.option(f"parquet.bloom.filter.enabled#{bloom}", "true")
+        # Sized by what a file holds: fixed at its most, a filter is a megabyte in every small file.
+        writer = writer.option(f"parquet.bloom.filter.enabled#{bloom}", "true").option("parquet.bloom.filter.adaptive.enabled", "true")
     with released_shuffles(spark):
         writer.parquet(path)
     _written.append((spark, path))
