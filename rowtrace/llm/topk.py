@@ -125,23 +125,36 @@ def _packer(width: int, most: int):
     return run
 
 
+def _packed_blocks(width: int):
+    """Rows of (turn, ids, vectors) with the vectors as one binary matrix."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            yield pd.DataFrame({"turn": batch["turn"], "block_ids": batch["block_ids"], "block": [_matrix(v, width).astype("<f8").tobytes() for v in batch["block"]]})
+
+    return run
+
+
 def _search(width: int, k: int):
-    """Rows: one block of queries (their ids, vectors, bounds) beside one segment; out: candidates that reach the bound."""
+    """Rows: queries of a block (their ids and bounds) and the block's vectors beside one segment; out: candidates that reach the bound."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for r in batch.itertuples():
                 at = {key: i for i, key in enumerate(r.block_ids)}
-                q, ids = _matrix([r.block[at[key]] for key in r.qid], width), np.frombuffer(r.ids, "<i8")
+                keys, bound, last = np.asarray(r.qid, np.int64), np.asarray(r.bound, np.int64)[:, None], np.asarray(r.last, np.int64)[:, None]
+                q = np.frombuffer(r.block, "<f8").reshape(-1, width)[[at[key] for key in keys]]
+                ids = np.frombuffer(r.ids, "<i8")
                 x = np.frombuffer(r.data, "<f8").reshape(len(ids), width)
-                scores, parts = exact_scores(q, x), []
-                for row, key, bound, last in zip(scores, r.qid, r.bound, r.last, strict=True):
-                    pick = np.flatnonzero(((row > bound) | (row == bound) & (ids <= last)) & (ids != key))
-                    if len(pick) > k:
-                        pick = pick[np.lexsort((ids[pick], -row[pick]))[:k]]
-                    parts.append(pd.DataFrame({"query_id": np.full(len(pick), key, np.int64), "vec_id": ids[pick], "score": row[pick]}))
-                if parts:
-                    yield pd.concat(parts)
+                scores = exact_scores(q, x)
+                good = ((scores > bound) | (scores == bound) & (ids <= last)) & (ids != keys[:, None])
+                for i in np.flatnonzero(good.sum(1) > k):
+                    pick = np.flatnonzero(good[i])
+                    good[i] = False
+                    good[i, pick[np.lexsort((ids[pick], -scores[i, pick]))[:k]]] = True
+                rows, cols = np.nonzero(good)
+                if len(rows):
+                    yield pd.DataFrame({"query_id": keys[rows], "vec_id": ids[cols], "score": scores[rows, cols]})
 
     return run
 
@@ -214,6 +227,7 @@ def _scored(wanted: DataFrame, asked: DataFrame, segments: DataFrame, width: int
     Blocks' vectors are packed once, so a pair of block and segment carries numbers of queries, not their vectors."""
     packed = asked.groupBy("turn").agg(F.array_sort(F.collect_list(F.struct("qid", "qv"))).alias("q"))
     packed = packed.select("turn", F.col("q.qid").alias("block_ids"), F.col("q.qv").alias("block"))
+    packed = packed.mapInPandas(_packed_blocks(width), "turn long, block_ids array<long>, block binary")
     pairs = wanted.groupBy("segment", "turn").agg(F.collect_list(F.struct("qid", "bound", "last")).alias("w"))
     beside = pairs.join(segments.select("segment", "ids", "data"), "segment").join(packed, "turn")
     beside = beside.select(F.col("w.qid").alias("qid"), F.col("w.bound").alias("bound"), F.col("w.last").alias("last"), "block_ids", "block", "ids", "data")
