@@ -17,6 +17,7 @@ from rowtrace.sources import IntermediateStore, build_index
 from rowtrace.sources.store import shared_folder
 from rowtrace.streaming.windows import stream_load, tumbling_step
 from rowtrace.tracers import trace, trace_by_pairing
+from rowtrace.tracers.pairing import find_blocks
 from rowtrace.traits import Trait
 from rowtrace.workloads.clusters import near_groups
 from rowtrace.workloads.further import WAYS, balances_graph, traced_sequence
@@ -295,3 +296,25 @@ def test_no_local_folder_on_a_cluster(spark, monkeypatch):
     with pytest.raises(LineageError):
         shared_folder(Far)
     assert Pipeline([keep_rows("all", "true", ("a",))]).vector() == (1, 0, 0, 0, 0) and plan_lineage([]).steps == ()
+
+
+def test_pairs_are_tested_where_their_rows_lie(spark):
+    """A round shuffles its rows once, not their pairs; copies of a row are one, and blocks of equal sums stay apart."""
+    sc = spark.sparkContext._jsc.sc()
+
+    def shuffled() -> int:
+        sc.listenerBus().waitUntilEmpty()
+        return sc.statusStore().executorList(False).apply(0).totalShuffleWrite()
+
+    rows = spark.range(20_000).selectExpr("id % 10000 AS id", "id % 5 AS k", "1 AS v")
+    step = fold_groups("sums", {"k": "k"}, {"total": "sum(v)"}, ("id", "k", "v"), keep_keys=False)
+    before = shuffled()
+    rows.repartition(4, "id", "k", "v").distinct().collect()
+    once = shuffled() - before
+    before = shuffled()
+    blocks = find_blocks(step, rows)
+    assert shuffled() - before < 3 * once
+    got = {(r["__item"].id, r["__item"].k, r.block.k) for r in blocks.collect()}
+    assert len(got) == blocks.count() == 10_000 and all(k == b for _, k, b in got) and blocks.select("block").distinct().count() == 5
+    found = trace_by_pairing(step, spark.createDataFrame([(2000,)], "total long"), blocks.select("__item.*"), blocks=blocks)
+    assert found.count() == 10_000
