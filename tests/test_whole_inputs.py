@@ -21,3 +21,21 @@ def test_every_cut_input_has_a_whole_one(spark, smoke, name):
     df = QUERIES[whole](spark, smoke)
     want = con.execute(f"SELECT {', '.join(df.columns)} FROM ({SQL[whole]})").fetchall()
     assert sorted(map(tuple, df.collect())) == sorted(want)
+
+
+def counted(spark, name, folder, **tables):
+    """A query over tables given as SELECTs of DuckDB, and its SQL over the same."""
+    con = duckdb.connect()
+    for t, sql in tables.items():
+        con.execute(f"COPY ({sql}) TO '{folder}/{t}.parquet' (FORMAT parquet)")
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    df = QUERIES[name](spark, str(folder))
+    assert sorted(map(tuple, df.collect())) == sorted(con.execute(f"SELECT {', '.join(df.columns)} FROM ({SQL[name]})").fetchall())
+    return df
+
+
+def test_the_normalised_plan_runs_over_the_tables(spark, smoke, tmp_path):
+    tables = {t: f"SELECT * FROM '{smoke}/{t}.parquet'" for t in ("orders", "part")} | {"lineitem": f"SELECT l.* FROM '{smoke}/lineitem.parquet' l, range(2)"}
+    once = {r.segment: r for r in QUERIES["normalization_plan_table"](spark, smoke).collect()}
+    twice = {r.segment: r for r in counted(spark, "normalization_plan_table", tmp_path, **tables).select("segment", "rows_in", "rows_out").collect()}
+    assert once[1].rows_in > 0 and twice[1].rows_in == 2 * once[1].rows_in and twice[1].rows_out == once[1].rows_out == once[2].rows_in
