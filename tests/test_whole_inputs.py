@@ -39,3 +39,11 @@ def test_the_normalised_plan_runs_over_the_tables(spark, smoke, tmp_path):
     once = {r.segment: r for r in QUERIES["normalization_plan_table"](spark, smoke).collect()}
     twice = {r.segment: r for r in counted(spark, "normalization_plan_table", tmp_path, **tables).select("segment", "rows_in", "rows_out").collect()}
     assert once[1].rows_in > 0 and twice[1].rows_in == 2 * once[1].rows_in and twice[1].rows_out == once[1].rows_out == once[2].rows_in
+
+
+def test_the_example_steps_run_over_the_tables(spark, smoke, tmp_path):
+    tables = {t: f"SELECT * FROM '{smoke}/{t}.parquet'" for t in ("orders", "part")} | {"lineitem": f"SELECT l.* FROM '{smoke}/lineitem.parquet' l, range(2)", "customer": f"SELECT * REPLACE (-1.0 AS c_acctbal) FROM '{smoke}/customer.parquet'"}
+    once = {r.step: r for r in QUERIES["trait_table"](spark, smoke).collect()}
+    other = {r.step: r for r in counted(spark, "trait_table", tmp_path, **tables).collect()}
+    assert once["T1"].rows_out > once["T1"].rows_in > 0 and other["T1"].rows_out == 2 * once["T1"].rows_out
+    assert once["T9"].rows_out > 0 and (other["T8"].rows_in, other["T8"].rows_out, other["T9"].rows_out) == (once["T8"].rows_in, 0, 0)
