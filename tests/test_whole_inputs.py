@@ -5,6 +5,7 @@ import os
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from rowtrace.workloads.registry import QUERIES, SQL
 
@@ -47,3 +48,13 @@ def test_the_example_steps_run_over_the_tables(spark, smoke, tmp_path):
     other = {r.step: r for r in counted(spark, "trait_table", tmp_path, **tables).collect()}
     assert once["T1"].rows_out > once["T1"].rows_in > 0 and other["T1"].rows_out == 2 * once["T1"].rows_out
     assert once["T9"].rows_out > 0 and (other["T8"].rows_in, other["T8"].rows_out, other["T9"].rows_out) == (once["T8"].rows_in, 0, 0)
+
+
+def test_long_sequences_run_over_all_events(spark, smoke, tmp_path):
+    events = spark.read.parquet(f"{smoke}/events.parquet")
+    twice = events.unionByName(events.withColumns({"event_id": F.col("event_id") + 1_000_000, "user_id": F.col("user_id") + 1_000_000}))
+    twice.write.parquet(str(tmp_path / "events.parquet"))
+    once = {r.n: r for r in QUERIES["long_sequences"](spark, smoke).collect()}
+    more = {r.n: r for r in QUERIES["long_sequences"](spark, str(tmp_path)).collect()}
+    assert once.keys() == more.keys() == {5, 10, 20, 40, 60} and all(r.same for r in (*once.values(), *more.values()))
+    assert once[5].rows_out == events.count() and all(more[n].rows_out == 2 * once[n].rows_out > 0 for n in once)
